@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from . import mixing, sharding
+from . import decontaminate, mixing, sharding, simhash
 
 
 def queries() -> dict:
     return {
+        "op1_decontaminate": decontaminate.op1_decontaminate,
+        "op2_simhash_components": simhash.op2_simhash_components,
         "op8_pareto_mix": mixing.op8_pareto_mix,
         "op10_feistel_shards": sharding.op10_feistel_shards,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op1_decontaminate": decontaminate.OP1_SQL}
