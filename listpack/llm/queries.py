@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, mixing, sharding, simhash
+from . import decontaminate, mixing, sharding, simhash, toxicity
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_decontaminate": decontaminate.op1_decontaminate,
         "op2_simhash_components": simhash.op2_simhash_components,
         "op8_pareto_mix": mixing.op8_pareto_mix,
+        "op9_toxicity": toxicity.op9_toxicity,
         "op10_feistel_shards": sharding.op10_feistel_shards,
     }
 
