@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from . import decontaminate, mixing, sharding, simhash, toxicity
+from . import decontaminate, mixing, sharding, simhash, topk, toxicity, warc
 
 
 def queries() -> dict:
     return {
         "op1_decontaminate": decontaminate.op1_decontaminate,
         "op2_simhash_components": simhash.op2_simhash_components,
+        "op3_maxscore_topk": topk.op3_maxscore_topk,
+        "op6_warc": warc.op6_warc,
         "op8_pareto_mix": mixing.op8_pareto_mix,
         "op9_toxicity": toxicity.op9_toxicity,
         "op10_feistel_shards": sharding.op10_feistel_shards,
@@ -16,4 +18,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_decontaminate": decontaminate.OP1_SQL}
+    return {"op1_decontaminate": decontaminate.OP1_SQL, "op3_maxscore_topk": topk.OP3_SQL, "op6_warc": warc.OP6_SQL}
