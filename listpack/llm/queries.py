@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, mixing, sharding, simhash, topk, toxicity, warc
+from . import decontaminate, html, mixing, sharding, simhash, topk, toxicity, warc
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_decontaminate": decontaminate.op1_decontaminate,
         "op2_simhash_components": simhash.op2_simhash_components,
         "op3_maxscore_topk": topk.op3_maxscore_topk,
+        "op4_html_text": html.op4_html_text,
         "op6_warc": warc.op6_warc,
         "op8_pareto_mix": mixing.op8_pareto_mix,
         "op9_toxicity": toxicity.op9_toxicity,
