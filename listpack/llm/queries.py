@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, html, mixing, sharding, simhash, topk, toxicity, warc
+from . import decontaminate, html, mixing, repeats, sharding, simhash, topk, toxicity, warc
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op2_simhash_components": simhash.op2_simhash_components,
         "op3_maxscore_topk": topk.op3_maxscore_topk,
         "op4_html_text": html.op4_html_text,
+        "op5_repeats": repeats.op5_repeats,
         "op6_warc": warc.op6_warc,
         "op8_pareto_mix": mixing.op8_pareto_mix,
         "op9_toxicity": toxicity.op9_toxicity,
