@@ -9,6 +9,7 @@ reachable in log(records) steps, and a version line inside a payload, which noth
 from __future__ import annotations
 
 import base64
+import gzip
 import hashlib
 import re
 import uuid
@@ -67,8 +68,14 @@ def records(pages: DataFrame, least_bytes: int = 0, date: str = "2024-01-01T00:0
     return p.select(F.concat(head, F.lit(CRLF * 2), F.col("http"), F.when(F.col("own"), F.col("html")).otherwise("")).alias("value"))
 
 
-def write_warc(pages: DataFrame, path: str, least_bytes: int = 0) -> None:
-    records(pages, least_bytes).write.option("lineSep", CRLF * 2).option("maxRecordsPerFile", RECORDS_PER_FILE).text(path)
+def write_warc(pages: DataFrame, path: str, least_bytes: int = 0, compression: str = "gzip") -> None:
+    """Archives of RECORDS_PER_FILE records at most; compression "gzip" (one member a file) or "none"."""
+    records(pages, least_bytes).write.option("lineSep", CRLF * 2).option("maxRecordsPerFile", RECORDS_PER_FILE).option("compression", compression).text(path)
+
+
+def unpacked(data: bytes) -> bytes:
+    """The archive's bytes: all gzip members, or data as it is."""
+    return gzip.decompress(data) if data[:2] == b"\x1f\x8b" else data
 
 
 def chain(data: bytes) -> list[tuple[int, int, int]]:
@@ -102,7 +109,7 @@ def read_warc(spark, path: str) -> DataFrame:
 
         for batch in batches:
             for content in batch.column("content"):
-                data, out = content.as_py(), []
+                data, out = unpacked(content.as_py()), []
                 for start, head, end in chain(data):
                     fields = {k.strip().lower(): v.strip() for k, _, v in (x.partition(":") for x in data[start:head].decode("utf-8", "replace").split(CRLF)[1:])}
                     split = data.find(b"\r\n\r\n", head, end)
