@@ -45,7 +45,8 @@ def stored(df: DataFrame, what: str) -> DataFrame:
 
 def lower_ascii(text: Column) -> Column:
     """A-Z to a-z, nothing else; null as empty."""
-    return F.translate(F.coalesce(text, F.lit("")), UPPER, UPPER.lower())
+    t = F.coalesce(text, F.lit(""))
+    return F.when(F.octet_length(t) == F.char_length(t), F.lower(t)).otherwise(F.translate(t, UPPER, UPPER.lower()))
 
 
 def row_key(*columns: Column) -> Column:
