@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, html, mixing, repeats, sharding, simhash, topk, toxicity, warc
+from . import decontaminate, html, lines, mixing, repeats, sharding, simhash, topk, toxicity, warc
 
 
 def queries() -> dict:
@@ -13,6 +13,7 @@ def queries() -> dict:
         "op4_html_text": html.op4_html_text,
         "op5_repeats": repeats.op5_repeats,
         "op6_warc": warc.op6_warc,
+        "op7_lines": lines.op7_lines,
         "op8_pareto_mix": mixing.op8_pareto_mix,
         "op9_toxicity": toxicity.op9_toxicity,
         "op10_feistel_shards": sharding.op10_feistel_shards,
