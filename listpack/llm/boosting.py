@@ -51,11 +51,9 @@ class Trees:
                 self.feature[t, node], self.limit[t, node] = j, e[k]
 
     def logit(self, x: np.ndarray) -> np.ndarray:
-        rows, inner = np.arange(len(x)), 2**self.depth - 1
-        score = np.full(len(x), self.base)
-        for t in range(self.n):
-            at = np.zeros(len(x), dtype=np.int64)
-            for _ in range(self.depth):
-                at = 2 * at + 1 + (x[rows, self.feature[t, at]] > self.limit[t, at])
-            score += self.leaf[t][at - inner]
-        return score
+        """Log-odds; all trees go down a level at once."""
+        rows, trees, inner = np.arange(len(x))[:, None], np.arange(self.n)[None, :], 2**self.depth - 1
+        at = np.zeros((len(x), self.n), dtype=np.int64)
+        for _ in range(self.depth):
+            at = 2 * at + 1 + (x[rows, self.feature[trees, at]] > self.limit[trees, at])
+        return self.base + self.leaf[trees, at - inner].sum(1)
