@@ -51,7 +51,7 @@ def _pieces(data: np.ndarray, offsets: np.ndarray, w: Windows) -> Iterator[tuple
 
 
 def anchors(data: np.ndarray, offsets: np.ndarray, w: Windows) -> tuple[np.ndarray, ...]:
-    """row, place in the row, anchor hash, hash of the reach, bytes of the reach left and right."""
+    """row, place in the row, anchor hash, hash of the reach, bytes of the reach left and right. The reach of an anchor is what the windows that it is the anchor of cover."""
     out = []
     for part, base, rows, lows, highs, limit in _pieces(data, offsets, w):
         n = len(part) - w.span + 1
@@ -70,11 +70,14 @@ def anchors(data: np.ndarray, offsets: np.ndarray, w: Windows) -> tuple[np.ndarr
         inside = start + w.span <= highs[owner[:n]]
         if limit:
             inside &= (start >= limit[0]) & (start < limit[1])
-        place = np.unique((least[inside] & np.uint64(2**24 - 1)).astype(np.int64))
-        if not len(place):
+        start = np.flatnonzero(inside)
+        if not len(start):
             continue
-        own = owner[place]
-        left, right = np.minimum(w.reach, place - lows[own]), np.minimum(w.span, highs[own] - place)
+        place = (least[start] & np.uint64(2**24 - 1)).astype(np.int64)
+        head = np.flatnonzero(np.diff(place, prepend=-1))  # an anchor's windows are one run
+        tail = np.append(head[1:], len(place)) - 1
+        place, own = place[head], owner[place[head]]
+        left, right = place - start[head], start[tail] + w.span - place
         whole = mix(spans.hash(place - left, place + right) + (left * 1000 + right).astype(np.uint64))
         out.append((rows[own], base + place - offsets[rows[own]], grams[place], whole, left, right))
     if not out:
@@ -121,15 +124,15 @@ def maximal_repeats(members: list[tuple[bytes, bytes]], span: int) -> Iterator[t
 
 
 def _bucket(rows: list[tuple], span: int) -> Iterator[tuple[int, int, int]]:
-    """rows of one anchor: (key, place, count, left, right). Yields (key, from, to) of what repeats."""
+    """rows of one anchor: (key, place, left, right). Yields (key, from, to) of what repeats."""
     if len(rows) == 2:
-        (k1, p1, _, l1, r1), (k2, p2, _, l2, r2) = rows
+        (k1, p1, l1, r1), (k2, p2, l2, r2) = rows
         left, right = common(l1, l2), common(r1, r2)
         if left + right >= span:
             yield k1, p1 - left, p1 + right
             yield k2, p2 - left, p2 + right
         return
-    for left, right, who in maximal_repeats([(r[3], r[4]) for r in rows], span):
+    for left, right, who in maximal_repeats([(r[2], r[3]) for r in rows], span):
         for i in who:
             yield rows[i][0], rows[i][1] - left, rows[i][1] + right
 
@@ -150,51 +153,57 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataF
                 yield pa.RecordBatch.from_arrays([signed(h[s]), signed(whole[s]), pa.array(keys[row[s]]), pa.array(place[s]), pa.array(left[s].astype(np.int32)), pa.array(right[s].astype(np.int32))], names=["h", "whole", "__key", "place", "l", "r"])
 
     found = stored(docs.select("__key", "text").where(F.octet_length("text") >= span).mapInArrow(find, "h long, whole long, __key long, place long, l int, r int"), "anchors")
-    kinds = found.groupBy("h", "whole").agg(F.count("*").alias("n"), F.min(F.struct("__key", "place")).alias("x"))
+    kinds = found.groupBy("h", "whole").agg(F.count("*").alias("n"), F.min(F.struct("__key", "place", "l", "r")).alias("x"))
     kinds = stored(kinds, "kinds")
     shared = stored(kinds.groupBy("h").agg(F.count("*").alias("m"), F.sum("n").alias("all")).where("all > 1").select("h", "m"), "shared")
     known = stored(kinds.join(shared, "h"), "known")
-    # Members whose whole reach is met elsewhere: all windows of the reach repeat.
-    copies = found.join(known.where("n > 1").select("h", "whole"), ["h", "whole"]).where(F.col("l") + F.col("r") >= span)
+    # Members whose whole reach is met elsewhere: all their windows repeat.
+    copies = found.join(known.where("n > 1").select("h", "whole"), ["h", "whole"])
     spans = copies.select("__key", (F.col("place") - F.col("l")).alias("a"), (F.col("place") + F.col("r")).alias("b"))
-    asked = known.where("m > 1").select("x.__key", "x.place", "h", "n", (F.col("m") > CROWD).alias("crowd"))
-    asked = asked.groupBy("__key").agg(F.collect_list(F.struct("place", "h", "n", "crowd")).alias("ask"))
+    asked = known.where("m > 1").select("x.__key", "x.place", "x.l", "x.r", "h", (F.col("m") > CROWD).alias("crowd"))
+    asked = asked.groupBy("__key").agg(F.collect_list(F.struct("place", "l", "r", "h", "crowd")).alias("ask"))
     texts = docs.select("__key", "text").join(asked, "__key")
 
     def reach(batches: Iterator) -> Iterator:
+        def batch_of(out: list[tuple]):
+            columns = [[x[c] for x in out] for c in range(9)]
+            kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary()]
+            fines = [x[9] for x in out]
+            ends = np.cumsum([0, *map(len, fines)]).astype(np.int32)
+            flat = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(fines)))
+            return pa.RecordBatch.from_arrays([*(pa.array(c, t) for c, t in zip(columns, kinds)), flat], names=["h", "band", "ck", "uk", "__key", "place", "step", "before", "after", "fines"])
+
+        none, size = np.zeros(0, dtype=np.int64), 2_000
         for batch in batches:
             data, offsets = buffers(batch.column("text"))
-            for i, (key, ask) in enumerate(zip(batch.column("__key").to_pylist(), batch.column("ask").to_pylist())):
-                lo, hi = int(offsets[i]), int(offsets[i + 1])
-                out: list[tuple] = []
-                for q in ask:
-                    at = lo + q["place"]
-                    a, b = max(lo, at - w.reach), min(hi, at + w.span)
+            out: list[tuple] = []
+            for i, key in enumerate(batch.column("__key").to_pylist()):
+                lo = int(offsets[i])
+                for q in batch.column("ask")[i].as_py():
+                    at, left, right = lo + q["place"], q["l"], q["r"]
+                    part = data[at - left : at + right]
                     if not q["crowd"]:
-                        out.append((q["h"], -1, 0, key, q["place"], q["n"], data[a:at][::-1].tobytes(), data[at:b].tobytes(), None))
+                        out.append((q["h"], -1, 0, 0, key, q["place"], 0, part[:left][::-1].tobytes(), part[left:].tobytes(), none))
                         continue
-                    near, here = Spans(data[a:b]), at - a
+                    near = Spans(part)
                     for band, (first, last) in enumerate(w.bands):
-                        if here < first or b - at < span - last:
+                        lo_step, hi_step = max(first, span - right), min(last, left)
+                        if lo_step > hi_step:
                             continue
-                        steps = np.arange(first, last + 1)
-                        fits = (steps <= here) & (here - steps + span <= b - a)
-                        steps = steps[fits]
-                        if len(steps):
-                            ck = near.hash(np.array([here - first]), np.array([here + span - last])).view(np.int64)[0]
-                            fine = near.hash(here - steps, here - steps + span).view(np.int64)
-                            out.append((q["h"], band, int(ck), key, q["place"], q["n"], None, None, list(zip(steps.tolist(), fine.tolist()))))
-                kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.list_(pa.struct([("step", pa.int64()), ("fine", pa.int64())]))]
-                if out:
-                    columns = [list(c) for c in zip(*out)]
-                    columns[8] = [None if c is None else [{"step": s, "fine": f} for s, f in c] for c in columns[8]]
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds)], names=["h", "band", "ck", "__key", "place", "n", "before", "after", "fines"])
-
-    reached = stored(texts.mapInArrow(reach, "h long, band int, ck long, __key long, place long, n long, before binary, after binary, fines array<struct<step: long, fine: long>>"), "reach")
+                        steps = np.arange(lo_step, hi_step + 1)
+                        core, union = near.hash(np.array([left - first, left - hi_step]), np.array([left + span - last, left + span - lo_step])).view(np.int64).tolist()
+                        out.append((q["h"], band, core, union ^ (lo_step << 16 | hi_step), key, q["place"], lo_step, None, None, near.hash(left - steps, left - steps + span).view(np.int64)))
+                if len(out) >= size:
+                    yield batch_of(out)
+                    out = []
+            if out:
+                yield batch_of(out)
+
+    reached = stored(texts.mapInArrow(reach, "h long, band int, ck long, uk long, __key long, place long, step int, before binary, after binary, fines array<long>"), "reach")
 
     def scan(batches: Iterator) -> Iterator:
         def flush(rows: list[tuple]) -> list[tuple]:
-            seen: dict[tuple, tuple] = {(r[3], r[4]): r for r in rows}
+            seen: dict[tuple, tuple] = {(r[2], r[3]): r for r in rows}
             return list(_bucket(list(seen.values()), span)) if len(seen) > 1 else []
 
         def batch_of(out: list[tuple]):
@@ -202,7 +211,7 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataF
 
         last, rows, out = None, [], []
         for batch in batches:
-            columns = [batch.column(c).to_pylist() for c in ("h", "__key", "place", "n", "before", "after")]
+            columns = [batch.column(c).to_pylist() for c in ("h", "__key", "place", "before", "after")]
             for h, *row in zip(*columns):
                 if h != last:
                     out += flush(rows)
@@ -214,11 +223,18 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataF
         if out := flush(rows):
             yield batch_of(out)
 
-    calm = reached.where("band < 0").select("h", "__key", "place", "n", "before", "after").repartition("h").sortWithinPartitions("h")
+    calm = reached.where("band < 0").select("h", "__key", "place", "before", "after").repartition("h").sortWithinPartitions("h")
     spans = spans.unionByName(calm.mapInArrow(scan, "__key long, a long, b long"))
-    crowd = reached.where("band >= 0").select("h", "band", "ck", "__key", "place", "fines")
-    twice = stored(crowd.groupBy("h", "band", "ck").count().where("count > 1").select("h", "band", "ck"), "bands")
-    steps = stored(crowd.join(twice, ["h", "band", "ck"]).select("h", "__key", "place", F.explode("fines").alias("f")).select("h", "__key", "place", "f.step", "f.fine"), "steps")
+    crowd = reached.where("band >= 0").select("h", "band", "ck", "uk", "__key", "place", "step", F.size("fines").alias("steps"))
+    unions = stored(crowd.groupBy("h", "band", "ck", "uk").agg(F.count("*").alias("n"), F.min(F.struct("__key", "place")).alias("x")), "unions")
+    # Members that agree on all that a band's windows cover: those windows repeat at one stroke.
+    alike = crowd.join(unions.where("n > 1").select("h", "band", "ck", "uk"), ["h", "band", "ck", "uk"])
+    spans = spans.unionByName(alike.select("__key", (F.col("place") - F.col("step") - F.col("steps") + 1).alias("a"), (F.col("place") - F.col("step") + span).alias("b")))
+    # One member for each different union goes on, window by window, where others share the core.
+    mixed = stored(unions.groupBy("h", "band", "ck").count().where("count > 1").select("h", "band", "ck"), "mixed")
+    ahead = unions.join(mixed, ["h", "band", "ck"]).select("h", "band", "x.__key", "x.place")
+    fine = reached.where("band >= 0").select("h", "band", "__key", "place", "step", "fines").join(ahead, ["h", "band", "__key", "place"])
+    steps = stored(fine.select("h", "__key", "place", "step", F.posexplode("fines").alias("i", "fine")).select("h", "__key", "place", (F.col("step") + F.col("i")).alias("step"), "fine"), "steps")
     again = stored(steps.groupBy("h", "step", "fine").count().where("count > 1").select("h", "step", "fine"), "again")
     met = steps.join(again, ["h", "step", "fine"])
     return spans.unionByName(met.select("__key", (F.col("place") - F.col("step")).alias("a"), (F.col("place") - F.col("step") + span).alias("b")))
