@@ -8,15 +8,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import bits as B
-from ..functions import udf
 from ..operators import codec as C
 from ..operators import lists as L
 from ..operators import measures as M
-from ..operators import posting as P
 from ..operators import reorder as R
 from ..sources.collections import COLLECTIONS, URL_KEY, canonical_url
-from ..sources.tables import read_encoded, shared_dir, stored, synthetic, table, write_encoded
-from ..streaming import events as S
+from ..sources.tables import stored, synthetic, table
 from . import oracle as O
 
 QUERIES: dict = {}

@@ -19,7 +19,7 @@ LATE = "10 minutes"
 def events(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The event table as a stream, with an event time that watermarks accept."""
     schema = table(spark, sf_dir, "events").schema
-    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 4).parquet(f"{sf_dir}/events.parquet")
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 4).parquet(f"{sf_dir}/events.parque?")  # a pattern: a stream takes no single file
     return stream.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", LATE)
 
 
@@ -36,11 +36,11 @@ def updated(df: DataFrame, *key: str) -> DataFrame:
     path = f"{shared_dir(df.sparkSession)}/listpack-stream-{uuid.uuid4().hex}"
 
     def write(batch: DataFrame, n: int) -> None:
-        batch.withColumn("batch", F.lit(n)).write.mode("overwrite").parquet(f"{path}/out/n={n}")
+        batch.withColumn("batch", F.lit(n)).write.mode("overwrite").parquet(f"{path}/out/turn={n}")
 
     q = df.writeStream.foreachBatch(write).option("checkpointLocation", f"{path}/log").outputMode("update").trigger(availableNow=True).start()
     q.awaitTermination()
-    rows = df.sparkSession.read.parquet(f"{path}/out").drop("n")
+    rows = df.sparkSession.read.parquet(f"{path}/out").drop("turn")
     last = rows.groupBy(*key).agg(F.max_by(F.struct(*df.columns), "batch").alias("x"))
     return last.select("x.*")
 
