@@ -55,19 +55,24 @@ def pack_even(values: np.ndarray, width: int) -> bytes:
 
 
 def unpack(data: bytes, width: int, n: int) -> np.ndarray:
-    """n fields of one width: one routine for each width, without a branch for each value."""
+    """n fields of one width: 32 fields are `width` words, and each of the 32 places has one shift for all rows of words; no branch for a value."""
     if not width or not n:
         return np.zeros(n, dtype=np.int64)
     raw = np.frombuffer(data, np.uint8)
     if width in (8, 16, 32):
         return raw[: n * width // 8].view({8: ">u1", 16: ">u2", 32: ">u4"}[width]).astype(np.int64)
-    bits = np.unpackbits(raw, count=n * width).reshape(n, width)
-    whole = -(-width // 8)
-    wide = np.packbits(np.pad(bits, ((0, 0), (whole * 8 - width, 0))), axis=1)
-    out = np.zeros(n, dtype=np.int64)
-    for i in range(whole):
-        out = out << 8 | wide[:, i]
-    return out
+    if width > 32:
+        return Reader(data).field(np.arange(n) * width, np.full(n, width))
+    rows = -(-n // 32)
+    need = rows * width * 4
+    raw = raw[:need] if len(raw) >= need else np.concatenate([raw, np.zeros(need - len(raw), np.uint8)])
+    words = raw.view(">u4").reshape(rows, width).astype(np.uint64)
+    wide = words << np.uint64(32)
+    wide[:, :-1] |= words[:, 1:]
+    starts = np.arange(32) * width
+    shifts = (64 - starts % 32 - width).astype(np.uint64)
+    out = wide[:, starts >> 5] >> shifts & np.uint64(2**width - 1)
+    return out.ravel()[:n].view(np.int64)
 
 
 class Reader:
@@ -419,14 +424,17 @@ def grouped(values: np.ndarray, widths: np.ndarray, word: int = 32) -> tuple[byt
 
 
 def ungrouped(data: bytes, widths: np.ndarray, word: int = 32) -> np.ndarray:
-    """Values in list order, from the widths alone: unpack each group, then put it where its width stands."""
-    out, at = np.zeros(len(widths), dtype=np.int64), 0
-    for b in np.unique(widths):
-        if b:
-            where = np.flatnonzero(widths == b)
-            size = -(-len(where) * int(b) // word) * word // 8
-            out[where] = unpack(data[at : at + size], int(b), len(where))
-            at += size
+    """Values in list order, from the widths alone: unpack each group, then put all where a stable sort of the widths says they stand."""
+    small = widths.astype(np.uint8)
+    counts, parts, at = np.bincount(small, minlength=1), [], 0
+    for b in np.flatnonzero(counts).tolist():
+        n = int(counts[b])
+        size = -(-n * b // word) * word // 8
+        parts.append(unpack(data[at : at + size], b, n))
+        at += size
+    out = np.empty(len(widths), dtype=np.int64)
+    if parts:
+        out[np.argsort(small, kind="stable")] = np.concatenate(parts)
     return out
 
 
@@ -466,12 +474,10 @@ def obp_header(header: bytes, field: int, n: int, lens: tuple[int, ...]) -> tupl
     """(k, b) of the blocks of a grouped list of n values."""
     if not n:
         return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64)
-    most = len(header) * 8 // (field + 3)
-    at = np.arange(most) * (field + 3)
-    r = Reader(header)
-    k = np.array(sorted(lens))[r.field(at + field, np.full(most, 3))]
+    both = unpack(header, field + 3, len(header) * 8 // (field + 3))
+    k = np.array(sorted(lens))[both & 7]
     blocks = int(np.searchsorted(np.cumsum(k), n)) + 1
-    return k[:blocks], r.field(at, np.full(most, field))[:blocks]
+    return k[:blocks], both[:blocks] >> 3
 
 
 def obp_decode(n: int, codec: str, field: int, header: bytes, payload: bytes, residual: bytes, layout: str = "grouped", word: int = 32, lens=None) -> np.ndarray:
@@ -608,30 +614,35 @@ def _patch_words(x: np.ndarray, w: np.ndarray, b: int) -> int:
 
 
 def patched_encode(x: np.ndarray, block: int = 128, best: bool = True, fit: float = 0.9) -> tuple[bytes, int]:
-    """Head, slots, then the positions and high parts of exceptions, block after block."""
-    w, fields, widths, place = clog(x), [], [], max(1, (block - 1).bit_length())
-    for i, (b, top, over, _) in enumerate(patched_blocks(x, block, best, fit)):
-        own, size = x[i * block : (i + 1) * block] - 1, w[i * block : (i + 1) * block]
-        at = np.flatnonzero(size > b)
-        fields += [np.array([b, top, over]), own & ((np.int64(1) << b) - 1), np.stack([at, own[at] >> b], 1).ravel()]
-        widths += [np.array([7, 7, 10]), np.full(len(own), b), np.tile([place, top - b], over)]
-    values, sizes = (np.concatenate(f) if f else np.zeros(0, dtype=np.int64) for f in (fields, widths))
-    return pack(values, sizes), int(sizes.sum())
+    """All heads, then the slots of all blocks, then the positions and high parts of exceptions: where each block lies follows from the heads."""
+    if not len(x):
+        return b"", 0
+    blocks, w, v = np.array([q[:3] for q in patched_blocks(x, block, best, fit)]), clog(x), x - 1
+    own, place = np.arange(len(x)) // block, max(1, (block - 1).bit_length())
+    b, top = blocks[own, 0], blocks[own, 1]
+    extra = np.flatnonzero(w > b)
+    fields = [blocks.ravel(), v & ((np.int64(1) << b) - 1), np.stack([extra % block, v[extra] >> b[extra]], 1).ravel()]
+    widths = [np.tile([7, 7, PATCH_HEAD - 14], len(blocks)), b, np.stack([np.full(len(extra), place), (top - b)[extra]], 1).ravel()]
+    sizes = np.concatenate(widths)
+    return pack(np.concatenate(fields), sizes), int(sizes.sum())
 
 
 def patched_decode(data: bytes, n: int, block: int = 128) -> np.ndarray:
-    out, at, r, place = np.zeros(n, dtype=np.int64), 0, Reader(data) if n else None, max(1, (block - 1).bit_length())
-    for lo in range(0, n, block):
-        b, top, over = (int(v) for v in r.field(at + np.array([0, 7, 14]), np.array([7, 7, 10])))
-        at, size = at + PATCH_HEAD, min(block, n - lo)
-        own = r.field(at + np.arange(size) * b, np.full(size, b))
-        at += size * b
-        step = np.arange(over) * (place + top - b)
-        where = r.field(at + step, np.full(over, place))
-        own[where] |= r.field(at + step + place, np.full(over, top - b)) << b
-        at += over * (place + top - b)
-        out[lo : lo + size] = own + 1
-    return out
+    if not n:
+        return np.zeros(0, dtype=np.int64)
+    blocks, place, r = -(-n // block), max(1, (block - 1).bit_length()), Reader(data)
+    heads = unpack(data[: blocks * PATCH_HEAD // 8], PATCH_HEAD, blocks)
+    b, top, over = heads >> (PATCH_HEAD - 7), heads >> (PATCH_HEAD - 14) & 127, heads & (2 ** (PATCH_HEAD - 14) - 1)
+    own = np.arange(n) // block
+    width = b[own]
+    ends = np.cumsum(width)
+    out = r.field(blocks * PATCH_HEAD + ends - width, width)
+    extra = np.repeat(np.arange(blocks), over)
+    size = (place + top - b)[extra]
+    at = blocks * PATCH_HEAD + int(ends[-1]) + np.cumsum(size) - size
+    where = extra * block + r.field(at, np.full(len(extra), place))
+    out[where] |= r.field(at + place, size - place) << b[extra]
+    return out + 1
 
 
 # --- recursive midpoint coder ----------------------------------------------------------------------------------------
