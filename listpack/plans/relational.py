@@ -176,6 +176,8 @@ _WM = "(SELECT max(ts) - INTERVAL 10 MINUTE FROM events)"
 _F = "'%Y-%m-%d %H:%M:%S'"
 add("r01_stream_events", lambda s, d: S.appended(S.events(s, d).select("event_id", "user_id", "event_type")), "SELECT event_id, user_id, event_type FROM events")
 add("r03_stream_tumbling", S.tumbling, f"SELECT event_type, strftime(time_bucket(INTERVAL 1 HOUR, ts), {_F}) AS starts, strftime(time_bucket(INTERVAL 1 HOUR, ts) + INTERVAL 1 HOUR, {_F}) AS ends, count(*) AS n, min(event_id) AS first_id, max(event_id) AS last_id FROM events GROUP BY event_type, time_bucket(INTERVAL 1 HOUR, ts) HAVING time_bucket(INTERVAL 1 HOUR, ts) + INTERVAL 1 HOUR <= {_WM}")
+add("r02_stream_late", lambda s, d: S.tumbling(s, d).agg(F.sum("n").alias("on_time")), f"SELECT CAST(count(*) AS BIGINT) AS on_time FROM events WHERE time_bucket(INTERVAL 1 HOUR, ts) + INTERVAL 1 HOUR <= {_WM}")
+add("r08_stream_idle", lambda s, d: L.unsegmented(S.sealed_segments(s, d, 32, 600)), f"WITH a AS (SELECT user_id AS key, event_id + 1 AS id, row_number() OVER (PARTITION BY user_id ORDER BY event_id) AS pos, count(*) OVER w AS n, max(ts) OVER w AS newest FROM events WINDOW w AS (PARTITION BY user_id)) SELECT key, id FROM a WHERE pos <= n // 32 * 32 OR newest + INTERVAL 600 MINUTE < {_WM}")
 add("r04_stream_sliding", lambda s, d: S.tumbling(s, d, "1 hour", "15 minutes"), f"WITH x AS (SELECT *, time_bucket(INTERVAL 15 MINUTE, ts) - o * INTERVAL 15 MINUTE AS st FROM events, range(0, 4) AS t(o)) SELECT event_type, strftime(st, {_F}) AS starts, strftime(st + INTERVAL 1 HOUR, {_F}) AS ends, count(*) AS n, min(event_id) AS first_id, max(event_id) AS last_id FROM x GROUP BY event_type, st HAVING st + INTERVAL 1 HOUR <= {_WM}")
 add("r05_stream_session", S.sessions, f"WITH a AS (SELECT event_type, ts, CASE WHEN ts <= lag(ts) OVER w + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts)), b AS (SELECT *, sum(fresh) OVER (PARTITION BY event_type ORDER BY ts) AS g FROM a) SELECT event_type, strftime(min(ts), {_F}) AS starts, strftime(max(ts) + INTERVAL 30 MINUTE, {_F}) AS ends, count(*) AS n FROM b GROUP BY event_type, g HAVING max(ts) + INTERVAL 30 MINUTE <= {_WM}")
 add("r06_stream_dedup", S.unique, "SELECT DISTINCT event_id, event_type FROM events")

@@ -65,26 +65,34 @@ def unique(spark: SparkSession, sf_dir: str) -> DataFrame:
     return appended(events(spark, sf_dir).dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "event_type"))
 
 
-def sealed_segments(spark: SparkSession, sf_dir: str, size: int = 64) -> DataFrame:
-    """(key, seg_no, n, first_id, last_id, prev_id, gaps): a user's segment is emitted when it is full; the open tail is state. Ids that come late, below what is sealed,
-    go to a segment of their own with seg_no -1, for a later merge."""
+def sealed_segments(spark: SparkSession, sf_dir: str, size: int = 64, idle_minutes: int | None = None) -> DataFrame:
+    """(key, seg_no, n, first_id, last_id, prev_id, gaps): a user's segment is emitted when it is full; the open tail is state. A tail is sealed short when the watermark has passed
+    the user's last event by idle_minutes. Ids that come late, below what is sealed, go to a segment of their own with seg_no -1, for a later merge."""
     out = "key long, seg_no long, n int, first_id long, last_id long, prev_id long, gaps array<long>"
 
+    def row(key: int, no: int, own: list[int], prev: int) -> tuple:
+        return (key, no, len(own), own[0], own[-1], prev, [b - a for a, b in zip([prev, *own], own)])
+
     def step(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         count, last, tail = state.get if state.exists else (0, 0, [])
-        ids = sorted({*tail, *(int(i) for p in parts for i in p["id"])})
+        frames = [] if state.hasTimedOut else list(parts)
+        ids = sorted({*tail, *(int(i) for p in frames for i in p["id"])})
         late, ids = [i for i in ids if i <= last], [i for i in ids if i > last]
-        rows = [(key[0], -1, len(late), late[0], late[-1], 0, [b - a for a, b in zip([0, *late], late)])] if late else []
-        while len(ids) >= size:
+        rows = [row(key[0], -1, late, 0)] if late else []
+        while len(ids) >= size or state.hasTimedOut and ids:
             own, ids = ids[:size], ids[size:]
-            rows.append((key[0], count, size, own[0], own[-1], last, [b - a for a, b in zip([last, *own], own)]))
+            rows.append(row(key[0], count, own, last))
             count, last = count + 1, own[-1]
         state.update((count, last, ids))
+        if idle_minutes is not None and frames:
+            newest = max(p["ts"].max() for p in frames)
+            state.setTimeoutTimestamp(max(int(newest.timestamp() * 1000) + idle_minutes * 60_000, state.getCurrentWatermarkMs() + 1))
         if rows:
             yield pd.DataFrame(rows, columns=["key", "seg_no", "n", "first_id", "last_id", "prev_id", "gaps"])
 
-    keyed = events(spark, sf_dir).select(F.col("user_id").alias("key"), (F.col("event_id") + 1).alias("id")).groupBy("key")
-    return appended(keyed.applyInPandasWithState(step, out, "count long, last long, tail array<long>", "append", GroupStateTimeout.NoTimeout))
+    keyed = events(spark, sf_dir).select(F.col("user_id").alias("key"), (F.col("event_id") + 1).alias("id"), "ts").groupBy("key")
+    timeout = GroupStateTimeout.NoTimeout if idle_minutes is None else GroupStateTimeout.EventTimeTimeout
+    return appended(keyed.applyInPandasWithState(step, out, "count long, last long, tail array<long>", "append", timeout))
 
 
 def with_customers(spark: SparkSession, sf_dir: str) -> DataFrame:
