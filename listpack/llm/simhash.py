@@ -99,6 +99,15 @@ def components(edges: DataFrame) -> DataFrame:
     return labels.select("node", "root")
 
 
+def groups(rows: DataFrame) -> DataFrame:
+    """(fp, root, component_id) for the fingerprints of rows (doc_id, fp): the least fingerprint and the least doc_id of the component."""
+    nodes = stored(rows.groupBy("fp").agg(F.min("doc_id").alias("low")), "nodes")
+    roots = components(links(nodes.select("fp")))
+    named = nodes.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", F.coalesce("root", "fp").alias("root"), "low")
+    least = named.groupBy("root").agg(F.min("low").alias("component_id"))
+    return stored(named.join(least, "root").select("fp", "root", "component_id"), "groups")
+
+
 def near_duplicates(docs: DataFrame, keep: list[str], width: int = WIDTH) -> DataFrame:
     """The columns `keep`, fp and component_id, the smallest doc_id reachable over links of 2 bits or fewer.
 
@@ -108,23 +117,16 @@ def near_duplicates(docs: DataFrame, keep: list[str], width: int = WIDTH) -> Dat
     """
     keep = list(dict.fromkeys(["doc_id", *keep]))
     rows = stored(fingerprints(docs, keep, width), "fingerprints")
-    nodes = stored(rows.groupBy("fp").agg(F.min("doc_id").alias("low")), "nodes")
-    roots = components(links(nodes.select("fp")))
-    named = nodes.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", F.coalesce("root", "fp").alias("root"), "low")
-    least = named.groupBy("root").agg(F.min("low").alias("component_id"))
-    return rows.join(named.join(least, "root").select("fp", "component_id"), "fp").select(*keep, "fp", "component_id")
+    return rows.join(groups(rows).select("fp", "component_id"), "fp").select(*keep, "fp", "component_id")
 
 
 def one_of_each(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     """docs without near-duplicates: of each component the row with the smallest doc_id stays (null doc_ids come last;
     of rows with equal doc_ids one stays). Columns as they were."""
     names = docs.columns
-    kept = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("__key"))
-    found = near_duplicates(kept, ["__key"], width)
-    first = found.groupBy("fp", "component_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", "__key")).alias("x"))
-    # Components are told apart by their name; those of rows without any doc_id by their fingerprint.
-    group = F.coalesce(F.col("component_id").cast("string"), F.concat(F.lit("fp"), F.col("fp").cast("string")))
-    stays = first.groupBy(group).agg(F.min("x").alias("x")).select(F.col("x.__key").alias("__key"))
+    rows = stored(fingerprints(docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("__key")), ["doc_id", "__key"], width), "fingerprints")
+    first = rows.groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", "__key")).alias("x"))
+    stays = first.join(groups(rows), "fp").groupBy("root").agg(F.min("x").alias("x")).select(F.col("x.__key").alias("__key"))
     whole = docs.select(F.xxhash64("doc_id", "text").alias("__key"), F.struct(*(F.col(f"`{c}`") for c in names)).alias("__row"))
     return whole.join(stays, "__key", "left_semi").dropDuplicates(["__key"]).select("__row.*")
 
