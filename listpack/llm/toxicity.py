@@ -21,6 +21,8 @@ from .common import PLAIN_WORD, table
 
 TRAIN_ROWS, FEATURES, PENALTY, RIDGE, STEPS = 20_000, 1_000, 4.0, 1e-3, 400
 FOLDS = 5
+#: Features that a task counts before it hands the counts on.
+TALLY = 60_000
 BEGINNINGS = (3, 4, 5, 6, 7)
 #: Terms that name groups of people; a term is swapped for the next of its row.
 IDENTITY = (
@@ -122,18 +124,26 @@ def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS, featur
     wanted = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & (fold(F.col("doc_id")) != 0)).select("doc_id", "toxic").distinct()
     sample = wanted.orderBy(F.xxhash64("doc_id"), "toxic").limit(train_rows)
     texts = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("doc_id", F.col("toxic").cast("int").alias("toxic"), "text")  # at most train_rows
+    import pyarrow as pa
+
     swap = swaps(identity)
 
     def tally(batches: Iterator) -> Iterator:
-        import pyarrow as pa
+        both: tuple[Counter, Counter] = Counter(), Counter()
+
+        def flush():
+            keys = list(both[0].keys() | both[1].keys())
+            arrays = [pa.array(keys, pa.string()), *(pa.array([c[k] for k in keys], pa.int64()) for c in (both[1], both[0]))]
+            both[0].clear()
+            both[1].clear()
+            return pa.RecordBatch.from_arrays(arrays, names=["feature", "pos", "neg"])
 
         for batch in batches:
-            both: tuple[Counter, Counter] = Counter(), Counter()
             for t, y in zip(batch.column("text"), batch.column("toxic").to_pylist()):
                 both[1 if y else 0].update(expand(counted(t.as_py())).keys())
-            keys = list(both[0].keys() | both[1].keys())
-            arrays = [pa.array(keys, pa.string()), pa.array([both[1][k] for k in keys], pa.int64()), pa.array([both[0][k] for k in keys], pa.int64())]
-            yield pa.RecordBatch.from_arrays(arrays, names=["feature", "pos", "neg"])
+                if len(both[0]) + len(both[1]) > TALLY:
+                    yield flush()
+        yield flush()
 
     sizes = {r["toxic"]: r["n"] for r in texts.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
     n_pos, n_neg = sum(n for y, n in sizes.items() if y), sum(n for y, n in sizes.items() if not y)
@@ -148,8 +158,6 @@ def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS, featur
     places = {r["feature"]: i for i, r in enumerate(best)}
 
     def rows(batches: Iterator) -> Iterator:
-        import pyarrow as pa
-
         for batch in batches:
             out = []
             for i, y, t in zip(batch.column("doc_id").to_pylist(), batch.column("toxic").to_pylist(), batch.column("text")):
@@ -165,12 +173,13 @@ def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS, featur
             arrays += [pa.array([a.astype(np.int32) for a in at], pa.list_(pa.int32())), pa.array([r[3][a] for r, a in zip(out, at)], pa.list_(pa.float32()))]
             yield pa.RecordBatch.from_arrays(arrays, names=["id", "turn", "y", "at", "x"])
 
-    found = texts.mapInArrow(rows, "id string, turn int, y int, at array<int>, x array<float>").collect()  # at most 2 * train_rows short vectors
-    found.sort(key=lambda r: (r["id"], r["y"], r["turn"], r["at"]))
-    dense = np.zeros((len(found), len(places) + 1), dtype=np.float32)
-    for i, r in enumerate(found):
-        dense[i, r["at"]] = r["x"]
-    turn, y = np.array([r["turn"] for r in found]), np.array([r["y"] for r in found], dtype=np.float64)
+    found = texts.mapInArrow(rows, "id string, turn int, y int, at array<int>, x array<float>").toArrow().combine_chunks()  # at most 2 * train_rows short vectors
+    order = found.append_column("row", pa.array(range(found.num_rows))).sort_by([(c, "ascending") for c in ("id", "y", "turn", "row")])["row"].to_numpy()
+    sizes, flat = np.array(found["at"].combine_chunks().value_lengths().to_numpy(zero_copy_only=False)), [found[c].combine_chunks().flatten().to_numpy() for c in ("at", "x")]
+    dense, place = np.zeros((len(order), len(places) + 1), dtype=np.float32), np.empty(len(order), dtype=np.int64)
+    place[order] = np.arange(len(order))
+    dense[np.repeat(place, sizes), flat[0]] = flat[1]
+    turn, y = found["turn"].to_numpy()[order], found["y"].to_numpy()[order].astype(np.float64)
     pairs = np.flatnonzero(turn == 1)
     return Toxicity(places, fit_weights(dense[turn == 0], y[turn == 0], dense[pairs - 1], dense[pairs], penalty))
 
