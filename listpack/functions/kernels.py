@@ -363,27 +363,37 @@ def dp_approx(w: np.ndarray, m1: np.ndarray, m2: np.ndarray, max_k: int, eps: fl
     return cost[n]
 
 
+def piece_matrix(halo: np.ndarray, w: np.ndarray, lens: tuple[int, ...], head: int) -> np.ndarray:
+    """What a piece of a list does to the costs of its last max(lens) places, as a (min, +) matrix; halo: the widths just before the piece, max(lens) - 1 of them or all there are."""
+    reach, before = max(lens), len(halo)
+    own = np.concatenate([halo, w])
+    cells = np.full((reach, len(w) + reach), FAR)
+    cells[np.arange(reach), np.arange(reach)] = 0
+    tops = {k: moving_max(own, k) for k in lens}
+    for i in range(len(w)):
+        row = np.full(reach, FAR)
+        for k in lens:
+            if k <= before + i + 1:
+                np.minimum(row, cells[:, i + reach - k] + (head + k * int(tops[k][before + i])), out=row)
+        cells[:, i + reach] = row
+    return cells[:, -reach:]
+
+
+def chain(matrices: list[np.ndarray]) -> int:
+    """The cost of a list from the matrices of its pieces in order."""
+    if not matrices:
+        return 0
+    state = np.full(len(matrices[0]), FAR)
+    state[-1] = 0
+    for m in matrices:
+        state = np.minimum((state[:, None] + m).min(0), FAR)
+    return int(state[-1])
+
+
 def dp_spliced(w: np.ndarray, lens: tuple[int, ...], head: int, segment: int) -> int:
-    """The exact optimum of a list that is cut into segments: each segment is a (min, +) matrix over the costs of the last max(lens) places, and the
-    matrices are chained. Segments can be built by different tasks."""
-    reach, state = max(lens), None
-    for lo in range(0, len(w), segment):
-        hi = min(len(w), lo + segment)
-        back = np.minimum(reach, lo)
-        cells = np.full((reach, hi - lo + reach), FAR)
-        cells[np.arange(reach), np.arange(reach)] = 0
-        for i in range(lo, hi):
-            row = np.full(reach, FAR)
-            for k in lens:
-                if i - k + 1 >= 0 and i - k + 1 >= lo - back:
-                    row = np.minimum(row, cells[:, i - lo + reach - k] + head + k * int(w[i - k + 1 : i + 1].max()))
-            cells[:, i - lo + reach] = row
-        if state is None:
-            state = np.full(reach, FAR)
-            state[-1] = 0
-        matrix = cells[:, -reach:]
-        state = np.minimum((state[:, None] + matrix).min(0), FAR)
-    return int(state[-1]) if state is not None else 0
+    """The exact optimum of a list that is cut into pieces, which different tasks could have built."""
+    reach = max(lens)
+    return chain([piece_matrix(w[max(0, lo - reach + 1) : lo], w[lo : lo + segment], lens, head) for lo in range(0, len(w), segment)])
 
 
 def fixed_blocks(n: int, k: int) -> np.ndarray:

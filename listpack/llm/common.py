@@ -40,7 +40,17 @@ def stored(df: DataFrame, what: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/listpack-{what}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._listpack_path = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Deletes stored tables that nothing will read again."""
+    for t in tables:
+        spark, path = t.sparkSession, t._listpack_path
+        where = spark._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
 
 
 def lower_ascii(text: Column) -> Column:
@@ -54,6 +64,7 @@ def row_key(*columns: Column) -> Column:
     return F.xxhash64(*columns)
 
 
-def small_or_shuffled(df: DataFrame, rows: int, limit: int = BROADCAST_ROWS) -> DataFrame:
-    """The broadcast hint only for a table that was counted and is small; otherwise Spark shuffles."""
-    return F.broadcast(df) if rows <= limit else df
+def small_or_shuffled(df: DataFrame, items: str) -> DataFrame:
+    """A stored table with an array column, with the broadcast hint if it has at most BROADCAST_ROWS rows and five times as many items; Spark shuffles larger ones."""
+    n = df.agg(F.count("*").alias("rows"), F.coalesce(F.sum(F.size(items)), F.lit(0)).alias("items")).first()
+    return F.broadcast(df) if n["rows"] <= BROADCAST_ROWS and n["items"] <= 5 * BROADCAST_ROWS else df

@@ -1,6 +1,6 @@
 """Line dedup by an exact set-similarity join.
 
-A line's set is its distinct words. Words are ordered by rarity: counts of all lines, by hash bucket, so the table of counts has a fixed
+A line's set is its distinct words. Words are ordered by rarity: counts over all documents, by hash bucket, so the table of counts has a fixed
 size and any tie is broken by the hash. Two sets of Jaccard similarity 0.8 share a word among the first |s| - ceil(0.8 |s|) + 1 of each
 (prefix filter); length and position bounds and a 64-bit signature of each set discard pairs before the words themselves
 are fetched and compared. A line goes if an earlier line, in the order of (doc_id, line), is as similar, whether that one stays or not.
@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytehash import Spans, buffers, chunks, mix
-from .common import stored, table
+from .common import discard, small_or_shuffled, stored, table
 from .sharding import numbered
 
 #: Similarity as a fraction, buckets of the counts, and bytes tokenised at once.
@@ -29,74 +29,87 @@ _SPACE = np.zeros(256, dtype=bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 
 
-def tokens(column) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """(row, line, word hash) of the distinct words of each line, by line; a few rows at a time."""
+def words(column) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(row, line, hash) of the words of a text column in their order, a few rows at a time."""
     data, offsets = buffers(column)
     for first, last in chunks(offsets, PIECE):
         lo, at = int(offsets[first]), offsets[first : last + 1] - offsets[first]
         b = _LOWER[data[lo : lo + int(at[-1])]]
         if not len(b):
             continue
-        gap = _SPACE[b]
-        edge = np.zeros(len(b) + 1, dtype=bool)
-        edge[at] = True
-        begin = np.flatnonzero(~gap & (np.concatenate([[True], gap[:-1]]) | edge[:-1]))
-        end = np.flatnonzero(~gap & (np.concatenate([gap[1:], [True]]) | edge[1:])) + 1
+        word = ~_SPACE[b]
+        edge = np.diff(word.astype(np.int8), prepend=0, append=0)
+        begin, end = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
+        inner = at[1:-1]
+        inner = inner[(inner > 0) & (inner < len(b))]
+        inner = np.unique(inner[word[inner] & word[inner - 1]])  # rows that meet without a space between them
+        if len(inner):
+            begin, end = np.sort(np.append(begin, inner)), np.sort(np.append(end, inner))
         if not len(begin):
             continue
         row = np.searchsorted(at, begin, side="right") - 1
-        breaks = np.concatenate([[0], np.cumsum(b == 10)])
-        line = breaks[begin] - breaks[at[row]]
-        h = Spans(b).hash(begin, end)
-        order = np.lexsort((h, line, row))
-        row, line, h = row[order], line[order], h[order]
-        fresh = np.ones(len(h), dtype=bool)
-        fresh[1:] = (row[1:] != row[:-1]) | (line[1:] != line[:-1]) | (h[1:] != h[:-1])
-        yield row[fresh] + first, line[fresh], h[fresh]
-
-
-def word_counts(docs: DataFrame) -> np.ndarray:
-    """How many lines have a word of each bucket; BUCKETS numbers, whatever the corpus."""
+        breaks = np.flatnonzero(b == 10)
+        line = np.searchsorted(breaks, begin) - np.searchsorted(breaks, at[row])
+        yield row + first, line, Spans(b).hash(begin, end)
+
+
+def tokens(column, ranks: np.ndarray | None = None) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """(row, line, hash, head) of the distinct words of each line, rarest first where the ranks of the buckets are given; head: where lines begin."""
+    for row, line, h in words(column):
+        fresh = np.concatenate([[True], (row[1:] != row[:-1]) | (line[1:] != line[:-1])])
+        own = (np.cumsum(fresh) - 1).astype(np.uint64)
+        bucket = (h >> np.uint64(48)).astype(np.int64)
+        # One key a word: its line, its rarity, and hash bits, of which bucket and rest make 44.
+        rank = ranks[bucket] if ranks is not None else bucket
+        if own[-1] >= 1 << 20:  # one text of a million lines
+            order = np.lexsort((h, rank, own))
+        else:
+            order = np.argsort(own << np.uint64(44) | rank.astype(np.uint64) << np.uint64(28) | h & np.uint64(2**28 - 1))
+        row, line, h, own = row[order], line[order], h[order], own[order]
+        keep = np.concatenate([[True], (h[1:] != h[:-1]) | (own[1:] != own[:-1])])
+        row, line, h, own = row[keep], line[keep], h[keep], own[keep]
+        yield row, line, h, np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]]))
+
+
+def word_ranks(docs: DataFrame) -> np.ndarray:
+    """The order of the buckets by how many words of all documents fall into them; BUCKETS numbers, whatever the corpus."""
     import pyarrow as pa
 
     def run(batches: Iterator) -> Iterator:
         total = np.zeros(BUCKETS, dtype=np.int64)
         for batch in batches:
-            for _, _, h in tokens(batch.column("text")):
+            for _, _, h in words(batch.column("text")):
                 total += np.bincount((h >> np.uint64(48)).astype(np.int64), minlength=BUCKETS)
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some])], names=["bucket", "n"])
 
-    out = np.zeros(BUCKETS, dtype=np.int64)
+    counts = np.zeros(BUCKETS, dtype=np.int64)
     for r in docs.select("text").mapInArrow(run, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n")).collect():
-        out[r["bucket"]] = r["n"]
-    return out
+        counts[r["bucket"]] = r["n"]
+    ranks = np.empty(BUCKETS, dtype=np.int64)
+    ranks[np.argsort(counts, kind="stable")] = np.arange(BUCKETS)
+    return ranks
 
 
 def prefix_length(n: np.ndarray) -> np.ndarray:
     return n - -(-n * NUMERATOR // DENOMINATOR) + 1
 
 
-def line_sets(docs: DataFrame, counts: np.ndarray) -> DataFrame:
+def line_sets(docs: DataFrame, ranks: np.ndarray) -> DataFrame:
     """(doc_id, __key, line, s1, s2, n, sig, prefix) of the lines with words; s1 and s2 name the set."""
     import pyarrow as pa
 
-    sent = docs.sparkSession.sparkContext.broadcast(counts)  # BUCKETS numbers
+    sent = docs.sparkSession.sparkContext.broadcast(ranks)  # BUCKETS numbers
 
     def run(batches: Iterator) -> Iterator:
-        seen = sent.value
         for batch in batches:
             keys, ids = batch.column("__key").to_numpy(zero_copy_only=False), batch.column("doc_id")
-            for row, line, h in tokens(batch.column("text")):
-                head = np.flatnonzero(np.concatenate([[True], (row[1:] != row[:-1]) | (line[1:] != line[:-1])]))
+            for row, line, h, head in tokens(batch.column("text"), sent.value):
                 n = np.diff(np.append(head, len(h)))
-                own = np.repeat(np.arange(len(head)), n)
                 s1, s2 = (np.add.reduceat(mix(h + np.uint64(salt)), head) for salt in (1, 2))
                 sig = np.bitwise_or.reduceat(np.uint64(1) << (h & np.uint64(63)), head)
-                order = np.lexsort((h, seen[(h >> np.uint64(48)).astype(np.int64)], own))
                 sized = prefix_length(n)
-                place = np.arange(len(h)) - np.repeat(head, n)
-                taken = order[place < np.repeat(sized, n)]
+                taken = np.arange(len(h)) - np.repeat(head, n) < np.repeat(sized, n)
                 prefix = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sized)]).astype(np.int32)), pa.array(h[taken].view(np.int64)))
                 arrays = [ids.take(pa.array(row[head])), pa.array(keys[row[head]]), pa.array(line[head].astype(np.int32)), pa.array(s1.view(np.int64)), pa.array(s2.view(np.int64)), pa.array(n.astype(np.int32)), pa.array(sig.view(np.int64)), prefix]
                 yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "__key", "line", "s1", "s2", "n", "sig", "prefix"])
@@ -118,49 +131,57 @@ def verified(pairs: DataFrame, sets: DataFrame, docs: DataFrame) -> DataFrame:
     import pyarrow as pa
 
     wanted = pairs.select(F.col("x").alias("sid")).unionByName(pairs.select(F.col("y").alias("sid"))).distinct()
-    asked = sets.select("sid", "__key", "line").join(wanted, "sid").groupBy("__key").agg(F.collect_list(F.struct("line", "sid")).alias("ask"))
+    asked = stored(sets.select("sid", "__key", "line").join(wanted, "sid").groupBy("__key").agg(F.collect_list(F.struct("line", "sid")).alias("ask")), "asked")
     texts = docs.select("__key", "text")
 
     def read(batches: Iterator) -> Iterator:
         for batch in batches:
             asks = [{q["line"]: q["sid"] for q in ask} for ask in batch.column("ask").to_pylist()]
-            for row, line, h in tokens(batch.column("text")):
-                head = np.flatnonzero(np.concatenate([[True], (row[1:] != row[:-1]) | (line[1:] != line[:-1])]))
+            for row, line, h, head in tokens(batch.column("text")):
                 ends = np.append(head[1:], len(h))
                 found = [(asks[r].get(i), a, b) for r, i, a, b in zip(row[head].tolist(), line[head].tolist(), head.tolist(), ends.tolist()) if i in asks[r]]
                 if found:
                     yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in found]), pa.array([h[a:b].view(np.int64) for _, a, b in found], pa.list_(pa.int64()))], names=["sid", "words"])
 
-    words = stored(texts.join(asked, "__key").mapInArrow(read, "sid long, words array<long>"), "words").dropDuplicates(["sid"])
+    found = stored(texts.join(small_or_shuffled(asked, "ask"), "__key").mapInArrow(read, "sid long, words array<long>"), "words")
+    words = found.dropDuplicates(["sid"])
     both = pairs.join(words.select(F.col("sid").alias("x"), F.col("words").alias("wx")), "x").join(words.select(F.col("sid").alias("y"), F.col("words").alias("wy")), "y")
     common = F.size(F.array_intersect("wx", "wy"))
-    return both.where(common * (NUMERATOR + DENOMINATOR) >= (F.size("wx") + F.size("wy")) * NUMERATOR).select("x").distinct()
+    out = stored(both.where(common * (NUMERATOR + DENOMINATOR) >= (F.size("wx") + F.size("wy")) * NUMERATOR).select("x").distinct(), "similar")
+    discard(pairs, asked, found)
+    return out
 
 
 def later_lines(docs: DataFrame) -> DataFrame:
     """(__key, line): the lines that go. docs: doc_id, __key and text. Lines are numbered from 0."""
-    lines = stored(line_sets(docs, word_counts(docs)), "lines")
+    lines = stored(line_sets(docs, word_ranks(docs)), "lines")
     order = F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "__key", "line")
-    sets = lines.groupBy("s1", "s2").agg(F.min(order).alias("o"), F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("prefix").alias("prefix"))
-    sets = sets.select("s1", "s2", "o.z", "o.doc_id", "o.__key", "o.line", "n", "sig", "prefix")
+    sets = lines.groupBy("s1", "s2").agg(F.min(order).alias("o")).select("s1", "s2", "o.z", "o.doc_id", "o.__key", "o.line")
     ranked, _, _ = numbered(sets, ["z", "doc_id", "__key", "line"])
     sid = F.call_function("shiftleft", F.col("__part").cast("long"), F.lit(40)).bitwiseOR(F.col("__at"))  # rises with the order
-    sets = ranked.select(sid.alias("sid"), "s1", "s2", "__key", "line", "n", "sig", "prefix")
-    entries = sets.select("sid", "n", "sig", F.posexplode("prefix").alias("pos", "word")).repartition("word")
-    lists = entries.groupBy("word").agg(F.count("*").alias("many"), F.min(F.struct("sid", "n", "pos", "sig")).alias("first")).where("many > 1")
+    sets = ranked.select(sid.alias("sid"), "s1", "s2", "__key", "line")
+    own = lines.select("__key", "line", "n", "sig", "prefix").join(sets.select("sid", "__key", "line"), ["__key", "line"])
+    # A set's size and the place of a prefix word in it share a number.
+    entries = own.select("sid", "n", "sig", F.posexplode("prefix").alias("pos", "word"))
+    entries = entries.select("word", "sid", "sig", (F.col("n") * F.lit(1 << 32) + F.col("pos")).alias("np")).repartition("word")
+    lists = entries.groupBy("word").agg(F.count("*").alias("many"), F.min(F.struct("sid", "np", "sig")).alias("first")).where("many > 1")
     met = stored(entries.join(lists, "word"), "entries")
+    wide, lines = lines, stored(lines.select("__key", "line", "s1", "s2"), "places")
+    discard(wide)
     c = F.col
-    early = met.where(c("sid") > c("first.sid")).where(_alike(c("n"), c("first.n"), c("pos"), c("first.pos"), c("sig"), c("first.sig")))
-    settled = stored(verified(stored(early.select(c("sid").alias("x"), c("first.sid").alias("y")).distinct(), "pairs"), sets, docs), "settled")
-    rest = met.where("many > 2").select("word", "sid", "n", "pos", "sig", c("first.sid").alias("first"))
+    n, pos = lambda x: F.shiftright(x, 32), lambda x: x.bitwiseAND(0xFFFFFFFF)
+    close = lambda p, q, s, t: _alike(n(p), n(q), pos(p), pos(q), s, t)
+    early = met.where(c("sid") > c("first.sid")).where(close(c("np"), c("first.np"), c("sig"), c("first.sig")))
+    settled = verified(stored(early.select(c("sid").alias("x"), c("first.sid").alias("y")).distinct(), "pairs"), sets, docs)
+    rest = met.where("many > 2").select("word", "sid", "np", "sig", c("first.sid").alias("first"))
     x = rest.join(settled.select(c("x").alias("sid")), "sid", "left_anti").alias("x")
     y = rest.where(c("sid") > c("first")).alias("y")
-    close = _alike(c("x.n"), c("y.n"), c("x.pos"), c("y.pos"), c("x.sig"), c("y.sig"))
-    late = x.join(y, (c("x.word") == c("y.word")) & (c("y.sid") < c("x.sid")) & close)
+    late = x.join(y, (c("x.word") == c("y.word")) & (c("y.sid") < c("x.sid")) & close(c("x.np"), c("y.np"), c("x.sig"), c("y.sig")))
     more = verified(stored(late.select(c("x.sid").alias("x"), c("y.sid").alias("y")).distinct(), "pairs"), sets, docs)
     gone = settled.unionByName(more).distinct().select(c("x").alias("sid"), F.lit(True).alias("gone"))
     fate = stored(sets.join(gone, "sid", "left").select("s1", "s2", c("__key").alias("k0"), c("line").alias("l0"), F.coalesce("gone", F.lit(False)).alias("gone")), "fate")
-    return lines.select("__key", "line", "s1", "s2").join(fate, ["s1", "s2"]).where(c("gone") | (c("__key") != c("k0")) | (c("line") != c("l0"))).select("__key", "line")
+    discard(met, ranked)
+    return lines.join(fate, ["s1", "s2"]).where(c("gone") | (c("__key") != c("k0")) | (c("line") != c("l0"))).select("__key", "line")
 
 
 def without_later_lines(docs: DataFrame, keep: list[str]) -> DataFrame:
@@ -173,8 +194,8 @@ def without_later_lines(docs: DataFrame, keep: list[str]) -> DataFrame:
 
     keyed = docs.select(*keep, F.xxhash64("doc_id", "text").alias("__key"), "text")
     source = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("__key"), "text")
-    gone = later_lines(source).distinct().groupBy("__key").agg(F.collect_list("line").alias("gone"))
-    joined = keyed.join(gone, "__key", "left").select(*keep, "text", "gone")
+    gone = stored(later_lines(source).groupBy("__key").agg(F.collect_set("line").alias("gone")), "gone")
+    joined = keyed.join(small_or_shuffled(gone, "gone"), "__key", "left").select(*keep, "text", "gone")
 
     def run(batches: Iterator) -> Iterator:
         for batch in batches:
@@ -186,7 +207,7 @@ def without_later_lines(docs: DataFrame, keep: list[str]) -> DataFrame:
             columns = [pa.array([x[i] for x in out], k) for i, k in enumerate((pa.int64(), pa.int64(), pa.string()))]
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in keep), *columns], names=[*keep, "n_lines", "n_removed", "kept"])
 
-    fresh = joined.select(*keep, F.lit(0).cast("long").alias("n_lines"), F.lit(0).cast("long").alias("n_removed"), F.lit("").alias("kept"))
+    fresh = joined.select(*keep, F.lit(0).cast("long").alias("n_lines"), F.lit(0).cast("long").alias("n_removed"), F.lit(None).cast("string").alias("kept"))
     return joined.mapInArrow(run, fresh.schema)
 
 

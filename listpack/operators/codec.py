@@ -6,7 +6,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -273,6 +273,40 @@ def spliced(segs: DataFrame, piece: int = 1024, lens=PLAIN_LENS) -> DataFrame:
     return _with(segs, [("bits", T.LongType())], work)
 
 
+def exact_bits(segs: DataFrame, codec: str = "obp_plain", lens=None) -> DataFrame:
+    """(key, n, bits): the optimum over whole lists, however long. Each segment becomes a small matrix in its own task, from its gaps and the few before them;
+    the matrices of a list, a few kilobytes a segment, are chained. Segments but the last have to be at least as long as the longest block."""
+    import pandas as pd
+
+    lens = tuple(lens or (RESID_LENS if codec == "obp_resid" else PLAIN_LENS))
+    reach = max(lens)
+    order = Window.partitionBy("key").orderBy("seg_no")
+    tail = F.slice("gaps", F.greatest(F.lit(1), F.size("gaps") - reach + 2), F.lit(reach - 1))
+    wide = segs.select("key", "seg_no", "n", "gaps", F.lag(tail).over(order).alias("halo"), F.max(F.array_max("gaps")).over(Window.partitionBy("key")).alias("top"))
+    schema = T.StructType([wide.schema["key"], wide.schema["seg_no"], wide.schema["n"], T.StructField("extra", T.LongType()), T.StructField("matrix", T.BinaryType())])
+
+    def build(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        coded = (lambda x: K.blen(x)) if codec == "obp_resid" else (lambda x: x)
+        for batch in batches:
+            out, extra = [], []
+            for gaps, halo, top in zip(_numbers(batch, "gaps"), _numbers(batch, "halo"), _numbers(batch, "top")):
+                v, h = (np.array(x or [], dtype=np.int64) for x in (gaps, halo))
+                head = K.field_width(int(coded(np.array([top]))[0])) + 3
+                out.append(K.piece_matrix(K.clog(coded(h)), K.clog(coded(v)), lens, head).tobytes())
+                extra.append(int((K.blen(v) - 1).sum()) if codec == "obp_resid" else 0)
+            yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in range(3)), pa.array(extra, pa.int64()), pa.array(out, pa.binary())], names=schema.names)
+
+    def join(rows: pd.DataFrame) -> pd.DataFrame:
+        rows = rows.sort_values("seg_no")
+        bits = K.chain([np.frombuffer(m, np.int64).reshape(reach, reach) for m in rows["matrix"]])
+        return pd.DataFrame({"key": rows["key"].iloc[:1], "n": [int(rows["n"].sum())], "bits": [bits + int(rows["extra"].sum())]})
+
+    key = T.StructType([wide.schema["key"], T.StructField("n", T.LongType()), T.StructField("bits", T.LongType())])
+    return wide.mapInArrow(build, schema).groupBy("key").applyInPandas(join, key)
+
+
 def split_bits(gaps: str, splits: str, m1, m2) -> F.Column:
     """Bits of a given partition as a column: splits are the 1-based starts of the blocks and n + 1; m1 and m2 map columns to bits."""
     from ..functions.bits import clog

@@ -105,6 +105,8 @@ def _violations(a: DataFrame, b: DataFrame, wrong) -> DataFrame:
 add("m12_layered_equals_scan", lambda s, d: _violations(C.partition(segs(s, d, SMALL), "gamma", "gamma", 64, "layered"), C.partition(segs(s, d, SMALL), "gamma", "gamma", 64), F.col("x") != F.col("y")), _ALIKE)
 add("m11_approximation_bound", lambda s, d: _violations(C.partition(segs(s, d, SMALL), "gamma", "gamma", 64, "approx", 0.05), C.partition(segs(s, d, SMALL), "gamma", "gamma", 64), (F.col("x") < F.col("y")) | (F.col("x") > 1.05 * F.col("y"))), _ALIKE)
 add("m08_spliced_equals_optimum", lambda s, d: _violations(C.spliced(segs(s, d, SMALL), 16), C.partition_set(segs(s, d, SMALL)), F.col("x") != F.col("y")), _ALIKE)
+for codec in ("obp_plain", "obp_resid"):
+    add(f"m08_exact_long_lists_{codec}", lambda s, d, codec=codec: C.exact_bits(segs(s, d, "type_event", size=256), codec), O.dp("type_event", codec))
 for k in (4, 8, 32, 128):
     add(f"m28_fixed_{k}", lambda s, d, k=k: per_list(C.partition_set(segs(s, d, MAIN), how=str(k))), O.fixed_blocks(MAIN, k))
 add("w16_heuristics_never_win", lambda s, d: reduce(DataFrame.unionByName, (_violations(C.partition_set(segs(s, d, MAIN), how=h), C.partition_set(segs(s, d, MAIN)), F.col("x") < F.col("y")).withColumn("how", F.lit(h)) for h in ("greedy", "4", "8", "16", "32"))), f"WITH {O.gaps(MAIN)} SELECT how, (SELECT count(DISTINCT key) FROM p) AS lists, CAST(0 AS BIGINT) AS violations FROM (VALUES ('greedy'), ('4'), ('8'), ('16'), ('32')) AS t(how)")
