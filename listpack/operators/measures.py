@@ -119,13 +119,13 @@ def block_shares(blocks: DataFrame) -> DataFrame:
 
 
 def waste(segs: DataFrame, parts: DataFrame) -> DataFrame:
-    """(key, n, plain, resid): bits above each value's own length when all of a block have its width; for the bit-length encoder the width of the block of lengths less that of the length, on the same blocks."""
+    """(key, n, plain, plain_ceil, resid): bits above each value's own length when all of a block have its width; above what each value takes when stored less one (plain_ceil); for the bit-length encoder the width of the block of lengths less that of the length (resid), on the same blocks."""
     sliced = F.transform(F.sequence(F.lit(1), F.size("blocks")), lambda j: F.slice("gaps", F.aggregate(F.slice("blocks", 1, j - 1), F.lit(1).cast("long"), lambda a, b: a + b).cast("int"), F.element_at("blocks", j.cast("int")).cast("int")))
     each = segs.select("key", "seg_no", "gaps").join(parts.select("key", "seg_no", "blocks"), ["key", "seg_no"]).select("key", "seg_no", F.posexplode(sliced).alias("j", "v"))
     v = each.select("key", "seg_no", "j", F.explode("v").alias("x"), F.array_max("v").alias("m"))
     plain = B.clog(F.col("m")) - B.blen(F.col("x"))
     resid = B.clog(B.blen(F.col("m"))) - B.clog(B.blen(F.col("x")))
-    return v.groupBy("key").agg(F.count("*").alias("n"), F.sum(plain).cast("long").alias("plain"), F.sum(resid).cast("long").alias("resid"))
+    return v.groupBy("key").agg(F.count("*").alias("n"), F.sum(plain).cast("long").alias("plain"), F.sum(B.clog(F.col("m")) - B.clog(F.col("x"))).cast("long").alias("plain_ceil"), F.sum(resid).cast("long").alias("resid"))
 
 
 def overhead(encoded: DataFrame) -> DataFrame:

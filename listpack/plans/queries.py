@@ -129,7 +129,7 @@ add("m16_worked_examples", _examples, "SELECT * FROM (VALUES ('given', 29::BIGIN
 add("a08_improvement", lambda s, d: _examples(s, d).agg(F.max(F.when(F.col("name") == "given", F.col("bits"))).alias("a"), F.max(F.when(F.col("name") == "optimum", F.col("bits"))).alias("b")).select((F.col("a") - F.col("b")).alias("saved"), F.round(F.col("a") / F.col("b"), 6).alias("ratio")), "SELECT CAST(29 - 24 AS BIGINT) AS saved, round(29 / 24, 6) AS ratio")
 add("m07_field_widths", lambda s, d: s.createDataFrame([(x,) for x in (1, 2, 3, 4, 8, 9, 16, 17, 1 << 20)], "m long").select("m", B.field_bits("m").alias("bits")), "SELECT * FROM (VALUES (1::BIGINT, 0::BIGINT), (2, 1), (3, 2), (4, 2), (8, 2), (9, 3), (16, 3), (17, 3), (1048576, 5)) AS t(m, bits)")
 add("m06_split_cost", lambda s, d: segs(s, d, MAIN).withColumn("splits", F.concat(F.sequence(F.lit(1), F.col("n"), F.lit(8)), F.array(F.col("n") + 1))).select("key", F.col("n").cast("long").alias("n"), C.split_bits("gaps", "splits", lambda c: F.lit(5), lambda c: F.lit(3)).alias("bits")), f"WITH {O.gaps(MAIN)}, b AS (SELECT key, (pos - 1) // 8 AS j, count(*) AS k, max({O.clog('gap')}) AS b FROM g GROUP BY 1, 2) SELECT key, CAST(sum(k) AS BIGINT) AS n, CAST(sum(8 + k * b) AS BIGINT) AS bits FROM b GROUP BY key")
-add("a09_waste", lambda s, d: (lambda x: M.waste(x, C.partition_set(x, how="8")))(segs(s, d, MAIN)), f"WITH {O.gaps(MAIN)}, b AS (SELECT *, max(gap) OVER (PARTITION BY key, (pos - 1) // 8) AS m FROM g) SELECT key, count(*) AS n, CAST(sum({O.clog('m')} - {O.blen('gap')}) AS BIGINT) AS plain, CAST(sum({O.clog(O.blen('m'))} - {O.clog(O.blen('gap'))}) AS BIGINT) AS resid FROM b GROUP BY key")
+add("a09_waste", lambda s, d: (lambda x: M.waste(x, C.partition_set(x, how="8")))(segs(s, d, MAIN)), f"WITH {O.gaps(MAIN)}, b AS (SELECT *, max(gap) OVER (PARTITION BY key, (pos - 1) // 8) AS m FROM g) SELECT key, count(*) AS n, CAST(sum({O.clog('m')} - {O.blen('gap')}) AS BIGINT) AS plain, CAST(sum({O.clog('m')} - {O.clog('gap')}) AS BIGINT) AS plain_ceil, CAST(sum({O.clog(O.blen('m'))} - {O.clog(O.blen('gap'))}) AS BIGINT) AS resid FROM b GROUP BY key")
 
 # --- encoding and decoding -------------------------------------------------------------------------------------------
 
@@ -239,7 +239,7 @@ add("a20_segment_gap", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.price
 add("w10_longest_block", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.partition(segs(s, d, SMALL), "gamma", m2, k)).withColumns({"m2": F.lit(m2), "max_k": F.lit(k)}) for m2 in ("gamma", "unary") for k in (4, 8, 16, 32, 64, 128))))
 add("w15_coder_grid", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.partition(segs(s, d, SMALL), a, b, 64)).withColumns({"m1": F.lit(a), "m2": F.lit(b)}) for a in ("fixed6", "gamma", "delta", "unary") for b in ("fixed6", "gamma", "delta", "unary"))))
 add("w11_patched_sweep", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.price(segs(s, d, "flag_row"), "opt_p4d", block=k)).withColumn("block", F.lit(k)) for k in (32, 64, 128, 256))), " UNION ALL ".join(f"SELECT {k} AS block, CAST(sum(n) AS BIGINT) AS ints, CAST(sum(bits) AS BIGINT) AS bits, round(sum(bits) / sum(n), 6) AS bpi FROM ({O.patched('flag_row', k)})" for k in (32, 64, 128, 256)))
-add("w13_waste_power_law", lambda s, d: (lambda g: M.waste(g, C.partition_set(g, "obp_plain")).agg(F.sum("n").alias("n"), F.sum("plain").alias("plain"), F.sum("resid").alias("resid")))(L.segments(L.from_gaps(synthetic(s, "power", 2000, 4)).select("key", "id"))))
+add("w13_waste_power_law", lambda s, d: (lambda g: M.waste(g, C.partition_set(g, "obp_plain")).agg(F.sum("n").alias("n"), F.sum("plain").alias("plain"), F.sum("plain_ceil").alias("plain_ceil"), F.sum("resid").alias("resid")))(L.segments(L.from_gaps(synthetic(s, "power", 2000, 4)).select("key", "id"))))
 add("w17_segment_and_approximation", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.partition(segs(s, d, SMALL), "gamma", "gamma", 64, m, e)).withColumns({"method": F.lit(m), "eps": F.lit(e)}) for m, e in (("scan", 0.0), ("approx", 0.05), ("approx", 0.5)))))
 add("a07_pareto", lambda s, d: M.pareto(_codes(s, d).withColumn("cost", F.expr("element_at(map('gamma', 12, 'delta', 13, 'zeta3', 14, 'vbyte', 26), codec)"))).select("codec"), f"WITH {O.gaps(MAIN)}, r AS ({_DELTA}), x AS (SELECT *, CASE codec WHEN 'gamma' THEN 12 WHEN 'delta' THEN 13 WHEN 'zeta3' THEN 14 ELSE 26 END AS cost FROM r) SELECT codec FROM x AS a WHERE NOT EXISTS (SELECT 1 FROM x AS b WHERE b.bits <= a.bits AND b.cost <= a.cost AND (b.bits < a.bits OR b.cost < a.cost))")
 add("a06_tradeoff", lambda s, d: M.tradeoff(_codes(s, d).withColumn("speed", F.expr("element_at(map('gamma', 12, 'delta', 13, 'zeta3', 14, 'vbyte', 26), codec)"))), f"WITH {O.gaps(MAIN)}, r AS ({_DELTA}), x AS (SELECT *, round(bits / ints, 6) AS bpi, CASE codec WHEN 'gamma' THEN 12 WHEN 'delta' THEN 13 WHEN 'zeta3' THEN 14 ELSE 26 END AS v FROM r) SELECT collection, codec, round(2 * (bpi - min(bpi) OVER ()) / (max(bpi) OVER () - min(bpi) OVER ()) - 1, 6) AS size, round(2 * (v - min(v) OVER ()) / (max(v) OVER () - min(v) OVER ()) - 1, 6) AS speed FROM x")
