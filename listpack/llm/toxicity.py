@@ -78,7 +78,7 @@ def fit_weights(x: np.ndarray, y: np.ndarray, a: np.ndarray, b: np.ndarray, pena
     for t in range(1, steps + 1):
         g = np.zeros(d + 1)
         miss = 1 / (1 + np.exp(-np.clip(x @ w[:-1].astype(np.float32) + w[-1], -30, 30))) - y
-        g[:-1], g[-1] = miss @ x / n + RIDGE * w[:-1], miss.mean()
+        g[:-1], g[-1] = miss.astype(np.float32) @ x / n + RIDGE * w[:-1], miss.mean()
         if len(a):
             pa, pb = (1 / (1 + np.exp(-np.clip(s @ w[:-1] + w[-1], -30, 30))) for s in (a, b))
             diff = 2 * penalty * (pa - pb) / len(a)
