@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -46,11 +47,13 @@ def stored(df: DataFrame, what: str) -> DataFrame:
 
 
 def discard(*tables: DataFrame) -> None:
-    """Deletes stored tables that nothing will read again."""
+    """Deletes stored tables that nothing will read again, and lets Spark delete the shuffle files of plans that nothing refers to: it does so after its driver collects garbage."""
     for t in tables:
         spark, path = t.sparkSession, t._listpack_path
         where = spark._jvm.org.apache.hadoop.fs.Path(path)
         where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+    gc.collect()
+    tables[0].sparkSession._jvm.System.gc()
 
 
 def lower_ascii(text: Column) -> Column:
@@ -64,6 +67,11 @@ def row_key(*columns: Column) -> Column:
     return F.xxhash64(*columns)
 
 
+def few_or_shuffled(df: DataFrame) -> DataFrame:
+    """A stored table of numbers, with the broadcast hint if it has at most BROADCAST_ROWS rows; Spark shuffles larger ones."""
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+
+
 def small_or_shuffled(df: DataFrame, items: str) -> DataFrame:
     """A stored table with an array column, with the broadcast hint if it has at most BROADCAST_ROWS rows and five times as many items; Spark shuffles larger ones."""
     n = df.agg(F.count("*").alias("rows"), F.coalesce(F.sum(F.size(items)), F.lit(0)).alias("items")).first()

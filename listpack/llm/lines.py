@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytehash import Spans, buffers, chunks, mix
-from .common import discard, small_or_shuffled, stored, table
+from .common import discard, few_or_shuffled, small_or_shuffled, stored, table
 from .sharding import numbered
 
 #: Similarity as a fraction, buckets of the counts, and bytes tokenised at once.
@@ -167,16 +167,20 @@ def later_lines(docs: DataFrame) -> DataFrame:
     lists = entries.groupBy("word").agg(F.count("*").alias("many"), F.min(F.struct("sid", "np", "sig")).alias("first")).where("many > 1")
     met = stored(entries.join(lists, "word"), "entries")
     wide, lines = lines, stored(lines.select("__key", "line", "s1", "s2"), "places")
+    del own, entries, lists
     discard(wide)
     c = F.col
     n, pos = lambda x: F.shiftright(x, 32), lambda x: x.bitwiseAND(0xFFFFFFFF)
     close = lambda p, q, s, t: _alike(n(p), n(q), pos(p), pos(q), s, t)
     early = met.where(c("sid") > c("first.sid")).where(close(c("np"), c("first.np"), c("sig"), c("first.sig")))
     settled = verified(stored(early.select(c("sid").alias("x"), c("first.sid").alias("y")).distinct(), "pairs"), sets, docs)
-    rest = met.where("many > 2").select("word", "sid", "np", "sig", c("first.sid").alias("first"))
-    x = rest.join(settled.select(c("x").alias("sid")), "sid", "left_anti").alias("x")
-    y = rest.where(c("sid") > c("first")).alias("y")
-    late = x.join(y, (c("x.word") == c("y.word")) & (c("y.sid") < c("x.sid")) & close(c("x.np"), c("y.np"), c("x.sig"), c("y.sig")))
+    done = settled.select(c("x").alias("sid"), F.lit(1).alias("settled"))
+    rest = met.where("many > 2").join(few_or_shuffled(done), "sid", "left").select("word", "sid", "np", "sig", (c("sid") == c("first.sid")).cast("int").alias("leads"), F.coalesce("settled", F.lit(0)).alias("settled"))
+    rest = rest.repartition("word")
+    x, y = rest.alias("x"), rest.alias("y")
+    # What is asked of one side alone is asked of both at once, so that both sides stay one exchange.
+    meet = (c("x.word") == c("y.word")) & (c("y.sid") < c("x.sid")) & (c("x.settled") + c("y.leads") == 0)
+    late = x.join(y, meet & close(c("x.np"), c("y.np"), c("x.sig"), c("y.sig")))
     more = verified(stored(late.select(c("x.sid").alias("x"), c("y.sid").alias("y")).distinct(), "pairs"), sets, docs)
     gone = settled.unionByName(more).distinct().select(c("x").alias("sid"), F.lit(True).alias("gone"))
     fate = stored(sets.join(gone, "sid", "left").select("s1", "s2", c("__key").alias("k0"), c("line").alias("l0"), F.coalesce("gone", F.lit(False)).alias("gone")), "fate")
