@@ -139,13 +139,25 @@ def verified(pairs: DataFrame, sets: DataFrame, docs: DataFrame) -> DataFrame:
             asks = [{q["line"]: q["sid"] for q in ask} for ask in batch.column("ask").to_pylist()]
             for row, line, h, head in tokens(batch.column("text")):
                 ends = np.append(head[1:], len(h))
-                found = [(asks[r].get(i), a, b) for r, i, a, b in zip(row[head].tolist(), line[head].tolist(), head.tolist(), ends.tolist()) if i in asks[r]]
+                place = h >> np.uint64(8) & np.uint64(255)
+                bit = np.uint64(1) << (place & np.uint64(63))
+                lanes = [np.bitwise_or.reduceat(np.where(place >> np.uint64(6) == lane, bit, 0).astype(np.uint64), head).view(np.int64) for lane in range(4)]
+                found = [(asks[r].get(i), j, a, b) for j, (r, i, a, b) in enumerate(zip(row[head].tolist(), line[head].tolist(), head.tolist(), ends.tolist())) if i in asks[r]]
                 if found:
-                    yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in found]), pa.array([h[a:b].view(np.int64) for _, a, b in found], pa.list_(pa.int64()))], names=["sid", "words"])
-
-    found = stored(texts.join(small_or_shuffled(asked, "ask"), "__key").mapInArrow(read, "sid long, words array<long>"), "words")
-    words = found.dropDuplicates(["sid"])
-    both = pairs.join(words.select(F.col("sid").alias("x"), F.col("words").alias("wx")), "x").join(words.select(F.col("sid").alias("y"), F.col("words").alias("wy")), "y")
+                    at = [f[1] for f in found]
+                    arrays = [pa.array([f[0] for f in found]), *(pa.array(x[at]) for x in lanes), pa.array([h[a:b].view(np.int64) for *_, a, b in found], pa.list_(pa.int64()))]
+                    yield pa.RecordBatch.from_arrays(arrays, names=["sid", "b0", "b1", "b2", "b3", "words"])
+
+    found = stored(texts.join(small_or_shuffled(asked, "ask"), "__key").mapInArrow(read, "sid long, b0 long, b1 long, b2 long, b3 long, words array<long>"), "words")
+    c, bits = F.col, ("b0", "b1", "b2", "b3")
+    # 256 bits of each set first: most pairs that are not similar end here, and only the others fetch words.
+    brief = found.select("sid", F.size("words").alias("n"), *bits).dropDuplicates(["sid"])
+    side = lambda name: brief.select(c("sid").alias(name), c("n").alias(f"n{name}"), *(c(b).alias(f"{b}{name}") for b in bits))
+    need = F.floor((NUMERATOR * (c("nx") + c("ny")) + NUMERATOR + DENOMINATOR - 1) / (NUMERATOR + DENOMINATOR))
+    extra = lambda p, q: sum((F.bit_count(c(f"{b}{p}").bitwiseAND(F.bitwise_not(c(f"{b}{q}")))) for b in bits), F.lit(0))
+    likely = pairs.join(side("x"), "x").join(side("y"), "y").where((extra("x", "y") <= c("nx") - need) & (extra("y", "x") <= c("ny") - need)).select("x", "y")
+    words = found.select("sid", "words").dropDuplicates(["sid"])
+    both = likely.join(words.select(c("sid").alias("x"), c("words").alias("wx")), "x").join(words.select(c("sid").alias("y"), c("words").alias("wy")), "y")
     common = F.size(F.array_intersect("wx", "wy"))
     out = stored(both.where(common * (NUMERATOR + DENOMINATOR) >= (F.size("wx") + F.size("wy")) * NUMERATOR).select("x").distinct(), "similar")
     discard(pairs, asked, found)
