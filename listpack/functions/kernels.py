@@ -434,17 +434,23 @@ def grouped(values: np.ndarray, widths: np.ndarray, word: int = 32) -> tuple[byt
 
 
 def ungrouped(data: bytes, widths: np.ndarray, word: int = 32) -> np.ndarray:
-    """Values in list order, from the widths alone: unpack each group, then put all where a stable sort of the widths says they stand."""
+    """Values in list order, from the widths alone: a stable sort of the widths says where each value of the groups stands, and the place of
+    every field follows from the groups' sizes, so all are read in one sweep of shifts."""
     small = widths.astype(np.uint8)
-    counts, parts, at = np.bincount(small, minlength=1), [], 0
-    for b in np.flatnonzero(counts).tolist():
-        n = int(counts[b])
-        size = -(-n * b // word) * word // 8
-        parts.append(unpack(data[at : at + size], b, n))
-        at += size
+    counts = np.bincount(small, minlength=1)
+    each = np.arange(len(counts))
+    sizes = -(-counts * each // word) * word
+    size = np.repeat(each, counts)
+    at = np.repeat(np.cumsum(sizes) - sizes - (np.cumsum(counts) - counts) * each, counts) + np.arange(len(widths)) * size
+    if len(counts) <= 33:
+        words = np.frombuffer(data + bytes(12 - len(data) % 4), ">u4").astype(np.uint64)
+        wide = words[:-1] << np.uint64(32) | words[1:]
+        masks = (np.uint64(1) << each.astype(np.uint64)) - np.uint64(1)
+        values = (wide[at >> 5] >> (64 - (at & 31) - size).astype(np.uint64) & masks[size]).view(np.int64)
+    else:
+        values = Reader(data).field(at, size)
     out = np.empty(len(widths), dtype=np.int64)
-    if parts:
-        out[np.argsort(small, kind="stable")] = np.concatenate(parts)
+    out[np.argsort(small, kind="stable")] = values
     return out
 
 
