@@ -7,7 +7,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-from listpack.llm import decontaminate, mixing, sharding, simhash, toxicity
+from listpack.llm import alike, decontaminate, mixing, sharding, toxicity
 from listpack.llm.common import shared_dir, table
 
 
@@ -16,7 +16,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return simhash.one_of_each(docs)
+    return alike.one_of_each(docs)
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,7 +40,7 @@ STAGES = [
     ("sharding", deal_shards),
 ]
 
-#: SimHash and the classifier are not expressible in SQL; tests/llm compares the stages with plain versions.
+#: The near-duplicate groups and the classifier are not expressible in SQL; tests/llm compares the stages with plain versions.
 ORACLE_SQL = None
 
 

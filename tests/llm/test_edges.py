@@ -10,7 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from listpack.llm import decontaminate, html, lines, mixing, repeats, sharding, simhash, topk, toxicity, warc
+from listpack.llm import alike, decontaminate, html, lines, mixing, repeats, sharding, simhash, topk, toxicity, warc
 from listpack.llm.queries import oracle_sql, queries
 
 from ..conftest import SF
@@ -144,6 +144,56 @@ def test_near_duplicates_of_odd_rows(spark, odd, none):
     assert kept.where("text is null or trim(text) = ''").count() <= 2 and kept.where("doc_id = 1").count() == 1 and kept.where("doc_id = 6").count() == 1
 
 
+def _kept_of_similar(docs):
+    """The doc_ids that stay: the least of each group that similarities of 0.8 or more connect, five words a shingle; texts without words are alike."""
+    sets = {}
+    for i, text in docs:
+        w = re.findall(rb"[^ \t\n\r\f\v]+", (text or "").encode().lower())
+        sets[i] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set()
+    root = {i: i for i in sets}
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in sorted(sets):
+        for j in sorted(sets):
+            a, b = sets[i], sets[j]
+            if i < j and min(len(a), len(b)) * 5 >= max(len(a), len(b)) * 4 and len(a & b) * 5 >= len(a | b) * 4:
+                x, y = sorted((find(i), find(j)))
+                root[y] = x
+    return {i for i in sets if find(i) == i}
+
+
+def test_pipeline_drops_every_similar_document(spark):
+    rng = np.random.default_rng(8)
+    rows, fresh = [], lambda n: [f"t{x}" for x in rng.integers(0, 10**9, n)]
+    for n in (4, 5, 9, 24, 60, 300, 1500):
+        base = fresh(n)
+        for edits in (0, 0, 1, 1, 2, 3, max(1, n // 60), max(1, n // 50), max(1, n // 45), max(1, n // 40), n // 20):
+            copy = list(base)
+            for at in rng.integers(0, n, edits):
+                copy[at] = fresh(1)[0]
+            rows.append((len(rows) + 1, " ".join(copy)))
+        rows.append((len(rows) + 1, " ".join(base + fresh(n // 9))))
+    chain = fresh(400)
+    rows += [(len(rows) + 1 + k, " ".join(chain[20 * k : 20 * k + 200])) for k in range(10)]
+    rows += [(len(rows) + 1, None), (len(rows) + 2, " \n"), (len(rows) + 3, "Á B c d e f"), (len(rows) + 4, "Á b  C d E f"), (len(rows) + 5, "á b c d e f")]
+    rows = [(i, t) for i, t in (rows[k] for k in rng.permutation(len(rows)))]
+    got = {r["doc_id"] for r in corpus_pipeline.drop_near_duplicates(spark, spark.createDataFrame(rows, "doc_id long, text string"), SF).collect()}
+    assert got == _kept_of_similar(rows)
+
+
+def test_similar_documents_of_the_given_tables_and_odd_rows(spark, odd, none):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    got = {r["doc_id"] for r in alike.one_of_each(docs).collect()}
+    assert got == _kept_of_similar([(r["doc_id"], r["text"]) for r in docs.collect()])
+    assert alike.one_of_each(none).count() == 0
+    kept = alike.one_of_each(odd)
+    assert kept.columns == odd.columns and sorted((r["doc_id"] is None, r["doc_id"] or 0) for r in kept.collect()) == [(False, -3), (False, 1), (False, 3), (False, 6), (False, 7), (False, 9), (True, 0)]
+
+
 # --- 3 ---------------------------------------------------------------------------------------------------------------
 
 
