@@ -26,6 +26,7 @@ from .common import table
 VOID = {"area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "param", "source", "track", "wbr"}
 RAW = {"script", "style", "textarea", "title", "xmp", "iframe", "noembed", "noframes"}
 UNSEEN = {"head", "noscript", "template", "select", "button", "svg", "math", "object", "audio", "video", "canvas", "datalist", "dialog"}
+IN_HEAD = {"base", "basefont", "bgsound", "head", "html", "link", "meta", "noframes", "noscript", "script", "style", "template", "title"}
 INLINE = {
     "a", "abbr", "acronym", "b", "bdi", "bdo", "big", "cite", "code", "data", "del", "dfn", "em", "font", "i", "ins", "kbd", "label", "mark", "output", "q", "ruby", "rt", "rp",
     "s", "samp", "small", "span", "strike", "strong", "sub", "sup", "time", "tt", "u", "var", "picture", "map", "nobr", "html", "wbr", "img", "input",
@@ -43,7 +44,7 @@ BAD = {
     "promotion", "comment", "comments", "reply", "replies", "respond", "discussion", "disqus", "share", "social", "related", "recommended", "recommend", "cookie", "cookies", "consent", "gdpr", "notice", "alert", "popup", "modal", "overlay",
     "newsletter", "subscribe", "subscription", "signup", "login", "form", "search", "breadcrumb", "breadcrumbs", "crumbs", "pagination", "pager", "tags", "meta", "widget", "toolbar", "copyright", "legal", "skip", "hidden", "contentinfo", "complementary",
 }
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*(?:\"|\Z)|'[^']*(?:'|\Z))*)(?:>|\Z)", re.S)
+_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>=]|=\s*(?:\"[^\"]*(?:\"|\Z)|'[^']*(?:'|\Z)|[^\s>\"'][^\s>]*)?)*)(?:>|\Z)", re.S)
 _ATTR = re.compile(r"(?:class|id|role|itemprop)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 _PART = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
 _SPACE = re.compile(r"[ \t\n\r\f\v  -     　\u0085 ]+")
@@ -86,6 +87,8 @@ class Page:
 
         def say(raw: str) -> None:
             nonlocal linked
+            if stack[-1][0] == "head" and raw.strip(" \t\n\r\f"):
+                leave_head()
             if not unseen and raw:
                 text = entities.unescape(raw)
                 piece.append(text)
@@ -99,6 +102,10 @@ class Page:
                 opened[name] -= 1
                 unseen -= name in UNSEEN
 
+        def leave_head() -> None:
+            flush()
+            close(next(i for i, (name, _) in enumerate(stack) if name == "head"))
+
         end = len(source)
         while at < end:
             m = _TOKEN.search(source, at)
@@ -126,6 +133,8 @@ class Page:
                 elif name == "p":
                     flush()
                 continue
+            if opened.get("head") and (name == "body" or stack[-1][0] == "head" and name not in IN_HEAD):
+                leave_head()  # its end tag may be left out
             if name in RAW and not m[3].endswith("/"):
                 stop = re.compile(rf"</{re.escape(name)}(?=[\s/>])", re.I).search(source, at)
                 if name not in ("textarea", "title"):
@@ -323,7 +332,13 @@ def sample_page(rng: random.Random) -> str:
     foot = rng.choice((f"<footer>&copy; {_prose(rng, rng.randint(2, 14))}</footer>", f"<div{name('footer', 'site-footer', 'copyright')}>{rng.choice((para(), links(3)))}</div>", ""))
     parts = [head, maybe(0.6, nav), maybe(0.3, notice), maybe(0.5, ad), text, maybe(0.3, comments), maybe(0.25, aside), maybe(0.25, form), maybe(0.25, ad), foot]
     page = f"<!DOCTYPE html><html><head><title>{_prose(rng, 5)}</title><style>p{{}}</style></head><body{mark}>{''.join(parts)}</body></html>"
-    return page[: rng.randint(len(page) * 3 // 5, len(page))] if rng.random() < 0.12 else page
+    page = page[: rng.randint(len(page) * 3 // 5, len(page))] if rng.random() < 0.12 else page
+    quirk = random.Random(page).random()  # none of these changes what the page says
+    if quirk < 0.1:
+        page = page.replace("</head>", "", 1)
+    elif quirk < 0.2:
+        page = page.replace(f"<p{mark}>", f"<p don't{mark}>", 1).replace(f"<td{mark}>", f'<td width=5"{mark}>', 1)
+    return page
 
 
 def labelled(source: str) -> tuple[Page, np.ndarray]:

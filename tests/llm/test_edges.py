@@ -254,6 +254,20 @@ def test_pages_of_all_sorts(spark):
     assert html.Page("<p>a<b>b</b>c<br>d</p>").runs[0][1] == "abc d"
 
 
+def test_heads_left_open_and_stray_quotes():
+    import random
+
+    said = lambda source: [text for _, text in html.Page(source).runs]
+    for source in ("<head><title>x</title><body><p>one</p><p>two</p>", "<html><head><meta charset=utf-8><link href=x><script>s</script><p>one<p>two", "<head><title>x</title>one<p>two</p>", "<head><style>p{}</style></head><body><p>one</p><p>two",
+                   "<head><noscript><p>no</p></noscript><body><p>one</p>two", "<head>\n<title>x</title>\n<b>one</b><p>two", "<head><noscript><link href=x><body><p>one</p>two"):
+        assert said(source) == ["one", "two"]
+    for source in ('<table><tr><td width=5">one</td><td>two</td></tr></table>', "<p don't>one</p><p>two</p>", '<p class="a>b">one</p><p class = \'a>"b\'>two', '<p title=x"y>one</p><p "">two</p>', '<p data-x=a="b>one</p><p a=>two</p>'):
+        assert said(source) == ["one", "two"]
+    pages = [html.sample_page(rng) for rng in [random.Random(5)] for _ in range(80)]
+    assert sum("</title>" in p and "</head>" not in p for p in pages) > 2 and sum("don't" in p for p in pages) > 2
+    assert "kept text" in html.main_text(f"<head><title>x</title><body><article><p don't>{'The kept text is here, and it goes on. ' * 9}</p></article>", html.trained())
+
+
 # --- 5 ---------------------------------------------------------------------------------------------------------------
 
 
