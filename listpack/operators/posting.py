@@ -65,12 +65,21 @@ def neighbours(postings: DataFrame, reach: int) -> DataFrame:
     return postings.select("key", "id", F.count("*").over(w).alias("near"))
 
 
-def together(postings: DataFrame, most: int) -> DataFrame:
-    """(a, b, n): keys of lists of up to `most` ids that share ids. The lists' lengths bound the pairs."""
-    short = postings.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") <= most).select("key")
-    p = postings.join(short, "key", "left_semi")
-    a, b = p.select(F.col("key").alias("a"), "id"), p.select(F.col("key").alias("b"), "id")
-    return a.join(b, "id").where("a < b").groupBy("a", "b").agg(F.count("*").alias("n"))
+def together(postings: DataFrame, most: int | None = None, block: int = 1024) -> DataFrame:
+    """(a, b, n): keys of lists that share n ids; with `most`, of lists of up to `most` ids only.
+
+    The keys of an id in more than `block` lists are dealt into blocks, and each pair of blocks meets under a key of its own,
+    so an id that most lists have is not one task. Every pair of keys meets once for each id they share.
+    """
+    p = postings.select("key", "id")
+    if most is not None:
+        p = p.join(p.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") <= most).select("key"), "key", "left_semi")
+    heavy = p.groupBy("id").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks")).where("blocks > 1")
+    dealt = p.join(heavy, "id", "left").select("key", "id", F.coalesce("blocks", F.lit(1)).alias("blocks")).withColumn("own", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int"))
+    every = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
+    a = dealt.select(F.col("key").alias("a"), "id", F.col("own").alias("i"), every.alias("j"))
+    b = dealt.select(F.col("key").alias("b"), "id", every.alias("i"), F.col("own").alias("j"))
+    return a.join(b, ["id", "i", "j"]).where("a < b").groupBy("a", "b").agg(F.count("*").alias("n"))
 
 
 def width_class(gap: Column) -> Column:

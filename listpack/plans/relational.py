@@ -85,6 +85,7 @@ add("u07_blocks_function", _blocks_udtf, O.dp_blocks(SMALL, "obp_plain", "SELECT
 add("u02_sql_encode_decode", _sql_round_trip, O.dp(SMALL, "obp_plain").replace("SELECT h.key, n, CAST(es[1] + 0 AS BIGINT) AS bits", "SELECT h.key, CAST(n AS INTEGER) AS n, true AS same, CAST(es[1] AS BIGINT) AS bits"))
 add("u05_packed_bytes", lambda s, d: lists(s, d, SMALL).groupBy("key").agg(udf.lp_pack("id").alias("b")).select("key", F.octet_length("b").cast("long").alias("bytes")), f"WITH {O.gaps(SMALL)} SELECT key, CAST(sum({O.code('vbyte')}) / 8 AS BIGINT) AS bytes FROM g GROUP BY key")
 add("j13_together", lambda s, d: P.together(lists(s, d, "user_event").withColumn("id", F.col("id") % 500), 80), f"WITH {O.gaps('user_event')}, x AS (SELECT key, id % 500 AS id FROM p), k AS (SELECT key FROM x GROUP BY key HAVING count(*) <= 80), y AS (SELECT x.* FROM x JOIN k ON x.key = k.key) SELECT a.key AS a, b.key AS b, count(*) AS n FROM y AS a JOIN y AS b ON a.id = b.id AND a.key < b.key GROUP BY 1, 2")
+add("j13_together_supp_part", lambda s, d: P.together(lists(s, d, "supp_part")), f"WITH {O.gaps('supp_part')} SELECT a.key AS a, b.key AS b, count(*) AS n FROM p AS a JOIN p AS b ON a.id = b.id AND a.key < b.key GROUP BY 1, 2")
 
 # --- aggregates ---------------------------------------------------------------------------------------------------------
 

@@ -97,3 +97,12 @@ def test_smaller_patched_blocks_and_segments(spark):
     cut, full = (C.price(x, "obp_plain").agg(F.sum("bits")).first()[0] for x in (s, whole))
     pieces = s.count() - whole.count()
     assert full <= cut <= full + pieces * 5 * 8
+
+
+@pytest.mark.parametrize("block", [1024, 7])
+def test_lists_of_any_length_meet(spark, block):
+    lists = {k: {1} | {k + i * 3 for i in range(5 if k % 4 else 150)} for k in range(40)}
+    p = spark.createDataFrame([(k, i) for k, ids in lists.items() for i in ids], "key long, id long")
+    want = lambda keys: sorted((a, b, len(lists[a] & lists[b])) for a in keys for b in keys if a < b)
+    assert rows(P.together(p, block=block)) == want(lists)
+    assert rows(P.together(p, 80, block)) == want([k for k in lists if len(lists[k]) <= 80])
