@@ -21,6 +21,8 @@ SQL: dict[str, str] = {}
 MAIN, SMALL = "supp_order", "label_vec"
 #: Collections of the compression reports, ids sorted where the order matters.
 REPORT = ("docs_lang_text_doc_id", "pages_canonical", "supp_order", "part_order", "flag_row", "date_run")
+#: Clustered, skewed and long lists: words of documents and of pages, flags and months of rows.
+REAL = ("docs_lang_text_doc_id", "pages_canonical", "flag_row", "date_run")
 REPORT_CODECS = ("midpoint", "obp_resid", "obp_plain", "opt_p4d", "delta", "zeta3", "gamma", "simple9", "simple16", "vbyte")
 
 
@@ -105,6 +107,18 @@ def _violations(a: DataFrame, b: DataFrame, wrong) -> DataFrame:
 add("m12_layered_equals_scan", lambda s, d: _violations(C.partition(segs(s, d, SMALL), "gamma", "gamma", 64, "layered"), C.partition(segs(s, d, SMALL), "gamma", "gamma", 64), F.col("x") != F.col("y")), _ALIKE)
 add("m11_approximation_bound", lambda s, d: _violations(C.partition(segs(s, d, SMALL), "gamma", "gamma", 64, "approx", 0.05), C.partition(segs(s, d, SMALL), "gamma", "gamma", 64), (F.col("x") < F.col("y")) | (F.col("x") > 1.05 * F.col("y"))), _ALIKE)
 add("m08_spliced_equals_optimum", lambda s, d: _violations(C.spliced(segs(s, d, SMALL), 16), C.partition_set(segs(s, d, SMALL)), F.col("x") != F.col("y")), _ALIKE)
+# The same on real lists; the slow SQL stays with the small ones.
+for c in REAL:
+    for m1, m2, k in (("gamma", "unary", 16), ("gamma", "gamma", 64), ("delta", "gamma", 32), ("unary", "delta", 16)):
+        add(f"m15_obp_{m1}_{m2}_{k}_{c}", lambda s, d, c=c, m1=m1, m2=m2, k=k: per_list(C.partition(segs(s, d, c), m1, m2, k)))
+    for name, a, b, wrong in (
+        ("m12_layered_equals_scan", lambda x: C.partition(x, "gamma", "gamma", 64, "layered"), lambda x: C.partition(x, "gamma", "gamma", 64), lambda: F.col("x") != F.col("y")),
+        ("m11_approximation_bound", lambda x: C.partition(x, "gamma", "gamma", 64, "approx", 0.05), lambda x: C.partition(x, "gamma", "gamma", 64), lambda: (F.col("x") < F.col("y")) | (F.col("x") > 1.05 * F.col("y"))),
+        ("m08_spliced_equals_optimum", lambda x: C.spliced(x, 16), C.partition_set, lambda: F.col("x") != F.col("y")),
+    ):
+        add(f"{name}_{c}", lambda s, d, c=c, a=a, b=b, wrong=wrong: (lambda x: _violations(a(x), b(x), wrong()))(stored(segs(s, d, c), "segments")), f"WITH {O.gaps(c)} SELECT count(DISTINCT key) AS lists, CAST(0 AS BIGINT) AS violations FROM p")
+    add(f"m09_unbounded_length_{c}", lambda s, d, c=c: per_list(C.partition(segs(s, d, c, size=1024), "gamma", "gamma", None)))  # steps grow with the square of a segment
+    add(f"b05_p4d_simple16_exceptions_{c}", lambda s, d, c=c: per_list(C.price(segs(s, d, c), "opt_p4d", exceptions="simple16")))
 for codec in ("obp_plain", "obp_resid"):
     add(f"m08_exact_long_lists_{codec}", lambda s, d, codec=codec: C.exact_bits(segs(s, d, "type_event", size=256), codec), O.dp("type_event", codec))
 for k in (4, 8, 32, 128):
@@ -236,11 +250,22 @@ def _runs(s: SparkSession) -> DataFrame:
 for code, width in (("gamma", 16), ("delta", 16), ("zeta3", 16), ("gamma", 8)):
     add(f"a17_table_hits_{code}_{width}", lambda s, d, c=code, w=width: M.table_hits(gaps(s, d, "part_order"), c, w), f"WITH {O.gaps('part_order')} SELECT count(*) AS ints, count(*) FILTER (WHERE {O.code(code)} <= {width}) AS hits, round(count(*) FILTER (WHERE {O.code(code)} <= {width}) / count(*), 6) AS share FROM g")
 add("a20_segment_gap", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.price(segs(s, d, "flag_run", size=n), "obp_plain")).withColumn("segment", F.lit(n)) for n in (256, 1024, 4096, 65536))))
-add("w10_longest_block", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.partition(segs(s, d, SMALL), "gamma", m2, k)).withColumns({"m2": F.lit(m2), "max_k": F.lit(k)}) for m2 in ("gamma", "unary") for k in (4, 8, 16, 32, 64, 128))))
-add("w15_coder_grid", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.partition(segs(s, d, SMALL), a, b, 64)).withColumns({"m1": F.lit(a), "m2": F.lit(b)}) for a in ("fixed6", "gamma", "delta", "unary") for b in ("fixed6", "gamma", "delta", "unary"))))
+
+
+def _sweep(s, d, settings) -> DataFrame:
+    """Bits per integer of the real collections under each setting: M1, M2, the longest block, method and epsilon, and the columns that name it."""
+    rows = []
+    for c in REAL:
+        own = stored(segs(s, d, c), "segments")  # one build for all settings
+        rows += [M.bpi(C.partition(own, *how)).withColumns({"collection": F.lit(c), **{k: F.lit(v) for k, v in named.items()}}) for how, named in settings]
+    return reduce(DataFrame.unionByName, rows)
+
+
+add("w10_longest_block", lambda s, d: _sweep(s, d, [(("gamma", m2, k), {"m2": m2, "max_k": k}) for m2 in ("gamma", "unary") for k in (4, 8, 16, 32, 64, 128)]))
+add("w15_coder_grid", lambda s, d: _sweep(s, d, [((a, b, 64), {"m1": a, "m2": b}) for a in ("fixed6", "gamma", "delta", "unary") for b in ("fixed6", "gamma", "delta", "unary")]))
 add("w11_patched_sweep", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.price(segs(s, d, "flag_row"), "opt_p4d", block=k)).withColumn("block", F.lit(k)) for k in (32, 64, 128, 256))), " UNION ALL ".join(f"SELECT {k} AS block, CAST(sum(n) AS BIGINT) AS ints, CAST(sum(bits) AS BIGINT) AS bits, round(sum(bits) / sum(n), 6) AS bpi FROM ({O.patched('flag_row', k)})" for k in (32, 64, 128, 256)))
 add("w13_waste_power_law", lambda s, d: (lambda g: M.waste(g, C.partition_set(g, "obp_plain")).agg(F.sum("n").alias("n"), F.sum("plain").alias("plain"), F.sum("plain_ceil").alias("plain_ceil"), F.sum("resid").alias("resid")))(L.segments(L.from_gaps(synthetic(s, "power", 2000, 4)).select("key", "id"))))
-add("w17_segment_and_approximation", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.partition(segs(s, d, SMALL), "gamma", "gamma", 64, m, e)).withColumns({"method": F.lit(m), "eps": F.lit(e)}) for m, e in (("scan", 0.0), ("approx", 0.05), ("approx", 0.5)))))
+add("w17_segment_and_approximation", lambda s, d: _sweep(s, d, [(("gamma", "gamma", 64, m, e), {"method": m, "eps": e}) for m, e in (("scan", 0.0), ("approx", 0.05), ("approx", 0.5))]))
 add("a07_pareto", lambda s, d: M.pareto(_codes(s, d).withColumn("cost", F.expr("element_at(map('gamma', 12, 'delta', 13, 'zeta3', 14, 'vbyte', 26), codec)"))).select("codec"), f"WITH {O.gaps(MAIN)}, r AS ({_DELTA}), x AS (SELECT *, CASE codec WHEN 'gamma' THEN 12 WHEN 'delta' THEN 13 WHEN 'zeta3' THEN 14 ELSE 26 END AS cost FROM r) SELECT codec FROM x AS a WHERE NOT EXISTS (SELECT 1 FROM x AS b WHERE b.bits <= a.bits AND b.cost <= a.cost AND (b.bits < a.bits OR b.cost < a.cost))")
 add("a06_tradeoff", lambda s, d: M.tradeoff(_codes(s, d).withColumn("speed", F.expr("element_at(map('gamma', 12, 'delta', 13, 'zeta3', 14, 'vbyte', 26), codec)"))), f"WITH {O.gaps(MAIN)}, r AS ({_DELTA}), x AS (SELECT *, round(bits / ints, 6) AS bpi, CASE codec WHEN 'gamma' THEN 12 WHEN 'delta' THEN 13 WHEN 'zeta3' THEN 14 ELSE 26 END AS v FROM r) SELECT collection, codec, round(2 * (bpi - min(bpi) OVER ()) / (max(bpi) OVER () - min(bpi) OVER ()) - 1, 6) AS size, round(2 * (v - min(v) OVER ()) / (max(v) OVER () - min(v) OVER ()) - 1, 6) AS speed FROM x")
 

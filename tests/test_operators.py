@@ -8,7 +8,7 @@ from listpack.operators import lists as L
 from listpack.operators import measures as M
 from listpack.operators import posting as P
 from listpack.operators import reorder as R
-from listpack.plans.queries import _report
+from listpack.plans.queries import QUERIES, _report
 from listpack.sources import tables as T
 from listpack.sources.collections import COLLECTIONS
 
@@ -106,3 +106,14 @@ def test_lists_of_any_length_meet(spark, block):
     want = lambda keys: sorted((a, b, len(lists[a] & lists[b])) for a in keys for b in keys if a < b)
     assert rows(P.together(p, block=block)) == want(lists)
     assert rows(P.together(p, 80, block)) == want([k for k in lists if len(lists[k]) <= 80])
+
+
+def test_experiments_run_on_real_collections(spark):
+    real = {"docs_lang_text_doc_id", "pages_canonical", "flag_row", "date_run"}
+    for name, settings in (("w10_longest_block", 12), ("w15_coder_grid", 16), ("w17_segment_and_approximation", 3)):
+        got = QUERIES[name](spark, SF).collect()
+        ints = {c: COLLECTIONS[c].build(spark, SF).count() for c in real}
+        assert len(got) == 4 * settings and {(r["collection"], r["ints"]) for r in got} == set(ints.items())
+    for c in real:
+        for name in ("m15_obp_gamma_unary_16", "m09_unbounded_length", "m12_layered_equals_scan", "m11_approximation_bound", "m08_spliced_equals_optimum", "b05_p4d_simple16_exceptions"):
+            assert f"{name}_{c}" in QUERIES
