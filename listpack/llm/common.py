@@ -63,8 +63,8 @@ def lower_ascii(text: Column) -> Column:
 
 
 def row_key(*columns: Column) -> Column:
-    """A 64-bit key of a row's contents: equal rows share it."""
-    return F.xxhash64(*columns)
+    """A 64-bit key of a row's contents: equal rows share it. Nulls are marked, so that a null and what stands beside it cannot change places."""
+    return F.xxhash64(*(x for c in columns for x in (c.isNull(), c)))
 
 
 def few_or_shuffled(df: DataFrame) -> DataFrame:

@@ -369,27 +369,110 @@ def test_lines_equal_brute_force(spark, odd, none):
 # --- 8 ---------------------------------------------------------------------------------------------------------------
 
 
-def test_targets_stop_at_three_times():
-    t = mixing.targets([("a", 100), ("b", 10), (None, 1000), ("c", 0)])
-    assert t["b"] == 30 and t["c"] == 0 and t["a"] == 300 and abs(sum(t.values()) - 1110) < 1e-6
-    assert mixing.targets([]) == {}
+def _targets(sizes, weights=(1, 2, 3), most=3):
+    """Words wanted of each source, one round after the other."""
+    order = sorted(sizes, key=lambda x: (x is None, x or ""))
+    weight, out, free, left = {x: weights[i % 3] for i, x in enumerate(order)}, {}, list(order), sum(sizes.values())
+    while free:
+        share = left / sum(weight[x] for x in free)
+        full = [x for x in free if share * weight[x] > most * sizes[x]]
+        if not full:
+            return out | {x: share * weight[x] for x in free}
+        out |= {x: float(most * sizes[x]) for x in full}
+        left -= sum(most * sizes[x] for x in full)
+        free = [x for x in free if x not in full]
+    return out
+
+
+def _mixed(rows):
+    """(doc_id, key) -> copies, for rows of (doc_id, source, key, u, size): whole copies, certain ones, then ranks until the words are nearest to the gap."""
+    out, by = {}, {}
+    for r in rows:
+        by.setdefault(r["source"], []).append(r)
+    want = _targets({x: sum(r["size"] for r in own) for x, own in by.items()})
+    for x, own in by.items():
+        total = sum(r["size"] for r in own)
+        rate = want[x] / total if total else 0.0
+        whole = min(3, int(rate))
+        gap = max(0.0, want[x] - whole * total)
+        fits = [r for r in own if 0 < r["size"] <= gap]
+        chance, sure = {}, set()
+        while rest := [r for r in fits if r["size"] not in sure]:
+            c = (gap - sum(r["size"] for r in fits if r["size"] in sure)) / sum(r["size"] ** 2 for r in rest)
+            top = max(r["size"] for r in rest)
+            if c * top < 1:
+                chance = {r["size"]: c * r["size"] for r in rest if c > 0}
+                break
+            sure.add(top)
+        left = gap - sum(r["size"] for r in fits if r["size"] in sure)
+        units = {}
+        for r in fits:
+            if r["size"] in chance:
+                p = chance[r["size"]]
+                units.setdefault(((r["__u"] / (1 - r["__u"])) / (p / (1 - p)), r["__key"]), []).append(r)
+        taken, upto = set(), 0
+        for (rank, key), same in sorted(units.items()):
+            n = sum(r["size"] for r in same)
+            if upto + n <= left or upto + n - left < left - upto:
+                taken.add(key)
+            upto += n
+            if upto > left:
+                break
+        alone = [(r["size"], r["__key"]) for r in own if r["size"] > gap > 0]
+        lone = min(alone)[1] if alone and not chance and min(alone)[0] < 2 * left else None
+        for r in own:
+            out[r["doc_id"], r["__key"]] = whole + (r["__key"] in taken or r["size"] in sure and r["size"] <= gap or r["__key"] == lone)
+    return out
+
 
+def _texts(rng, n):
+    words = lambda: " ".join(["w"] * int(rng.lognormal(3, 1.2)))
+    return [(i, words(), f"s{i % 5}" if i % 50 else None) for i in range(n)]
 
-def test_mix_comes_near_its_targets(spark, odd, none):
+
+@pytest.mark.parametrize("few,fan", [(True, 512), (False, 8)])
+def test_mix_equals_ranks_one_by_one(spark, odd, none, few, fan, monkeypatch):
+    if not few:
+        monkeypatch.setattr(mixing, "BROADCAST_ROWS", 0)
+    monkeypatch.setattr(mixing, "BUCKET_ROWS", fan)
     rng = np.random.default_rng(1)
-    rows = [(i, " ".join(["w"] * int(rng.integers(1, 60))), f"s{i % 5}" if i % 50 else None) for i in range(9000)] + [(9001, " ".join(["w"] * 4000), "s1")]
-    d = spark.createDataFrame(rows, "doc_id long, text string, source string").withColumns({"copies": F.lit(1), "target": F.lit(2)})
-    m = mixing.Mix(d)
-    out = m.apply(m.rows)
-    sums = out.groupBy("source").agg(F.sum(F.col("copies") * F.col("size")).alias("taken"), F.first("target").alias("t"), F.max("copies").alias("c")).collect()
-    assert all(abs(r["taken"] - r["t"]) <= 30 and r["c"] <= 3 for r in sums)
+    rows = _texts(rng, 1500) + [(9001, " ".join(["w"] * 40_000), "s1"), (9002, " ".join(["w"] * 30), "lone"), (9003, "", "empty"), (9004, None, "empty")]
+    clash = [(1, None, "s"), (1, "s", None), (None, "1", "s"), (1, "1 s", "s"), (1, "1 s", "s"), (None, "s", None), (None, None, None), (None, None, None), (2, "s s s", None)]
+    clash += [(i, "w " * (1 + i % 7), "z") for i in range(10, 60)]
+    for table in (rows, clash) if few else (clash,):
+        d = spark.createDataFrame(table, "doc_id long, text string, source string").withColumns({"copies": F.lit(1), "target": F.lit(2)})
+        m = mixing.Mix(d)
+        got = m.apply(m.rows).collect()
+        assert len(got) == len(table)
+        want = _mixed(m.rows.collect())
+        assert all(r["copies"] == want[r["doc_id"], r["__key"]] for r in got)
+        copies = mixing.mix(d)
+        assert copies.columns == d.columns and copies.count() == sum(r["copies"] for r in got)
+    if not few:
+        return
     again = mixing.Mix(d.repartition(7))
-    assert out.orderBy("doc_id").select("doc_id", "copies").collect() == again.apply(again.rows).orderBy("doc_id").select("doc_id", "copies").collect()
-    copies = mixing.mix(d)
-    assert copies.columns == d.columns and copies.count() == out.agg(F.sum("copies")).first()[0]
+    assert sorted(tuple(r) for r in again.apply(again.rows).collect()) == sorted(tuple(r) for r in got)
     assert mixing.mix(odd).columns == odd.columns and mixing.mix(none).count() == 0
 
 
+def test_mix_comes_near_its_targets_and_odds(spark):
+    """Words meet the targets, and over many draws a document is in as often as its odds say."""
+    rng = np.random.default_rng(3)
+    d = spark.createDataFrame(_texts(rng, 2000), "doc_id long, text string, source string")
+    m = mixing.Mix(d)
+    sums = m.apply(m.rows).groupBy("source").agg(F.sum(F.col("copies") * F.col("size")).alias("taken"), F.first("target").alias("t"), F.max("copies").alias("c")).collect()
+    assert all(abs(r["taken"] - r["t"]) <= 0.03 * r["t"] and r["c"] <= 3 for r in sums)
+    sizes = np.array([1, 2, 3, 5, 8, 13] * 20)
+    c = sizes.sum() * 0.4 / (sizes**2).sum()
+    hits = np.zeros(len(sizes))
+    for _ in range(2000):
+        u = rng.random(len(sizes))
+        order = np.argsort((u / (1 - u)) / (c * sizes / (1 - c * sizes)))
+        hits[order[np.cumsum(sizes[order]) <= sizes.sum() * 0.4]] += 1 / 2000
+    for k in (3, 8, 13):
+        assert abs(hits[sizes == k].mean() - c * k) < 0.05
+
+
 # --- 9 ---------------------------------------------------------------------------------------------------------------
 
 
