@@ -9,6 +9,9 @@ the left shows whether the left extensions differ, and yields maximal repeats wi
 
 A bucket with more than CROWD different members is not one task's: windows are dealt out by hashes of what they share, first in
 BANDS ranges of offsets, then, for ranges that two members share, offset by offset.
+
+Passages of more than PASSAGE_WORDS words that stand in another document too are often shorter than SPAN bytes. They are found by the same
+arrays over windows of PASSAGE_BYTES and reported, not removed.
 """
 
 from __future__ import annotations
@@ -21,9 +24,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytehash import Spans, buffers, chunks, mix
-from .common import stored, table
+from .common import discard, row_key, stored, table
 
 SPAN, GRAM, CROWD, BANDS = 400, 64, 128, 16
+#: A passage has more words than this, and its bytes are at least so many; the strings whose least hash is its anchor.
+PASSAGE_WORDS, PASSAGE_BYTES, PASSAGE_GRAM = 50, 240, 48
 #: Bytes hashed at once; a longer text is read in overlapping pieces of this size.
 PIECE = 1 << 20
 
@@ -123,22 +128,24 @@ def maximal_repeats(members: list[tuple[bytes, bytes]], span: int) -> Iterator[t
                 yield left, right, inside[a : b + 1]
 
 
-def _bucket(rows: list[tuple], span: int) -> Iterator[tuple[int, int, int]]:
-    """rows of one anchor: (key, place, left, right). Yields (key, from, to) of what repeats."""
+def _bucket(rows: list[tuple], span: int) -> Iterator[tuple[int, int, int, bool]]:
+    """rows of one anchor: (key, place, left, right, far). Yields (key, from, to, far) of what repeats."""
     if len(rows) == 2:
-        (k1, p1, l1, r1), (k2, p2, l2, r2) = rows
+        (k1, p1, l1, r1, f1), (k2, p2, l2, r2, f2) = rows
         left, right = common(l1, l2), common(r1, r2)
         if left + right >= span:
-            yield k1, p1 - left, p1 + right
-            yield k2, p2 - left, p2 + right
+            far = k1 != k2 or f1 or f2
+            yield k1, p1 - left, p1 + right, far
+            yield k2, p2 - left, p2 + right, far
         return
     for left, right, who in maximal_repeats([(r[2], r[3]) for r in rows], span):
+        far = len({rows[i][0] for i in who}) > 1 or any(rows[i][4] for i in who)
         for i in who:
-            yield rows[i][0], rows[i][1] - left, rows[i][1] + right
+            yield rows[i][0], rows[i][1] - left, rows[i][1] + right, far
 
 
-def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataFrame:
-    """(__key, a, b): byte ranges of the texts (column text, with __key) whose union is all that repeats."""
+def repeated_spans(docs: DataFrame, span: int, gram: int) -> DataFrame:
+    """(__key, a, b, far): byte ranges of the texts (column text, with __key) whose union is all that repeats; far: in another document too."""
     import pyarrow as pa
 
     w = Windows(span, gram)
@@ -153,25 +160,26 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataF
                 yield pa.RecordBatch.from_arrays([signed(h[s]), signed(whole[s]), pa.array(keys[row[s]]), pa.array(place[s]), pa.array(left[s].astype(np.int32)), pa.array(right[s].astype(np.int32))], names=["h", "whole", "__key", "place", "l", "r"])
 
     found = stored(docs.select("__key", "text").where(F.octet_length("text") >= span).mapInArrow(find, "h long, whole long, __key long, place long, l int, r int"), "anchors")
-    kinds = found.groupBy("h", "whole").agg(F.count("*").alias("n"), F.min(F.struct("__key", "place", "l", "r")).alias("x"))
+    far = (F.min("__key") != F.max("__key")).alias("far")
+    kinds = found.groupBy("h", "whole").agg(F.count("*").alias("n"), F.min(F.struct("__key", "place", "l", "r")).alias("x"), far)
     kinds = stored(kinds, "kinds")
     shared = stored(kinds.groupBy("h").agg(F.count("*").alias("m"), F.sum("n").alias("all")).where("all > 1").select("h", "m"), "shared")
     known = stored(kinds.join(shared, "h"), "known")
     # Members whose whole reach is met elsewhere: all their windows repeat.
-    copies = found.join(known.where("n > 1").select("h", "whole"), ["h", "whole"])
-    spans = copies.select("__key", (F.col("place") - F.col("l")).alias("a"), (F.col("place") + F.col("r")).alias("b"))
-    asked = known.where("m > 1").select("x.__key", "x.place", "x.l", "x.r", "h", (F.col("m") > CROWD).alias("crowd"))
-    asked = asked.groupBy("__key").agg(F.collect_list(F.struct("place", "l", "r", "h", "crowd")).alias("ask"))
+    copies = found.join(known.where("n > 1").select("h", "whole", "far"), ["h", "whole"])
+    spans = copies.select("__key", (F.col("place") - F.col("l")).alias("a"), (F.col("place") + F.col("r")).alias("b"), "far")
+    asked = known.where("m > 1").select("x.__key", "x.place", "x.l", "x.r", "h", (F.col("m") > CROWD).alias("crowd"), "far")
+    asked = asked.groupBy("__key").agg(F.collect_list(F.struct("place", "l", "r", "h", "crowd", "far")).alias("ask"))
     texts = docs.select("__key", "text").join(asked, "__key")
 
     def reach(batches: Iterator) -> Iterator:
         def batch_of(out: list[tuple]):
-            columns = [[x[c] for x in out] for c in range(9)]
-            kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary()]
-            fines = [x[9] for x in out]
+            columns = [[x[c] for x in out] for c in range(10)]
+            kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.bool_()]
+            fines = [x[10] for x in out]
             ends = np.cumsum([0, *map(len, fines)]).astype(np.int32)
             flat = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(fines)))
-            return pa.RecordBatch.from_arrays([*(pa.array(c, t) for c, t in zip(columns, kinds)), flat], names=["h", "band", "ck", "uk", "__key", "place", "step", "before", "after", "fines"])
+            return pa.RecordBatch.from_arrays([*(pa.array(c, t) for c, t in zip(columns, kinds)), flat], names=["h", "band", "ck", "uk", "__key", "place", "step", "before", "after", "far", "fines"])
 
         none, size = np.zeros(0, dtype=np.int64), 2_000
         for batch in batches:
@@ -183,7 +191,7 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataF
                     at, left, right = lo + q["place"], q["l"], q["r"]
                     part = data[at - left : at + right]
                     if not q["crowd"]:
-                        out.append((q["h"], -1, 0, 0, key, q["place"], 0, part[:left][::-1].tobytes(), part[left:].tobytes(), none))
+                        out.append((q["h"], -1, 0, 0, key, q["place"], 0, part[:left][::-1].tobytes(), part[left:].tobytes(), q["far"], none))
                         continue
                     near = Spans(part)
                     for band, (first, last) in enumerate(w.bands):
@@ -192,14 +200,14 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataF
                             continue
                         steps = np.arange(lo_step, hi_step + 1)
                         core, union = near.hash(np.array([left - first, left - hi_step]), np.array([left + span - last, left + span - lo_step])).view(np.int64).tolist()
-                        out.append((q["h"], band, core, union ^ (lo_step << 16 | hi_step), key, q["place"], lo_step, None, None, near.hash(left - steps, left - steps + span).view(np.int64)))
+                        out.append((q["h"], band, core, union ^ (lo_step << 16 | hi_step), key, q["place"], lo_step, None, None, q["far"], near.hash(left - steps, left - steps + span).view(np.int64)))
                 if len(out) >= size:
                     yield batch_of(out)
                     out = []
             if out:
                 yield batch_of(out)
 
-    reached = stored(texts.mapInArrow(reach, "h long, band int, ck long, uk long, __key long, place long, step int, before binary, after binary, fines array<long>"), "reach")
+    reached = stored(texts.mapInArrow(reach, "h long, band int, ck long, uk long, __key long, place long, step int, before binary, after binary, far boolean, fines array<long>"), "reach")
 
     def scan(batches: Iterator) -> Iterator:
         def flush(rows: list[tuple]) -> list[tuple]:
@@ -207,11 +215,11 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataF
             return list(_bucket(list(seen.values()), span)) if len(seen) > 1 else []
 
         def batch_of(out: list[tuple]):
-            return pa.RecordBatch.from_arrays([pa.array([x[c] for x in out], pa.int64()) for c in range(3)], names=["__key", "a", "b"])
+            return pa.RecordBatch.from_arrays([*(pa.array([x[c] for x in out], pa.int64()) for c in range(3)), pa.array([x[3] for x in out], pa.bool_())], names=["__key", "a", "b", "far"])
 
         last, rows, out = None, [], []
         for batch in batches:
-            columns = [batch.column(c).to_pylist() for c in ("h", "__key", "place", "before", "after")]
+            columns = [batch.column(c).to_pylist() for c in ("h", "__key", "place", "before", "after", "far")]
             for h, *row in zip(*columns):
                 if h != last:
                     out += flush(rows)
@@ -223,21 +231,24 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataF
         if out := flush(rows):
             yield batch_of(out)
 
-    calm = reached.where("band < 0").select("h", "__key", "place", "before", "after").repartition("h").sortWithinPartitions("h")
-    spans = spans.unionByName(calm.mapInArrow(scan, "__key long, a long, b long"))
-    crowd = reached.where("band >= 0").select("h", "band", "ck", "uk", "__key", "place", "step", F.size("fines").alias("steps"))
-    unions = stored(crowd.groupBy("h", "band", "ck", "uk").agg(F.count("*").alias("n"), F.min(F.struct("__key", "place")).alias("x")), "unions")
+    calm = reached.where("band < 0").select("h", "__key", "place", "before", "after", "far").repartition("h").sortWithinPartitions("h")
+    spans = spans.unionByName(calm.mapInArrow(scan, "__key long, a long, b long, far boolean"))
+    far = ((F.min("__key") != F.max("__key")) | F.bool_or("far")).alias("far")
+    crowd = reached.where("band >= 0").select("h", "band", "ck", "uk", "__key", "place", "step", "far", F.size("fines").alias("steps"))
+    unions = stored(crowd.groupBy("h", "band", "ck", "uk").agg(F.count("*").alias("n"), F.min(F.struct("__key", "place")).alias("x"), far), "unions")
     # Members that agree on all that a band's windows cover: those windows repeat at one stroke.
-    alike = crowd.join(unions.where("n > 1").select("h", "band", "ck", "uk"), ["h", "band", "ck", "uk"])
-    spans = spans.unionByName(alike.select("__key", (F.col("place") - F.col("step") - F.col("steps") + 1).alias("a"), (F.col("place") - F.col("step") + span).alias("b")))
+    alike = crowd.drop("far").join(unions.where("n > 1").select("h", "band", "ck", "uk", "far"), ["h", "band", "ck", "uk"])
+    spans = spans.unionByName(alike.select("__key", (F.col("place") - F.col("step") - F.col("steps") + 1).alias("a"), (F.col("place") - F.col("step") + span).alias("b"), "far"))
     # One member for each different union goes on, window by window, where others share the core.
     mixed = stored(unions.groupBy("h", "band", "ck").count().where("count > 1").select("h", "band", "ck"), "mixed")
-    ahead = unions.join(mixed, ["h", "band", "ck"]).select("h", "band", "x.__key", "x.place")
+    ahead = unions.join(mixed, ["h", "band", "ck"]).select("h", "band", "x.__key", "x.place", "far")
     fine = reached.where("band >= 0").select("h", "band", "__key", "place", "step", "fines").join(ahead, ["h", "band", "__key", "place"])
-    steps = stored(fine.select("h", "__key", "place", "step", F.posexplode("fines").alias("i", "fine")).select("h", "__key", "place", (F.col("step") + F.col("i")).alias("step"), "fine"), "steps")
-    again = stored(steps.groupBy("h", "step", "fine").count().where("count > 1").select("h", "step", "fine"), "again")
-    met = steps.join(again, ["h", "step", "fine"])
-    return spans.unionByName(met.select("__key", (F.col("place") - F.col("step")).alias("a"), (F.col("place") - F.col("step") + span).alias("b")))
+    steps = stored(fine.select("h", "__key", "place", "step", "far", F.posexplode("fines").alias("i", "fine")).select("h", "__key", "place", (F.col("step") + F.col("i")).alias("step"), "fine", "far"), "steps")
+    again = stored(steps.groupBy("h", "step", "fine").agg(F.count("*").alias("n"), far).where("n > 1").select("h", "step", "fine", "far"), "again")
+    met = steps.drop("far").join(again, ["h", "step", "fine"])
+    spans = stored(spans.unionByName(met.select("__key", (F.col("place") - F.col("step")).alias("a"), (F.col("place") - F.col("step") + span).alias("b"), "far")), "spans")
+    discard(found, kinds, shared, known, reached, unions, mixed, steps, again)
+    return spans
 
 
 def cut(data: bytes, spans: list[tuple[int, int]]) -> tuple[bytes, int, int]:
@@ -256,31 +267,54 @@ def cut(data: bytes, spans: list[tuple[int, int]]) -> tuple[bytes, int, int]:
     return b"".join(kept), removed, runs
 
 
-def remove_repeats(docs: DataFrame, keep: list[str], span: int = SPAN) -> DataFrame:
-    """The columns `keep`, n_bytes, n_removed, n_spans and `kept`, the bytes that stay (they may begin or end inside a character).
+def passages(data: bytes, spans: list[tuple[int, int]], span: int, words: int = PASSAGE_WORDS) -> int:
+    """How many runs of windows of `span` bytes, each of which repeats, have more than so many whole words."""
+    found, runs = 0, []
+    for a, b in sorted(spans):
+        if runs and a <= runs[-1][1] - span + 1:
+            runs[-1][1] = max(runs[-1][1], b)
+        else:
+            runs.append([a, b])
+    for a, b in runs:
+        own = data[a:b].split()
+        halved = sum(0 < at < len(data) and len(data[at - 1 : at + 1].split()) == 1 and len(data[at - 1 : at + 1].strip()) == 2 for at in (a, b))  # words cut by an end of the run
+        found += len(own) - halved > words
+    return found
+
+
+def remove_repeats(docs: DataFrame, keep: list[str], span: int = SPAN, words: int | None = None) -> DataFrame:
+    """The columns `keep`, n_bytes, n_removed, n_spans and `kept`, the bytes that stay (they may begin or end inside a character); with `words` also
+    n_passages, the runs of more than so many words (and PASSAGE_BYTES) that stand in another document too.
 
     One row for each row of docs. A null text is empty; texts under `span` bytes stay whole; repeated rows are places
     of their own, so both lose what they share. Bytes are judged on the input, not on what is left.
     """
-    keyed = docs.select(*keep, F.xxhash64("doc_id", "text").alias("__key"), "text")
-    spans = stored(repeated_spans(keyed, span), "spans").groupBy("__key").agg(F.collect_set(F.struct("a", "b")).alias("spans"))
-    joined = keyed.join(spans, "__key", "left").select(*keep, "text", "spans")
+    keyed = docs.select(*keep, row_key(F.col("doc_id"), F.col("text")).alias("__key"), "text")
+    spans = repeated_spans(keyed, span, GRAM).select("__key", F.struct("a", "b").alias("span"), F.lit(None).cast("struct<a:long,b:long>").alias("wide"))
+    if words is not None:
+        wide = repeated_spans(keyed, PASSAGE_BYTES, PASSAGE_GRAM).where("far")
+        spans = spans.unionByName(wide.select("__key", F.lit(None).cast("struct<a:long,b:long>").alias("span"), F.struct("a", "b").alias("wide")))
+    spans = spans.groupBy("__key").agg(F.collect_set("span").alias("spans"), F.collect_set("wide").alias("wides"))
+    joined = keyed.join(spans, "__key", "left").select(*keep, "text", "spans", "wides")
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         for batch in batches:
             out = []
-            for text, spans in zip(batch.column("text"), batch.column("spans").to_pylist()):
+            for text, spans, wides in zip(batch.column("text"), batch.column("spans").to_pylist(), batch.column("wides").to_pylist()):
                 data = (text.as_py() or "").encode()
-                out.append((len(data), *cut(data, [(s["a"], s["b"]) for s in spans or []])))
-            columns = [pa.array([x[c] for x in out], t) for c, t in ((0, pa.int64()), (2, pa.int64()), (3, pa.int64()), (1, pa.binary()))]
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), *columns], names=[*keep, "n_bytes", "n_removed", "n_spans", "kept"])
+                more = passages(data, [(s["a"], s["b"]) for s in wides or []], PASSAGE_BYTES, words) if words is not None else 0
+                out.append((len(data), *cut(data, [(s["a"], s["b"]) for s in spans or []]), more))
+            columns = [pa.array([x[c] for x in out], t) for c, t in ((0, pa.int64()), (2, pa.int64()), (3, pa.int64()), (4, pa.int64()), (1, pa.binary()))]
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), *columns], names=[*keep, *numbers, "kept"])
 
-    fresh = joined.select(*keep, *(F.lit(0).cast("long").alias(c) for c in ("n_bytes", "n_removed", "n_spans")), F.lit(b"").alias("kept"))
-    return joined.mapInArrow(run, fresh.schema)
+    numbers = ("n_bytes", "n_removed", "n_spans", "n_passages")
+    fresh = joined.select(*keep, *(F.lit(0).cast("long").alias(c) for c in numbers), F.lit(b"").alias("kept"))
+    out = joined.mapInArrow(run, fresh.schema)
+    return out if words is not None else out.drop("n_passages")
 
 
 def op5_repeats(spark, sf_dir: str) -> DataFrame:
-    found = remove_repeats(table(spark, sf_dir, "documents").select("doc_id", "text"), ["doc_id"])
-    return found.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+    found = remove_repeats(table(spark, sf_dir, "documents").select("doc_id", "text"), ["doc_id"], words=PASSAGE_WORDS)
+    return found.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"), "n_passages")

@@ -303,6 +303,19 @@ def test_repeats_of_odd_rows(spark, odd, none):
     assert repeats.remove_repeats(odd, ["doc_id"]).count() == odd.count() and repeats.remove_repeats(none, ["doc_id"]).count() == 0
 
 
+def test_passages_across_documents(spark):
+    rng = np.random.default_rng(13)
+    fresh = lambda n: [f"q{x:05d}" for x in rng.integers(0, 99_999, n)]
+    long, short = fresh(52), fresh(49)
+    inner = fresh(60)
+    texts = [[*fresh(30), *long, *fresh(40)], [*fresh(9), *long], [*fresh(30), *short, *fresh(10)], [*short, *fresh(70)], [*inner, *fresh(20), *inner], fresh(300), [*long[1:], *fresh(3)], [*fresh(5), *long[:30], *fresh(5)]]
+    d = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)] + [(90, None), (91, "")], "doc_id long, text string")
+    got = {r["doc_id"]: (r["n_passages"], r["n_removed"]) for r in repeats.remove_repeats(d, ["doc_id"], words=50).collect()}
+    assert {i: n for i, (n, _) in got.items()} == {0: 1, 1: 1, 2: 0, 3: 0, 4: 0, 5: 0, 6: 1, 7: 0, 90: 0, 91: 0}
+    assert got[0][1] == 0 and got[4][1] > 800
+    assert repeats.passages(b"aa bb cc dd", [(1, 10)], 4, 2) == 0 and repeats.passages(b"aa bb cc dd", [(0, 8)], 4, 2) == 1
+
+
 def test_interval_tree_gives_all_occurrences():
     members = [(b"zz", b"abcX"), (b"zz", b"abcY"), (b"qq", b"abcX"), (b"", b"abd")]
     found = {(left, right, tuple(sorted(who))) for left, right, who in repeats.maximal_repeats(members, 3)}
