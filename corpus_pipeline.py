@@ -3,12 +3,10 @@ mixed to target weights, and what is left is dealt into shards."""
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
 from listpack.llm import alike, decontaminate, mixing, sharding, toxicity
-from listpack.llm.common import shared_dir, table
+from listpack.llm.common import discard, stored, table
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -16,6 +14,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """SimHash links, verified at Jaccard 0.8 of five-word shingles and completed by an exact join, see alike."""
     return alike.one_of_each(docs)
 
 
@@ -40,14 +39,15 @@ STAGES = [
     ("sharding", deal_shards),
 ]
 
-#: The near-duplicate groups and the classifier are not expressible in SQL; tests/llm compares the stages with plain versions.
+#: The near-duplicate groups and the classifier are not expressible in SQL; tests/llm compares each stage with a plain version.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    for name, stage in STAGES:
-        path = f"{shared_dir(spark)}/pipeline-{name}-{uuid.uuid4().hex}"
-        stage(spark, docs, sf_dir).write.parquet(path)
-        docs = spark.read.parquet(path)
+    for i, (name, stage) in enumerate(STAGES):
+        kept = stored(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        if i:
+            discard(docs)
+        docs = kept
     return docs

@@ -1,12 +1,13 @@
-"""Near-duplicate documents by an exact set-similarity join of word shingles.
+"""The near-duplicate stage: SimHash with multi-index hashing, verified, and completed by an exact set-similarity join.
 
-A document's set is its distinct shingles of five words (all words, if it has fewer), by 64-bit hashes. Shingles are ordered by rarity, counted by
-hash bucket, ties by the hash. Two sets of Jaccard similarity 0.8 share one of the first |s| - ceil(0.8 |s|) + 1 of each, so a join
-of these finds every pair; length and position bounds and a sketch of 256 parities (sets that differ in d members differ in at most d parities) refute
-most of the rest, and what is left is compared shingle by shingle. Nothing is sampled.
+A document's set is its distinct shingles of five words (all words, if it has fewer), by 64-bit hashes. Equal sets are one node. Fingerprints of the sets are
+linked by multi-index hashing as in simhash.links, and what they link is verified: Jaccard similarity of 0.8 or more, shingle by shingle. Fingerprints alone
+cannot give all such pairs: at 0.8 they lie about ten bits apart, not two. So the sets that are not connected yet meet once more by their rarest shingles.
 
-Equal sets are one node. Each set first meets the least set of each of its shingles' lists; what the links found so far connect is not
-compared again, so a group of near copies costs its members, not its pairs.
+Shingles are ordered by rarity, counted by hash bucket, ties by the hash. Two sets of Jaccard similarity 0.8 share one of the first |s| - ceil(0.8 |s|) + 1
+of each, so a join of these finds every pair; length and position bounds and a sketch of 256 parities (sets that differ in d members differ in at most d parities)
+refute most of the rest, and what is left is compared shingle by shingle. Nothing is sampled. Each set first meets the least set of each of its shingles' lists;
+what the links found so far connect is not compared again, so a group of near copies costs its members, not its pairs.
 """
 
 from __future__ import annotations
@@ -18,13 +19,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytehash import mix
-from .common import discard, few_or_shuffled, small_or_shuffled, stored
+from .common import discard, few_or_shuffled, row_key, small_or_shuffled, stored
 from .lines import DENOMINATOR, NUMERATOR, prefix_length, words
-from .simhash import components
+from .simhash import BITS, components
+from .simhash import links as near_fingerprints
 
 #: Words in a shingle and bits of a bucket of the counts.
 WIDTH, BUCKET_BITS = 5, 18
 _LANES = ("b0", "b1", "b2", "b3")
+#: Shingles whose bits are counted at once.
+_SLICE = 1 << 15
 
 
 def _bucket(h: np.ndarray) -> np.ndarray:
@@ -80,9 +84,21 @@ def _names(h: np.ndarray, head: np.ndarray) -> np.ndarray:
     return np.add.reduceat(mix(h + np.uint64(1)), head).view(np.int64)
 
 
+def fingerprints(h: np.ndarray, head: np.ndarray) -> np.ndarray:
+    """The SimHash of each row's shingle hashes: a bit is 1 if it is set in over half of them. head: where rows begin."""
+    n = np.diff(np.append(head, len(h)))
+    ones, row = np.zeros((len(head), BITS), dtype=np.int64), np.repeat(np.arange(len(head)), n)
+    for at in range(0, len(h), _SLICE):
+        bits = np.unpackbits(h[at : at + _SLICE].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+        own = row[at : at + _SLICE]
+        starts = np.flatnonzero(np.diff(own, prepend=-1))
+        ones[own[starts]] += np.add.reduceat(bits, starts, axis=0, dtype=np.int32)
+    return np.packbits(ones * 2 > n[:, None], axis=1, bitorder="little").view("<u8").ravel()
+
+
 def nodes(docs: DataFrame, sent) -> DataFrame:
-    """(doc_id, __key, sid, n, b0 to b3, prefix), a row for each of docs (doc_id, __key, text): sid names the set, 0 the empty one; n is its size, b0 to b3
-    its parities, prefix its rarest shingles."""
+    """(doc_id, __key, sid, n, fp, b0 to b3, prefix), a row for each of docs (doc_id, __key, text): sid names the set, 0 the empty one; n is its size, fp its
+    SimHash, b0 to b3 its parities, prefix its rarest shingles."""
     import pyarrow as pa
 
     def run(batches: Iterator) -> Iterator:
@@ -99,12 +115,12 @@ def nodes(docs: DataFrame, sent) -> DataFrame:
                 prefix = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sized)]).astype(np.int32)), pa.array(h[taken].view(np.int64)))
                 at = pa.array(row[head])
                 bare[row[head]] = False
-                yield pa.RecordBatch.from_arrays([ids.take(at), keys.take(at), pa.array(_names(h, head)), pa.array(n.astype(np.int32)), *map(pa.array, parities), prefix], names=names)
+                yield pa.RecordBatch.from_arrays([ids.take(at), keys.take(at), pa.array(_names(h, head)), pa.array(n.astype(np.int32)), pa.array(fingerprints(h, head).view(np.int64)), *map(pa.array, parities), prefix], names=names)
             at = pa.array(np.flatnonzero(bare))
-            none = [pa.array(np.zeros(len(at), dtype=t)) for t in (np.int64, np.int32, *(np.int64,) * 4)]
+            none = [pa.array(np.zeros(len(at), dtype=t)) for t in (np.int64, np.int32, *(np.int64,) * 5)]
             yield pa.RecordBatch.from_arrays([ids.take(at), keys.take(at), *none, pa.array([[]] * len(at), pa.list_(pa.int64()))], names=names)
 
-    columns = {"sid": "long", "n": "int", **dict.fromkeys(_LANES, "long")}
+    columns = {"sid": "long", "n": "int", "fp": "long", **dict.fromkeys(_LANES, "long")}
     wanted = docs.select("doc_id", "__key", "text")
     schema = wanted.select("doc_id", "__key", *(F.lit(0).cast(t).alias(c) for c, t in columns.items()), F.array(F.lit(0).cast("long")).alias("prefix")).schema
     names = schema.names
@@ -153,17 +169,34 @@ def verified(pairs: DataFrame, brief: DataFrame, docs: DataFrame, sent) -> DataF
     return out
 
 
+def by_fingerprint(brief: DataFrame) -> DataFrame:
+    """Pairs (a, b) of sets whose fingerprints are equal or connected by links of few bits: each set with the least of its fingerprint, and these with one another."""
+    c = F.col
+    least = stored(brief.where("n > 0").groupBy("fp").agg(F.min("sid").alias("low"), F.count("*").alias("many")), "fingerprints")
+    same = brief.join(least.where("many > 1").select("fp", "low"), "fp").where("sid > low").select(c("low").alias("a"), c("sid").alias("b"))
+    side = lambda x: least.select(c("fp").alias(x), c("low").alias(f"s{x}"))
+    near = near_fingerprints(least.select("fp")).join(side("a"), "a").join(side("b"), "b")
+    return stored(same.unionByName(near.select(F.least("sa", "sb").alias("a"), F.greatest("sa", "sb").alias("b"))), "pairs")
+
+
 def links(rows: DataFrame, brief: DataFrame, docs: DataFrame, sent) -> DataFrame:
     """Pairs (a, b), a < b, of names of similar sets that connect all that are similar."""
     c = F.col
-    own = rows.select("__key", "sid", "n", "prefix").join(few_or_shuffled(stored(brief.select("__key", "sid"), "firsts")), ["__key", "sid"])
-    entries = own.select("sid", "n", F.posexplode("prefix").alias("pos", "word")).select("word", "sid", (c("n") * F.lit(1 << 32) + c("pos")).alias("np")).repartition("word")
-    lists = entries.groupBy("word").agg(F.count("*").alias("many"), F.min(F.struct("sid", "np")).alias("first")).where("many > 1")
+    near = verified(by_fingerprint(brief), brief, docs, sent)
+
+    def rooted(links: DataFrame) -> DataFrame:
+        return few_or_shuffled(stored(components(links).select(c("node").alias("sid"), "root"), "roots"))
+
+    roots = rooted(near)
+    own = rows.select("__key", "sid", "n", "prefix").join(few_or_shuffled(stored(brief.select("__key", "sid"), "firsts")), ["__key", "sid"]).join(roots, "sid", "left")
+    entries = own.select("sid", "n", F.coalesce("root", "sid").alias("root"), F.posexplode("prefix").alias("pos", "word"))
+    entries = entries.select("word", "sid", "root", (c("n") * F.lit(1 << 32) + c("pos")).alias("np")).repartition("word")
+    lists = entries.groupBy("word").agg(F.count("*").alias("many"), F.min(F.struct("sid", "root", "np")).alias("first"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").drop("lo", "hi")
     met = stored(entries.join(lists, "word"), "entries")
-    early = met.where((c("sid") > c("first.sid")) & _close(c("np"), c("first.np"))).select(c("first.sid").alias("a"), c("sid").alias("b")).distinct()
-    near = verified(early, brief, docs, sent)
-    roots = components(near).select(c("node").alias("sid"), "root")
-    rest = met.where((c("many") > 2) & (c("sid") > c("first.sid"))).join(few_or_shuffled(stored(roots, "roots")), "sid", "left").select("word", "sid", "np", F.coalesce("root", "sid").alias("root"))
+    early = met.where((c("root") != c("first.root")) & _close(c("np"), c("first.np"))).select(c("first.sid").alias("a"), c("sid").alias("b")).distinct()
+    near = near.unionByName(verified(early, brief, docs, sent))
+    roots = rooted(near)
+    rest = met.where((c("many") > 2) & (c("sid") > c("first.sid"))).drop("root").join(roots, "sid", "left").select("word", "sid", "np", F.coalesce("root", "sid").alias("root"))
     # Of a list whose sets are connected already nothing is left to compare.
     open_ = rest.groupBy("word").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("word")
     rest = stored(rest.join(open_, "word", "left_semi"), "rest")
@@ -182,13 +215,13 @@ def one_of_each(docs: DataFrame) -> DataFrame:
     Words lie between ASCII white space, A-Z count as a-z. Texts without words, null or not, are alike.
     """
     names = docs.columns
-    keyed = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("__key"), "text")
+    keyed = docs.select("doc_id", row_key(F.col("doc_id"), F.col("text")).alias("__key"), "text")
     sent = docs.sparkSession.sparkContext.broadcast(shingle_ranks(keyed))  # a number for each bucket
     rows = stored(nodes(keyed, sent), "nodes")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "__key")).alias("x")
-    brief = stored(rows.groupBy("sid").agg(first, F.first("n").alias("n"), *(F.first(b).alias(b) for b in _LANES)).select("sid", "x", F.col("x.__key").alias("__key"), "n", *_LANES), "brief")
+    brief = stored(rows.groupBy("sid").agg(first, *(F.first(b).alias(b) for b in ("n", "fp", *_LANES))).select("sid", "x", F.col("x.__key").alias("__key"), "n", "fp", *_LANES), "brief")
     roots = components(links(rows, brief, keyed, sent)).select(F.col("node").alias("sid"), "root")
     stays = stored(brief.join(roots, "sid", "left").groupBy(F.coalesce("root", "sid").alias("root")).agg(F.min("x").alias("x")).select(F.col("x.__key").alias("__key")), "stays")
     discard(rows)
-    whole = docs.select(F.xxhash64("doc_id", "text").alias("__key"), F.struct(*(F.col(f"`{c}`") for c in names)).alias("__row"))
+    whole = docs.select(row_key(F.col("doc_id"), F.col("text")).alias("__key"), F.struct(*(F.col(f"`{c}`") for c in names)).alias("__row"))
     return whole.join(few_or_shuffled(stays), "__key", "left_semi").dropDuplicates(["__key"]).select("__row.*")

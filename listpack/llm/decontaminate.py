@@ -14,7 +14,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_ROWS, lower_ascii, stored, table
+from .common import BROADCAST_ROWS, lower_ascii, row_key, stored, table
 
 WINDOW, SHINGLE = 10, 5
 #: A counted benchmark of up to BROADCAST_ROWS shingles and so many bytes is broadcast; a larger one is shuffled.
@@ -60,7 +60,7 @@ class Benchmark:
 
     def occurrences(self, docs: DataFrame) -> DataFrame:
         """(doc_id, __key, pos, h, token, n_words): the places of the benchmark's shingles, from 1, and a row with pos 0 for each row of docs (doc_id, text)."""
-        w = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("__key"), F.array_prepend(words(F.col("text")), "").alias("w"))
+        w = docs.select("doc_id", row_key(F.col("doc_id"), F.col("text")).alias("__key"), F.array_prepend(words(F.col("text")), "").alias("w"))
         # The outer form of the generator: the inner one makes the optimizer tokenise again to filter out empty arrays.
         at = w.select("doc_id", "__key", "w", F.posexplode_outer("w").alias("pos", "word"))
         n_words, parts = (F.size("w") - 1).cast("long"), []
@@ -130,7 +130,7 @@ def clean(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:
     """docs without the rows in which a benchmark window occurs; columns as they were."""
     b = Benchmark(items, window)
     dirty = stored(b.hits(b.occurrences(docs.select("doc_id", "text"))).select("__key").distinct(), "dirty")
-    whole = docs.select(F.xxhash64("doc_id", "text").alias("__key"), F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("__row"))
+    whole = docs.select(row_key(F.col("doc_id"), F.col("text")).alias("__key"), F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("__row"))
     return whole.join(dirty, "__key", "left_anti").select("__row.*")
 
 

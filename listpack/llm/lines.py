@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytehash import Spans, buffers, chunks, mix
-from .common import discard, few_or_shuffled, small_or_shuffled, stored, table
+from .common import discard, few_or_shuffled, row_key, small_or_shuffled, stored, table
 from .sharding import numbered
 
 #: Similarity as a fraction, buckets of the counts, and bytes tokenised at once.
@@ -208,8 +208,8 @@ def without_later_lines(docs: DataFrame, keep: list[str]) -> DataFrame:
     """
     import pyarrow as pa
 
-    keyed = docs.select(*keep, F.xxhash64("doc_id", "text").alias("__key"), "text")
-    source = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("__key"), "text")
+    keyed = docs.select(*keep, row_key(F.col("doc_id"), F.col("text")).alias("__key"), "text")
+    source = docs.select("doc_id", row_key(F.col("doc_id"), F.col("text")).alias("__key"), "text")
     gone = stored(later_lines(source).groupBy("__key").agg(F.collect_set("line").alias("gone")), "gone")
     joined = keyed.join(small_or_shuffled(gone, "gone"), "__key", "left").select(*keep, "text", "gone")
 

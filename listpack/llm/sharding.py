@@ -101,15 +101,16 @@ def numbered(df: DataFrame, order: list[str]) -> tuple[DataFrame, list[int], int
 def shard(docs: DataFrame, n_shards: int = 8, seed: int = 7) -> DataFrame:
     """docs with `shard` (int, 0 to n_shards - 1) and `slot` (long, gapless from 0 in each shard).
 
-    Row numbers follow (doc_id, text hash, size), nulls first, so that input order and partitioning do not
-    matter. Rows equal in all of these are exchangeable. Null or repeated doc_ids and null texts are rows like any others; an empty
-    table gives an empty one; columns already called shard or slot are replaced.
+    Row numbers follow (doc_id, a hash of the text, a hash of the whole row), nulls first, so that input order and partitioning do not
+    matter; only rows equal in all columns are exchangeable. Null or repeated doc_ids and null texts are rows like any others; an empty
+    table gives an empty one; columns already called shard or slot are replaced, any others come through as they were.
     """
-    kept = docs.drop("shard", "slot", "__part", "__at", "__h", "__b")
-    wide = kept.withColumn("__h", F.xxhash64("text")).withColumn("__b", F.octet_length("text"))
-    rows, offsets, total = numbered(wide, ["doc_id", "__h", "__b"])
-    starts, names = np.array(offsets or [0], dtype=np.int64), kept.columns
-    schema = T.StructType([*kept.schema.fields, T.StructField("shard", T.IntegerType()), T.StructField("slot", T.LongType())])
+    names = [c for c in docs.columns if c not in ("shard", "slot")]
+    whole = F.struct(*(F.col(f"`{c}`") for c in names))
+    wide = docs.select(F.col("doc_id").alias("d"), F.xxhash64("text").alias("t"), F.xxhash64(F.to_json(whole, {"ignoreNullFields": "false"})).alias("w"), whole.alias("row"))
+    rows, offsets, total = numbered(wide, ["d", "t", "w"])
+    starts = np.array(offsets or [0], dtype=np.int64)
+    schema = T.StructType([wide.schema["row"], T.StructField("shard", T.IntegerType()), T.StructField("slot", T.LongType())])
 
     def place(parts: Iterator) -> Iterator:
         import pyarrow as pa
@@ -117,10 +118,9 @@ def shard(docs: DataFrame, n_shards: int = 8, seed: int = 7) -> DataFrame:
         for batch in parts:
             at = starts[batch.column("__part").to_numpy()] + batch.column("__at").to_numpy()
             p = permute(at, total, seed)
-            arrays = [*(batch.column(c) for c in names), pa.array((p % n_shards).astype(np.int32)), pa.array(p // n_shards)]
-            yield pa.RecordBatch.from_arrays(arrays, names=[*names, "shard", "slot"])
+            yield pa.RecordBatch.from_arrays([batch.column("row"), pa.array((p % n_shards).astype(np.int32)), pa.array(p // n_shards)], names=["row", "shard", "slot"])
 
-    return rows.mapInArrow(place, schema)
+    return rows.select("row", "__part", "__at").mapInArrow(place, schema).select("row.*", "shard", "slot")
 
 
 def narrow(docs: DataFrame) -> DataFrame:

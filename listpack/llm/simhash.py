@@ -120,17 +120,6 @@ def near_duplicates(docs: DataFrame, keep: list[str], width: int = WIDTH) -> Dat
     return rows.join(groups(rows).select("fp", "component_id"), "fp").select(*keep, "fp", "component_id")
 
 
-def one_of_each(docs: DataFrame, width: int = WIDTH) -> DataFrame:
-    """docs without near-duplicates: of each component the row with the smallest doc_id stays (null doc_ids come last;
-    of rows with equal doc_ids one stays). Columns as they were."""
-    names = docs.columns
-    rows = stored(fingerprints(docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("__key")), ["doc_id", "__key"], width), "fingerprints")
-    first = rows.groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", "__key")).alias("x"))
-    stays = first.join(groups(rows), "fp").groupBy("root").agg(F.min("x").alias("x")).select(F.col("x.__key").alias("__key"))
-    whole = docs.select(F.xxhash64("doc_id", "text").alias("__key"), F.struct(*(F.col(f"`{c}`") for c in names)).alias("__row"))
-    return whole.join(stays, "__key", "left_semi").dropDuplicates(["__key"]).select("__row.*")
-
-
 def op2_simhash_components(spark, sf_dir: str) -> DataFrame:
     found = near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"), [])
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")

@@ -17,7 +17,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import PLAIN_WORD, table
+from .common import PLAIN_WORD, stored, table
 
 TRAIN_ROWS, FEATURES, PENALTY, RIDGE, STEPS = 20_000, 1_000, 4.0, 1e-3, 400
 FOLDS = 5
@@ -100,18 +100,16 @@ class Toxicity:
         return float(1 / (1 + np.exp(-np.clip(z, -30, 30))))
 
     def scored(self, docs: DataFrame, keep: list[str]) -> DataFrame:
-        """The columns `keep` and score."""
+        """The columns `keep` and score, a row for each row of docs. Only texts reach Python; a null text counts as empty, repeated rows score alike."""
         model = self
 
-        def run(batches: Iterator) -> Iterator:
+        @F.arrow_udf("double")
+        def score(texts):
             import pyarrow as pa
 
-            for batch in batches:
-                s = np.fromiter((model.score_text(t.as_py()) for t in batch.column("text")), dtype=np.float64, count=batch.num_rows)
-                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(s)], names=[*keep, "score"])
+            return pa.array(np.fromiter((model.score_text(t.as_py()) for t in texts), dtype=np.float64, count=len(texts)))
 
-        wanted = docs.select(*dict.fromkeys([*keep, "text"]))
-        return wanted.mapInArrow(run, wanted.select(*keep, F.lit(0.0).alias("score")).schema)
+        return docs.select(*keep, score(F.col("text")).alias("score"))
 
 
 def fold(doc_id) -> F.Column:
@@ -120,10 +118,11 @@ def fold(doc_id) -> F.Column:
 
 def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS, features: int = FEATURES, penalty: float = PENALTY, identity=IDENTITY) -> Toxicity:
     """Learns from the labelled rows outside fold 0. Null labels and labels without a document are not used; without any, or with
-    one class only, every score is that of the prior."""
+    one class only, every score is that of the prior. Of documents that share a doc_id the least text counts, once for each of its labels."""
     wanted = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & (fold(F.col("doc_id")) != 0)).select("doc_id", "toxic").distinct()
     sample = wanted.orderBy(F.xxhash64("doc_id"), "toxic").limit(train_rows)
-    texts = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("doc_id", F.col("toxic").cast("int").alias("toxic"), "text")  # at most train_rows
+    texts = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("doc_id", F.col("toxic").cast("int").alias("toxic"), "text")  # at most train_rows labels
+    texts = stored(texts.groupBy("doc_id", "toxic").agg(F.min("text").alias("text")), "labelled")
     import pyarrow as pa
 
     swap = swaps(identity)
@@ -160,28 +159,35 @@ def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS, featur
     def rows(batches: Iterator) -> Iterator:
         for batch in batches:
             out = []
-            for i, y, t in zip(batch.column("doc_id").to_pylist(), batch.column("toxic").to_pylist(), batch.column("text")):
+            for t in batch.column("text"):
                 words = counted(t.as_py())
-                out.append((str(i), 0, int(bool(y)), vector(words, places, len(places))))
+                turned: Counter = Counter()
                 if any(w in swap for w in words):
-                    turned: Counter = Counter()
                     for w, c in words.items():
                         turned[swap.get(w, w)] += c
-                    out.append((str(i), 1, int(bool(y)), vector(turned, places, len(places))))
-            at = [np.flatnonzero(x) for *_, x in out]
-            arrays = [pa.array([r[0] for r in out], pa.string()), pa.array([r[1] for r in out], pa.int32()), pa.array([r[2] for r in out], pa.int32())]
-            arrays += [pa.array([a.astype(np.int32) for a in at], pa.list_(pa.int32())), pa.array([r[3][a] for r, a in zip(out, at)], pa.list_(pa.float32()))]
-            yield pa.RecordBatch.from_arrays(arrays, names=["id", "turn", "y", "at", "x"])
-
-    found = texts.mapInArrow(rows, "id string, turn int, y int, at array<int>, x array<float>").toArrow().combine_chunks()  # at most 2 * train_rows short vectors
-    order = found.append_column("row", pa.array(range(found.num_rows))).sort_by([(c, "ascending") for c in ("id", "y", "turn", "row")])["row"].to_numpy()
-    sizes, flat = np.array(found["at"].combine_chunks().value_lengths().to_numpy(zero_copy_only=False)), [found[c].combine_chunks().flatten().to_numpy() for c in ("at", "x")]
-    dense, place = np.zeros((len(order), len(places) + 1), dtype=np.float32), np.empty(len(order), dtype=np.int64)
-    place[order] = np.arange(len(order))
-    dense[np.repeat(place, sizes), flat[0]] = flat[1]
-    turn, y = found["turn"].to_numpy()[order], found["y"].to_numpy()[order].astype(np.float64)
-    pairs = np.flatnonzero(turn == 1)
-    return Toxicity(places, fit_weights(dense[turn == 0], y[turn == 0], dense[pairs - 1], dense[pairs], penalty))
+                out.append([vector(words, places, len(places)), vector(turned, places, len(places)) if turned else np.zeros(0, dtype=np.float32)])
+            arrays = [batch.column("doc_id").cast(pa.string()), batch.column("toxic").cast(pa.int32())]
+            for side in (0, 1):
+                at = [np.flatnonzero(x[side]) for x in out]
+                arrays += [pa.array([a.astype(np.int32) for a in at], pa.list_(pa.int32())), pa.array([x[side][a] for x, a in zip(out, at)], pa.list_(pa.float32()))]
+            yield pa.RecordBatch.from_arrays(arrays, names=["id", "y", "at", "x", "at2", "x2"])
+
+    found = texts.mapInArrow(rows, "id string, y int, at array<int>, x array<float>, at2 array<int>, x2 array<float>").toArrow().combine_chunks()  # train_rows short vectors, each beside its swapped copy
+    found = found.sort_by([("id", "ascending"), ("y", "ascending")]).combine_chunks()
+
+    def dense(at: str, x: str) -> tuple[np.ndarray, np.ndarray]:
+        sizes = found[at].combine_chunks().value_lengths().to_numpy(zero_copy_only=False)
+        flat = [found[c].combine_chunks().flatten().to_numpy() for c in (at, x)]
+        some = np.flatnonzero(sizes)
+        out, row = np.zeros((len(some), len(places) + 1), dtype=np.float32), np.repeat(np.arange(len(some)), sizes[some])
+        out[row, flat[0]] = flat[1]
+        return out, some
+
+    # A text without words has no vector; its label still counts in the prior.
+    (own, some), (turned, pairs) = dense("at", "x"), dense("at2", "x2")
+    y, place = found["y"].to_numpy().astype(np.float64), np.full(found.num_rows, -1)
+    place[some] = np.arange(len(some))
+    return Toxicity(places, fit_weights(own, y[some], own[place[pairs]], turned, penalty))
 
 
 def civil(docs: DataFrame, labels: DataFrame) -> DataFrame:

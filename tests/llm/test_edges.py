@@ -140,8 +140,6 @@ def test_near_duplicates_of_odd_rows(spark, odd, none):
     assert {c for (d, fp), c in got.items() if fp == 0} == {3}
     assert got[2, simhash.near_duplicates(odd, []).where("doc_id = 2").first()["fp"]] == 1
     assert simhash.near_duplicates(none, []).count() == 0
-    kept = simhash.one_of_each(odd)
-    assert kept.where("text is null or trim(text) = ''").count() <= 2 and kept.where("doc_id = 1").count() == 1 and kept.where("doc_id = 6").count() == 1
 
 
 def _kept_of_similar(docs):
