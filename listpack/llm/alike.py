@@ -139,14 +139,18 @@ def _close(p, q):
     return (F.least(nx, ny) * DENOMINATOR >= F.greatest(nx, ny) * NUMERATOR) & (F.least(nx - place(p), ny - place(q)) >= _need(nx, ny))
 
 
+def _apart(p: str, q: str, r: str, t: str):
+    """How many of 256 parities differ: those of the columns p + lane + q and r + lane + t."""
+    return sum((F.bit_count(F.col(f"{p}{b}{q}").bitwiseXOR(F.col(f"{r}{b}{t}"))) for b in _LANES), F.lit(0))
+
+
 def verified(pairs: DataFrame, brief: DataFrame, docs: DataFrame, sent) -> DataFrame:
     """The pairs (a, b) of sets that are similar enough, by the parities and then by the shingles, read from one document of each set."""
     import pyarrow as pa
 
     c = F.col
     side = lambda x: brief.select(c("sid").alias(x), c("__key").alias(f"k{x}"), c("n").alias(f"n{x}"), *(c(b).alias(f"{b}{x}") for b in _LANES))
-    apart = sum((F.bit_count(c(f"{b}a").bitwiseXOR(c(f"{b}b"))) for b in _LANES), F.lit(0))
-    likely = pairs.join(side("a"), "a").join(side("b"), "b").where(apart <= c("na") + c("nb") - 2 * _need(c("na"), c("nb")))
+    likely = pairs.join(side("a"), "a").join(side("b"), "b").where(_apart("", "a", "", "b") <= c("na") + c("nb") - 2 * _need(c("na"), c("nb")))
     likely = stored(likely.select("a", "b", "ka", "kb"), "likely")
     asked = stored(likely.select(c("ka").alias("__key"), c("a").alias("sid")).unionByName(likely.select(c("kb").alias("__key"), c("b").alias("sid"))).groupBy("__key").agg(F.collect_set("sid").alias("ask")), "asked")
 
@@ -199,10 +203,12 @@ def links(rows: DataFrame, brief: DataFrame, docs: DataFrame, sent) -> DataFrame
     rest = met.where((c("many") > 2) & (c("sid") > c("first.sid"))).drop("root").join(roots, "sid", "left").select("word", "sid", "np", F.coalesce("root", "sid").alias("root"))
     # Of a list whose sets are connected already nothing is left to compare.
     open_ = rest.groupBy("word").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("word")
-    rest = stored(rest.join(open_, "word", "left_semi"), "rest")
+    # The parities come along, so that the join itself refutes most pairs of a group of copies that are not similar.
+    rest = stored(rest.join(open_, "word", "left_semi").join(brief.select("sid", *_LANES), "sid"), "rest")
     x, y = rest.alias("x"), rest.alias("y")
     meet = (c("x.word") == c("y.word")) & (c("x.sid") < c("y.sid")) & (c("x.root") != c("y.root"))
-    late = x.join(y, meet & _close(c("x.np"), c("y.np"))).select(c("x.sid").alias("a"), c("y.sid").alias("b")).distinct()
+    nx, ny = F.shiftright(c("x.np"), 32), F.shiftright(c("y.np"), 32)
+    late = x.join(y, meet & _close(c("x.np"), c("y.np")) & (_apart("x.", "", "y.", "") <= nx + ny - 2 * _need(nx, ny))).select(c("x.sid").alias("a"), c("y.sid").alias("b")).distinct()
     more = verified(late, brief, docs, sent)
     discard(met, rest)
     return near.unionByName(more)
