@@ -5,6 +5,7 @@ Values are integers of 1 or more; word, byte and block coders store them less on
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
 
 import numpy as np
@@ -117,8 +118,12 @@ def _ones(n: np.ndarray) -> np.ndarray:
 
 
 def code_fields(x: np.ndarray, code: str, arg: int = 0) -> list[tuple[np.ndarray, np.ndarray]]:
-    """The fields of each value's codeword: unary, gamma, delta, zeta (arg k) or golomb (arg m)."""
+    """The fields of each value's codeword: unary, gamma, delta, zeta (arg k), golomb (arg m) or fixed (arg bits, for 1 to 2^arg)."""
     x = np.asarray(x, dtype=np.int64)
+    if code == "fixed":
+        if len(x) and int(x.max()) > 1 << arg:
+            raise ValueError(f"{int(x.max())} does not fit {arg} bits")
+        return [(x - 1, np.full(len(x), arg, dtype=np.int64))]
     one = lambda n: [(_ones(np.minimum(n, 62)), n)]
     if code == "unary":
         return one(x)
@@ -162,12 +167,12 @@ def code_encode(x: np.ndarray, code: str, arg: int = 0) -> tuple[bytes, int]:
     return pack(values, widths), int(widths.sum())
 
 
-def codewords(data: bytes, code: str, arg: int = 0) -> tuple[np.ndarray, np.ndarray]:
-    """The value and the length of the codeword that would begin at each bit."""
+def codewords(data: bytes, code: str, arg: int = 0, places: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """The value and the length of the codeword that would begin at each bit, or at some of them."""
     r = Reader(data)
     n = len(r.bits)
-    at, zero = np.arange(n), r.zeros()
-    first = np.minimum(zero - at + 1, 2 * n + 1)
+    at = np.arange(n) if places is None else places
+    first = np.minimum(r.zeros()[at] - at + 1, 2 * n + 1)
     if code == "unary":
         return first, first
 
@@ -188,7 +193,7 @@ def codewords(data: bytes, code: str, arg: int = 0) -> tuple[np.ndarray, np.ndar
         v, w = _read_minbin(tail, at + first, size)
         return low + v, first + w
     if code == "golomb":
-        v, w = _read_minbin(tail, at + first, np.full(n, arg, dtype=np.int64))
+        v, w = _read_minbin(tail, at + first, np.full(len(at), arg, dtype=np.int64))
         return (first - 1) * arg + v + 1, first + w
     raise ValueError(f"no such code: {code}")
 
@@ -201,27 +206,80 @@ def _read_minbin(tail: Callable, start: np.ndarray, r: np.ndarray) -> tuple[np.n
     return np.where(low, v, w - short), np.where(low, k, k + 1)
 
 
+def chase(follow: np.ndarray, n: int, first: int = 0) -> np.ndarray:
+    """The first n places of the walk first, follow[first], follow[follow[first]], ...: the walk of every 2^LEAP-th place is made step by step, the
+    places between by doubling. The last place of `follow` has to lead to itself, and the walk may end there early."""
+    leaps, stop = [follow], len(follow) - 1
+    while len(leaps) <= LEAP and 1 << len(leaps) <= n:
+        leaps.append(leaps[-1][leaps[-1]])
+    far, top, at, p = leaps[-1], len(leaps) - 1, [first], first
+    while len(at) << top < n and (p := int(far[p])) != stop:
+        at.append(p)
+    out = np.array(at, dtype=follow.dtype)
+    for k in range(top - 1, -1, -1):
+        out = np.stack([out, leaps[k][out]], 1).ravel()
+    return out[:n]
+
+
+#: Doublings of a walk over codewords, and the bits that one look into a table decodes.
+LEAP, TABLE_BITS = 6, 16
+#: Bytes of a stream that are looked at together, so that what is known of each bit stays in a core's cache, and bytes read beyond them.
+WINDOW, BEYOND = 8192, 32
+
+
 def code_decode(data: bytes, n: int, code: str, arg: int = 0) -> np.ndarray:
-    """Values from codewords: all starts are tried at once, then the real ones are followed from the first."""
+    """Values from codewords: a table of 2^16 heads gives value and length of every codeword that ends within 16 bits; only longer ones are read field by field."""
     if not n:
         return np.zeros(0, dtype=np.int64)
-    values, lengths = codewords(data, code, arg)
-    follow = (np.arange(len(lengths)) + lengths).tolist()
-    at, p = [0] * n, 0
-    for i in range(n):
-        at[i] = p
-        p = follow[p] if p < len(follow) else p
-    return values[np.array(at)]
-
-
-def prefix_table(code: str, arg: int = 0, width: int = 16) -> tuple[np.ndarray, np.ndarray]:
+    if code == "fixed":
+        return Reader(data).field(np.arange(n) * arg, np.full(n, arg)) + 1
+    out, bit, beyond, left = [], 0, BEYOND, n
+    while left:
+        lo = bit >> 3
+        at, values = _starts(data[lo : lo + WINDOW + beyond], left, code, arg, first=bit & 7)
+        if lo + WINDOW + beyond < len(data):
+            whole = int(np.searchsorted(at, 8 * WINDOW))
+            if whole == len(at) and whole < left:  # a codeword reaches past what was read
+                beyond *= 4
+                continue
+            bit, at, values = (8 * lo + int(at[whole]) if whole < len(at) else 0), at[:whole], values[:whole]
+        elif len(at) < left:
+            raise ValueError("the stream ends before the list")
+        out.append(values)
+        left -= len(values)
+    return np.concatenate(out)
+
+
+def _starts(data: bytes, most: int, code: str, arg: int, lists: np.ndarray | None = None, first: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """The bits where the codewords of a walk from the bit `first` begin, `most` of them at most, and their values. lists: bits that no codeword reaches across, the last is the end."""
+    values, lengths = prefix_table(code, arg)
+    raw = np.concatenate([np.frombuffer(data, np.uint8), np.zeros(2, np.uint8)]).astype(np.uint32)
+    three = raw[:-2] << np.uint32(16) | raw[1:-1] << np.uint32(8) | raw[2:]
+    heads = (three[:, None] >> np.arange(8, 0, -1, dtype=np.uint32)).ravel() & np.uint32(0xFFFF)
+    bits = len(heads)
+    size = lengths[heads]
+    long = np.flatnonzero(size == 0)
+    own, sizes = codewords(data, code, arg, long) if len(long) else (values[:0], lengths[:0])
+    size[long] = np.minimum(sizes, bits)
+    follow = np.empty(bits + 1, dtype=np.int32 if bits < 1 << 30 else np.int64)
+    follow[-1] = bits
+    np.minimum(np.arange(bits) + size, bits if lists is None else np.repeat(lists[1:], np.diff(lists)), out=follow[:-1], casting="unsafe")
+    at = chase(follow, most, first)
+    at = at[at < bits]
+    out = values[heads[at]]
+    if len(long):
+        spot = np.minimum(np.searchsorted(long, at), len(long) - 1)
+        out = np.where(long[spot] == at, own[spot], out)
+    return at, out
+
+
+@functools.lru_cache(maxsize=16)
+def prefix_table(code: str, arg: int = 0, width: int = TABLE_BITS) -> tuple[np.ndarray, np.ndarray]:
     """Value and length of the codeword at the head of every `width`-bit word; length 0 where it does not end in the word."""
     words = np.arange(1 << width, dtype=np.uint32) << np.uint32(32 - width)
     data = np.zeros((1 << width, 24), np.uint8)
     data[:, :4] = words.astype(">u4").view(np.uint8).reshape(-1, 4)
-    starts = np.arange(1 << width) * 192
-    values, lengths = codewords(data.tobytes(), code, arg)
-    v, n = values[starts], lengths[starts]
+    v, n = codewords(data.tobytes(), code, arg, np.arange(1 << width) * 192)
     return np.where(n <= width, v, 0), np.where(n <= width, n, 0)
 
 
@@ -346,21 +404,50 @@ def dp_layered(w: np.ndarray, m1: np.ndarray, m2: np.ndarray, max_k: int) -> int
     return cost[n]
 
 
-def dp_approx(w: np.ndarray, m1: np.ndarray, m2: np.ndarray, max_k: int, eps: float = 0.05) -> int:
-    """At most 1 + eps times the optimum, for code lengths that never fall: of the blocks ending at a place only the longest of each cost class is tried."""
-    n = len(w)
-    cost = [0] * (n + 1)
-    for i in range(1, n + 1):
-        best, top, limit, held = FAR, 0, -1.0, None
-        for k in range(1, min(max_k, i) + 1):
-            top = max(top, int(w[i - k]))
-            c = int(m1[top + 1]) + int(m2[k]) + k * top
-            if c > limit:
-                best = min(best, held if held is not None else FAR)
-                limit = c * (1 + eps)
-            held = cost[i - k] + c
-        cost[i] = int(min(best, held))
-    return cost[n]
+def dp_approx(widths: list[np.ndarray], m1: np.ndarray, m2: np.ndarray, max_k: int, eps: float = 0.05) -> np.ndarray:
+    """Costs of partitions that are at most 1 + eps times the optimum, for code lengths that never fall; many lists in step.
+
+    Block costs are put into classes whose bounds grow by 1 + eps. Costs of prefixes never fall, so of the blocks of a class that end at a place
+    the longest is as good as any, up to 1 + eps. Its start only moves right as the end does, so each class keeps one start for each list, and a place costs
+    as many steps as there are classes, whatever max_k is. The largest width of a block comes from maxima of two overlapping stretches of 2^p values."""
+    if not widths:
+        return np.zeros(0, dtype=np.int64)
+    w, order, n = _matrix(widths)
+    most, lists = w.shape
+    max_k = max(1, min(max_k, most))
+    m1, m2 = np.asarray(m1, dtype=np.int64), np.asarray(m2, dtype=np.int64)
+    top = int(w.max(initial=0))
+    first, last = float(m1[1] + m2[1]), float(m1[top + 1] + m2[max_k] + max_k * top)
+    bounds = [first]
+    while bounds[-1] < last:
+        bounds.append(max(bounds[-1] + 1, bounds[-1] * (1 + eps)))
+    limit = np.floor(np.array(bounds)).astype(np.int64)[:, None]
+    maxima = [w]
+    while 2 << (len(maxima) - 1) <= max_k:
+        half = 1 << (len(maxima) - 1)
+        wide = maxima[-1].copy()
+        wide[half:] = np.maximum(wide[half:], maxima[-1][:-half])
+        maxima.append(wide)  # the largest of the 2^p values that end here
+    maxima, power = np.stack(maxima), np.array([0, *((k.bit_length() - 1) for k in range(1, max_k + 1))])
+    cost, start, each = np.zeros((most + 1, lists), dtype=np.int64), np.zeros((len(bounds), lists), dtype=np.int64), np.arange(lists)[None, :]
+    live = np.searchsorted(-n, -np.arange(1, most + 1), side="right")
+    for i in range(1, most + 1):
+        m = live[i - 1]
+        j = np.maximum(start[:, :m], i - max_k)
+        while True:
+            k = i - j
+            p = power[k]
+            b = np.maximum(maxima[p, i - 1, each[:, :m]], maxima[p, j + (1 << p) - 1, each[:, :m]])
+            c = m1[b + 1] + m2[k] + k * b
+            over = (c > limit) & (k > 1)
+            if not over.any():
+                break
+            j = j + over
+        start[:, :m] = j
+        cost[i, :m] = np.where(c <= limit, cost[j, each[:, :m]] + c, FAR).min(0)
+    out = np.zeros(lists, dtype=np.int64)
+    out[order] = cost[n, np.arange(lists)]
+    return out
 
 
 def piece_matrix(halo: np.ndarray, w: np.ndarray, lens: tuple[int, ...], head: int) -> np.ndarray:
@@ -379,6 +466,14 @@ def piece_matrix(halo: np.ndarray, w: np.ndarray, lens: tuple[int, ...], head: i
     return cells[:, -reach:]
 
 
+def join_matrices(matrices: list[np.ndarray]) -> np.ndarray:
+    """The (min, +) product of the matrices of neighbouring pieces, in order: the matrix of the pieces together."""
+    out = matrices[0]
+    for m in matrices[1:]:
+        out = np.minimum(np.stack([(row[:, None] + m).min(0) for row in out]), FAR)
+    return out
+
+
 def chain(matrices: list[np.ndarray]) -> int:
     """The cost of a list from the matrices of its pieces in order."""
     if not matrices:
@@ -454,12 +549,20 @@ def ungrouped(data: bytes, widths: np.ndarray, word: int = 32) -> np.ndarray:
     return out
 
 
-def obp_encode(values: list[np.ndarray], codec: str, layout: str = "grouped", word: int = 32, lens=None) -> list[dict]:
-    """`obp_plain` packs values less one; `obp_resid` packs bit lengths less one and appends each value without its top bit."""
+def fields_of(coded: list[np.ndarray], resid: bool, tops=None) -> list[int]:
+    """The width of each list's block width fields: from its own values as coded, or from a given largest value."""
+    if tops is None:
+        return [field_width(int(c.max(initial=1))) for c in coded]
+    return [field_width(int(t).bit_length() if resid else int(t)) for t in tops]
+
+
+def obp_encode(values: list[np.ndarray], codec: str, layout: str = "grouped", word: int = 32, lens=None, tops=None) -> list[dict]:
+    """`obp_plain` packs values less one; `obp_resid` packs bit lengths less one and appends each value without its top bit. tops: the
+    values that the width fields have to allow for, where pieces of a longer list share its largest value."""
     resid = codec == "obp_resid"
     lens = tuple(lens or (RESID_LENS if resid else PLAIN_LENS))
     coded = [blen(v) if resid else v for v in values]
-    field = [field_width(int(c.max(initial=1))) for c in coded]
+    field = fields_of(coded, resid, tops)
     widths = [clog(c) for c in coded]
     totals, blocks = dp_set(widths, lens, np.array(field) + 3)
     out, index = [], {k: i for i, k in enumerate(sorted(lens))}
@@ -517,6 +620,52 @@ def obp_decode(n: int, codec: str, field: int, header: bytes, payload: bytes, re
     return np.int64(1) << (c - 1) | low
 
 
+def encode_given(x: np.ndarray, blocks: np.ndarray, m1: tuple[str, int], m2: tuple[str, int], layout: str = "grouped", word: int = 32) -> dict:
+    """A list in given blocks, with any coders of widths (m1, for b + 1) and of lengths (m2). grouped: the header is all widths, padded to a byte, then all lengths;
+    interleaved: width, length and values of one block after the other, with no header."""
+    b = block_widths(clog(x), blocks)
+    per_value, pad = np.repeat(b, blocks), 0
+    widths, lengths = code_fields(b + 1, *m1), code_fields(blocks, *m2)
+    bits1, bits2 = (int(sum(w.sum() for _, w in f)) if len(b) else 0 for f in (widths, lengths))
+    if layout == "grouped":
+        header = code_encode(b + 1, *m1)[0] + code_encode(blocks, *m2)[0]
+        payload, pad = grouped(x - 1, per_value, word)
+    else:
+        header, of = b"", np.repeat(np.arange(len(b)), blocks)
+        heads = [*widths, *lengths]
+        place = np.concatenate([np.arange(len(b)) * (len(heads) + 1) + i for i in range(len(heads))] + [of * (len(heads) + 1) + len(heads)])
+        order = np.argsort(place, kind="stable")
+        values, sizes = (np.concatenate([*(f[i] for f in heads), last])[order] for i, last in ((0, x - 1), (1, per_value)))
+        if len(sizes) and int(sizes.max()) > 62:
+            raise ValueError("a code of more than 62 bits stands in no header")
+        payload = pack(values, sizes)
+    return {"header": header, "payload": payload, "blocks": len(b), "m1": bits1, "m2": bits2, "body": int((b * blocks).sum()), "pad": pad}
+
+
+def decode_given(n: int, blocks: int, header: bytes, payload: bytes, m1: tuple[str, int], m2: tuple[str, int], layout: str = "grouped", word: int = 32) -> np.ndarray:
+    """The list of n values in so many blocks, back from encode_given."""
+    if not n:
+        return np.zeros(0, dtype=np.int64)
+    if layout == "grouped":
+        b = code_decode(header, blocks, *m1) - 1
+        cut = -(-int(code_bits(b + 1, *m1).sum()) // 8)
+        k = code_decode(header[cut:], blocks, *m2)
+        return ungrouped(payload, np.repeat(b, k), word) + 1
+    r, out, i, at = Reader(payload), np.zeros(n, dtype=np.int64), 0, 0
+    both = []
+    for code in (m1, m2):
+        both.append((lambda p, c=code: (r.field(p, np.full(len(p), c[1])) + 1, np.full(len(p), c[1]))) if code[0] == "fixed" else (lambda p, c=code: codewords(payload, *c, p)))
+    while i < n:
+        b, w = both[0](np.array([at]))
+        at += int(w[0])
+        k, w = both[1](np.array([at]))
+        at += int(w[0])
+        size, width = int(k[0]), int(b[0]) - 1
+        out[i : i + size] = r.field(at + np.arange(size) * width, np.full(size, width)) + 1
+        at, i = at + size * width, i + size
+    return out
+
+
 # --- word-aligned, byte-aligned and patched coders -------------------------------------------------------------------
 
 
@@ -629,21 +778,28 @@ def _patch_words(x: np.ndarray, w: np.ndarray, b: int) -> int:
     return 1 << 40 if len(parts) and int(clog(parts).max()) > 28 else 32 * len(words_pick(parts, SIMPLE16)[0])
 
 
-def patched_encode(x: np.ndarray, block: int = 128, best: bool = True, fit: float = 0.9) -> tuple[bytes, int]:
-    """All heads, then the slots of all blocks, then the positions and high parts of exceptions: where each block lies follows from the heads."""
+def patched_encode(x: np.ndarray, block: int = 128, best: bool = True, fit: float = 0.9, exceptions: str = "fixed") -> tuple[bytes, int]:
+    """All heads, then the slots of all blocks, then the positions and high parts of exceptions: where each block lies follows from the heads. exceptions: "fixed"
+    fields, or "simple16" words of the steps between positions and of the high parts, block by block from the next byte on."""
     if not len(x):
         return b"", 0
-    blocks, w, v = np.array([q[:3] for q in patched_blocks(x, block, best, fit)]), clog(x), x - 1
+    blocks, w, v = np.array([q[:3] for q in patched_blocks(x, block, best, fit, exceptions)]), clog(x), x - 1
     own, place = np.arange(len(x)) // block, max(1, (block - 1).bit_length())
     b, top = blocks[own, 0], blocks[own, 1]
     extra = np.flatnonzero(w > b)
-    fields = [blocks.ravel(), v & ((np.int64(1) << b) - 1), np.stack([extra % block, v[extra] >> b[extra]], 1).ravel()]
-    widths = [np.tile([7, 7, PATCH_HEAD - 14], len(blocks)), b, np.stack([np.full(len(extra), place), (top - b)[extra]], 1).ravel()]
+    fields, widths = [blocks.ravel(), v & ((np.int64(1) << b) - 1)], [np.tile([7, 7, PATCH_HEAD - 14], len(blocks)), b]
+    if exceptions == "simple16":
+        parts = [words_encode(p, SIMPLE16) for i, lo in enumerate(range(0, len(x), block)) if len(p := _patch_parts(x[lo : lo + block], w[lo : lo + block], int(blocks[i, 0])))]
+        words = np.concatenate(parts) if parts else np.zeros(0, dtype=np.uint32)
+        sizes = np.concatenate(widths)
+        return pack(np.concatenate(fields), sizes) + words.astype("<u4").tobytes(), int(sizes.sum()) + 32 * len(words)
+    fields.append(np.stack([extra % block, v[extra] >> b[extra]], 1).ravel())
+    widths.append(np.stack([np.full(len(extra), place), (top - b)[extra]], 1).ravel())
     sizes = np.concatenate(widths)
     return pack(np.concatenate(fields), sizes), int(sizes.sum())
 
 
-def patched_decode(data: bytes, n: int, block: int = 128) -> np.ndarray:
+def patched_decode(data: bytes, n: int, block: int = 128, exceptions: str = "fixed") -> np.ndarray:
     if not n:
         return np.zeros(0, dtype=np.int64)
     blocks, place, r = -(-n // block), max(1, (block - 1).bit_length()), Reader(data)
@@ -654,6 +810,15 @@ def patched_decode(data: bytes, n: int, block: int = 128) -> np.ndarray:
     ends = np.cumsum(width)
     out = r.field(blocks * PATCH_HEAD + ends - width, width)
     extra = np.repeat(np.arange(blocks), over)
+    if exceptions == "simple16":
+        parts = words_decode(np.frombuffer(data[-(-(blocks * PATCH_HEAD + int(ends[-1])) // 8) :], "<u4"), SIMPLE16)
+        inner = np.arange(len(extra)) - np.repeat(np.cumsum(over) - over, over)
+        at = 2 * np.repeat(np.cumsum(over) - over, over) + inner
+        steps = np.cumsum(parts[at]) if len(at) else at
+        before = np.repeat(np.concatenate([[0], steps])[np.cumsum(over) - over], over)
+        where = extra * block + steps - before - 1
+        out[where] |= (parts[at + over[extra]] - 1) << b[extra]
+        return out + 1
     size = (place + top - b)[extra]
     at = blocks * PATCH_HEAD + int(ends[-1]) + np.cumsum(size) - size
     where = extra * block + r.field(at, np.full(len(extra), place))
@@ -677,7 +842,8 @@ def _levels(n: int) -> list[tuple[np.ndarray, np.ndarray]]:
 
 
 def midpoint_fields(ids: np.ndarray, universe: int, binary: str = "minimal") -> tuple[np.ndarray, np.ndarray]:
-    """Fields and widths, level by level: each middle value in the range that its bounds and the values beside it leave."""
+    """Fields and widths, level by level: each middle value in the range that its bounds and the values beside it leave. In minimal binary the codewords of a level
+    are cut in two: what all have, whose widths follow from the ranges, and then the last bits of the longer ones, so that a level is read at once."""
     fields, widths = [], []
     padded = np.concatenate([[0], ids, [universe + 1]])
     for a, b in _levels(len(ids)):
@@ -686,10 +852,13 @@ def midpoint_fields(ids: np.ndarray, universe: int, binary: str = "minimal") ->
         r, v = high - low + 1, ids[m] - low
         if binary == "minimal":
             f, w = minbin(v, r)
+            k = blen(r) - 1
+            long = w > k
+            fields += [np.where(long, f >> 1, f), f[long] & 1]
+            widths += [k, np.ones(int(long.sum()), dtype=np.int64)]
         else:
-            f, w = v, clog(r)
-        fields.append(f)
-        widths.append(w)
+            fields.append(v)
+            widths.append(clog(r))
     return (np.concatenate(fields), np.concatenate(widths)) if fields else (np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64))
 
 
@@ -699,25 +868,167 @@ def midpoint_encode(ids: np.ndarray, universe: int, binary: str = "minimal") ->
 
 
 def midpoint_decode(data: bytes, n: int, universe: int, binary: str = "minimal") -> np.ndarray:
-    """The whole list at once; a codeword's length is known only when its range is."""
-    padded, number, at, total = [0] * (n + 1) + [universe + 1], int.from_bytes(data, "big"), 0, len(data) * 8
-    take = lambda width: number >> (total - at - width) & ((1 << width) - 1)
-    for first, last in _levels(n):
-        for a, b in zip(first.tolist(), last.tolist()):
-            m = a + (b - a + 1) // 2
-            low, high = padded[a] + 1 + (m - a), padded[b + 2] - 1 - (b - m)
-            r = high - low + 1
-            k = r.bit_length() - 1
-            if binary == "minimal":
-                short, v = (1 << (k + 1)) - r, take(k)
-                if v >= short:
-                    v, k = take(k + 1) - short, k + 1
-            else:
-                k = (r - 1).bit_length()
-                v = take(k)
-            at += k
-            padded[m + 1] = low + v
-    return np.array(padded[1:-1], dtype=np.int64)
+    """The whole list at once, a level at a time: its ranges are known from the levels above."""
+    padded, at, r = np.zeros(n + 2, dtype=np.int64), 0, Reader(data)
+    padded[n + 1] = universe + 1
+    for a, b in _levels(n):
+        m = a + (b - a + 1) // 2
+        low, high = padded[a] + 1 + (m - a), padded[b + 2] - 1 - (b - m)
+        k = blen(high - low + 1) - 1 if binary == "minimal" else clog(high - low + 1)
+        ends = np.cumsum(k)
+        v = r.field(at + ends - k, k)
+        at += int(ends[-1])
+        if binary == "minimal":
+            short = (np.int64(1) << (k + 1)) - (high - low + 1)
+            long = np.flatnonzero(v >= short)
+            v[long] = 2 * v[long] + r.field(at + np.arange(len(long)), np.ones(len(long), dtype=np.int64)) - short[long]
+            at += len(long)
+        padded[m + 1] = low + v
+    return padded[1:-1]
+
+
+# --- many lists at once: what a task does with a batch, however short its lists are --------------------------------------
+
+
+def joined(parts: list[bytes]) -> tuple[bytes, np.ndarray]:
+    """The parts in one piece and the bit at which each begins; the last number is the end."""
+    return b"".join(parts), 8 * np.concatenate([[0], np.cumsum([len(p) for p in parts], dtype=np.int64)])
+
+
+def ragged(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For rows of so many cells each, the row of every cell and its place in the row."""
+    counts = np.asarray(counts, dtype=np.int64)
+    return np.repeat(np.arange(len(counts)), counts), np.arange(int(counts.sum())) - np.repeat(np.cumsum(counts) - counts, counts)
+
+
+def within(sizes: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """Sums of what stands before each cell in its own row."""
+    ends = np.cumsum(sizes)
+    before = ends - sizes
+    first = np.cumsum(counts) - counts
+    base = np.zeros(len(counts), dtype=np.int64)
+    some = counts > 0
+    base[some] = before[first[some]]
+    return before - np.repeat(base, counts)
+
+
+def read_fields(data: bytes, at: np.ndarray, width: np.ndarray) -> np.ndarray:
+    """Fields at any bits; up to 32 bits wide they lie in two neighbouring words."""
+    if not len(at):
+        return np.zeros(0, dtype=np.int64)
+    if int(width.max()) > 32:
+        return Reader(data).field(at, width)
+    words = np.frombuffer(data + bytes(12 - len(data) % 4), ">u4").astype(np.uint64)
+    wide = words[:-1] << np.uint64(32) | words[1:]
+    masks = (np.uint64(1) << np.arange(33, dtype=np.uint64)) - np.uint64(1)
+    return (wide[at >> 5] >> (64 - (at & 31) - width).astype(np.uint64) & masks[width]).view(np.int64)
+
+
+def ungrouped_many(data: bytes, starts: np.ndarray, counts: np.ndarray, widths: np.ndarray, word: int = 32) -> np.ndarray:
+    """As ungrouped(), for lists of so many values whose groups begin at the bits `starts`."""
+    small, lists = widths.astype(np.uint8), len(counts)
+    each = np.bincount(np.repeat(np.arange(lists) * 64, counts) + widths, minlength=64 * lists).reshape(-1, 64)
+    sizes = -(-each * np.arange(64) // word) * word
+    at = (starts[:, None] + np.cumsum(sizes, 1) - sizes).T.ravel()
+    order, each = np.argsort(small, kind="stable"), each.T.ravel()  # by width, then list by list
+    filled = np.flatnonzero(each)
+    _, rank = ragged(each[filled])
+    size = widths[order]
+    out = np.empty(len(widths), dtype=np.int64)
+    out[order] = read_fields(data, np.repeat(at[filled], each[filled]) + rank * size, size)
+    return out
+
+
+def obp_decode_many(n: np.ndarray, codec: str, fields: np.ndarray, headers: list[bytes], payloads: list[bytes], residuals: list[bytes], word: int = 32, lens=None) -> np.ndarray:
+    """The values of grouped lists, one list after the other."""
+    resid = codec == "obp_resid"
+    lens = np.array(sorted(lens or (RESID_LENS if resid else PLAIN_LENS)))
+    data, starts = joined(headers)
+    size = fields + 3
+    own, i = ragged(np.diff(starts) // size)
+    both = read_fields(data, starts[own] + i * size[own], size[own])
+    k = lens[np.minimum(both & 7, len(lens) - 1)]
+    live = within(k, np.bincount(own, minlength=len(n))) < n[own]  # padding may look like blocks
+    widths = np.repeat(both[live] >> 3, k[live])
+    data, starts = joined(payloads)
+    c = ungrouped_many(data, starts[:-1], n, widths, word) + 1
+    if not resid:
+        return c
+    data, starts = joined(residuals)
+    return np.int64(1) << (c - 1) | ungrouped_many(data, starts[:-1], n, c - 1, word)
+
+
+def code_decode_many(n: np.ndarray, payloads: list[bytes], code: str, arg: int = 0) -> np.ndarray:
+    """The values of lists in a prefix code, one list after the other. Short lists are looked at together, a window at a time: the walk over codewords goes from the end
+    of a list to the byte where the next one begins, and what it meets in the bits between is left out."""
+    out, lo = [np.zeros(0, dtype=np.int64)], 0
+    ends = np.cumsum([len(p) for p in payloads])
+    while lo < len(n):
+        hi = max(lo + 1, int(np.searchsorted(ends, (ends[lo - 1] if lo else 0) + WINDOW, side="right")))
+        if hi == lo + 1:
+            out.append(code_decode(payloads[lo], int(n[lo]), code, arg))
+        else:
+            data, starts = joined(payloads[lo:hi])
+            own = n[lo:hi]
+            at, values = _starts(data, int(own.sum()) + 8 * len(own), code, arg, starts)
+            list_of = np.searchsorted(starts, at, side="right") - 1
+            _, place = ragged(np.bincount(list_of, minlength=len(own))[: len(own)])
+            out.append(values[place < own[list_of]])
+        lo = hi
+    return np.concatenate(out)
+
+
+def patched_decode_many(n: np.ndarray, payloads: list[bytes], block: int = 128) -> np.ndarray:
+    """The values of lists in patched blocks with fixed exceptions, one list after the other."""
+    data, starts = joined(payloads)
+    blocks, place = -(-n // block), max(1, (block - 1).bit_length())
+    own, i = ragged(blocks)
+    head = read_fields(data, starts[own] + i * PATCH_HEAD, np.full(len(own), PATCH_HEAD))
+    b, top, over = head >> (PATCH_HEAD - 7), head >> (PATCH_HEAD - 14) & 127, head & (2 ** (PATCH_HEAD - 14) - 1)
+    list_of, at = ragged(n)
+    of = (np.cumsum(blocks) - blocks)[list_of] + at // block
+    width = b[of]
+    slots = starts[:-1] + blocks * PATCH_HEAD
+    out = read_fields(data, slots[list_of] + within(width, n), width)
+    after = slots + np.bincount(list_of, width, minlength=len(n)).astype(np.int64)
+    extra = np.repeat(np.arange(len(own)), over)
+    size = (place + top - b)[extra]
+    mine = own[extra]
+    bit = after[mine] + within(size, np.bincount(mine, minlength=len(n)))
+    where = (np.cumsum(n) - n)[mine] + i[extra] * block + read_fields(data, bit, np.full(len(extra), place))
+    out[where] |= read_fields(data, bit + place, size - place) << b[extra]
+    return out + 1
+
+
+def midpoint_decode_many(n: np.ndarray, payloads: list[bytes], universe: np.ndarray, binary: str = "minimal") -> np.ndarray:
+    """The ids of lists, one list after the other; a level of all lists at a time."""
+    data, starts = joined(payloads)
+    at, base = starts[:-1].copy(), np.cumsum(n + 2) - (n + 2)
+    ids = np.zeros(int((n + 2).sum()), dtype=np.int64)
+    ids[base + n + 1] = universe + 1
+    own = np.flatnonzero(n)
+    a, b = np.zeros(len(own), dtype=np.int64), n[own] - 1
+    while len(own):
+        m = a + (b - a + 1) // 2
+        low, high = ids[base[own] + a] + 1 + (m - a), ids[base[own] + b + 2] - 1 - (b - m)
+        k = blen(high - low + 1) - 1 if binary == "minimal" else clog(high - low + 1)
+        v = read_fields(data, at[own] + within(k, np.bincount(own, minlength=len(n))), k)
+        at += np.bincount(own, k, minlength=len(n)).astype(np.int64)
+        if binary == "minimal":
+            short = (np.int64(1) << (k + 1)) - (high - low + 1)
+            long = np.flatnonzero(v >= short)
+            mine = own[long]
+            one = np.ones(len(long), dtype=np.int64)
+            counts = np.bincount(mine, minlength=len(n))
+            v[long] = 2 * v[long] + read_fields(data, at[mine] + within(one, counts), one) - short[long]
+            at += counts
+        ids[base[own] + m + 1] = low + v
+        own, a, b = np.repeat(own, 2), np.stack([a, m + 1], 1).ravel(), np.stack([m - 1, b], 1).ravel()
+        keep = a <= b
+        own, a, b = own[keep], a[keep], b[keep]
+    edge = np.ones(len(ids), dtype=bool)
+    edge[base] = edge[base + n + 1] = False
+    return ids[edge]
 
 
 def huffman_lengths(counts: dict[int, int]) -> dict[int, int]:

@@ -6,21 +6,24 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..functions import kernels as K
 from ..functions.bits import PLAIN_LENS, RESID_LENS, SIMPLE9, SIMPLE16
+from ..sources.tables import stored
 
 PREFIX = {"unary": ("unary", 0), "gamma": ("gamma", 0), "delta": ("delta", 0), "zeta2": ("zeta", 2), "zeta3": ("zeta", 3), "zeta4": ("zeta", 4)}
-CODECS = ("obp_plain", "obp_resid", "midpoint", "p4d", "opt_p4d", "simple9", "simple16", "vbyte", *PREFIX, "golomb", "rice", "raw32", "raw64")
+CODECS = ("obp_plain", "obp_resid", "obp", "midpoint", "p4d", "opt_p4d", "simple9", "simple16", "vbyte", *PREFIX, "golomb", "rice", "raw32", "raw64")
 PARTS = ("m1", "m2", "body", "resid", "pad", "side")
 
 
 @dataclass
 class Codec:
-    """A codec's name and options: layout and word (OBP), lens (OBP), block, fit and exceptions (patched), binary (midpoint)."""
+    """A codec's name and options: layout and word (OBP), lens and m1_scope (obp_plain, obp_resid), m1, m2 and max_k (obp), block, fit and exceptions (patched), binary (midpoint).
+
+    m1_scope: the width fields of a segment allow for the largest value of the "segment" or of the whole "list"."""
 
     name: str
     layout: str = "grouped"
@@ -30,6 +33,10 @@ class Codec:
     fit: float = 0.9
     exceptions: str = "fixed"
     binary: str = "minimal"
+    m1_scope: str = "segment"
+    m1: str = "gamma"
+    m2: str = "gamma"
+    max_k: int | None = 64
     opts: dict = field(default_factory=dict)
 
     def __post_init__(self):
@@ -37,25 +44,46 @@ class Codec:
             raise ValueError(f"no such codec: {self.name}")
 
 
+def coder(name: str) -> tuple[str, int]:
+    """A coder of widths or lengths by name; fixedW has W bits for any value up to 2^W."""
+    return ("fixed", int(name[5:])) if name.startswith("fixed") else PREFIX[name]
+
+
+def topped(segs: DataFrame) -> DataFrame:
+    """segs with top, the largest gap of the whole list; only (key, top) is aggregated and comes back."""
+    return segs.join(segs.groupBy("key").agg(F.max(F.array_max("gaps")).alias("top")), "key")
+
+
 def golomb_parameter(gaps: np.ndarray) -> int:
     """0.69 of the mean gap, in whole numbers."""
     return max(1, int(69 * int(gaps.sum()) / (100 * len(gaps)) + 0.5)) if len(gaps) else 1
 
 
-def _encode(values: list[np.ndarray], ids: list[np.ndarray], universe: list[int], c: Codec) -> list[tuple]:
+def _given(v: np.ndarray, blocks: np.ndarray, c: Codec) -> tuple:
+    """A list in given blocks, as a row of _encode."""
+    e = K.encode_given(v, blocks, coder(c.m1), coder(c.m2), c.layout, c.word)
+    return (e["header"], e["payload"], b"", 0, e["blocks"], e["m1"], e["m2"], e["body"], 0, e["pad"], 32)
+
+
+def _encode(values: list[np.ndarray], ids: list[np.ndarray], universe: list[int], c: Codec, tops: list[int] | None = None) -> list[tuple]:
     """(header, payload, residual, m1_width, parameter, m1, m2, body, resid, pad, side) of each list."""
     out = []
     if c.name in ("obp_plain", "obp_resid"):
-        for e in K.obp_encode(values, c.name, c.layout, c.word, c.lens):
+        for e in K.obp_encode(values, c.name, c.layout, c.word, c.lens, tops):
             out.append((e["header"], e["payload"], e["residual"], e["field"], 0, e["m1"], e["m2"], e["body"], e["resid"], e["pad"], 6))
         return out
+    if c.name == "obp":
+        most = max([1, *map(len, values)])
+        k = min(c.max_k or most, most)
+        _, blocks = K.dp_free([K.clog(v) for v in values], _tables(c.m1, 65), _tables(c.m2, k), k)
+        return [_given(v, ks, c) for v, ks in zip(values, blocks)]
     for v, i, u in zip(values, ids, universe):
         arg, side = 0, 0
         if c.name == "midpoint":
             data, bits = K.midpoint_encode(i, u, c.binary)
             arg, side = u, 64
         elif c.name in ("p4d", "opt_p4d"):
-            data, bits = K.patched_encode(v, c.block, c.name == "opt_p4d", c.fit)
+            data, bits = K.patched_encode(v, c.block, c.name == "opt_p4d", c.fit, c.exceptions)
         elif c.name in ("simple9", "simple16"):
             data = K.words_encode(v, SIMPLE9 if c.name == "simple9" else SIMPLE16).astype("<u4").tobytes()
             bits = 8 * len(data)
@@ -81,10 +109,12 @@ def _decode(name: str, c: Codec, n: int, header: bytes, payload: bytes, residual
         return np.zeros(0, dtype=np.int64)
     if name in ("obp_plain", "obp_resid"):
         return K.obp_decode(n, name, m1_width, header, payload, residual, c.layout, c.word, c.lens)
+    if name == "obp":
+        return K.decode_given(n, arg, header, payload, coder(c.m1), coder(c.m2), c.layout, c.word)
     if name == "midpoint":
         return np.diff(K.midpoint_decode(payload, n, arg, c.binary), prepend=0)
     if name in ("p4d", "opt_p4d"):
-        return K.patched_decode(payload, n, c.block)
+        return K.patched_decode(payload, n, c.block, c.exceptions)
     if name in ("simple9", "simple16"):
         return K.words_decode(np.frombuffer(payload, "<u4"), SIMPLE9 if name == "simple9" else SIMPLE16)
     if name == "vbyte":
@@ -94,6 +124,45 @@ def _decode(name: str, c: Codec, n: int, header: bytes, payload: bytes, residual
     return K.code_decode(payload, n, "golomb", arg) if name in ("golomb", "rice") else K.code_decode(payload, n, *PREFIX[name])
 
 
+def _decode_many(name: str, c: Codec, rows: list[tuple]) -> np.ndarray:
+    """The gaps of some segments of one codec, one after the other. rows: (n, header, payload, residual, m1_width, parameter, prev_id)."""
+    n, headers, payloads, residuals, fields, args, _ = (list(x) for x in zip(*rows))
+    sizes = np.array(n, dtype=np.int64)
+    if name in ("obp_plain", "obp_resid") and c.layout == "grouped":
+        return K.obp_decode_many(sizes, name, np.array(fields, dtype=np.int64), headers, payloads, residuals, c.word, c.lens)
+    if name == "midpoint":
+        ids = K.midpoint_decode_many(sizes, payloads, np.array(args, dtype=np.int64), c.binary)
+        gaps = np.diff(ids, prepend=0)
+        first = (np.cumsum(sizes) - sizes)[sizes > 0]
+        gaps[first] = ids[first]
+        return gaps
+    if name in ("p4d", "opt_p4d") and c.exceptions == "fixed":
+        return K.patched_decode_many(sizes, payloads, c.block)
+    if name in ("simple9", "simple16"):
+        return K.words_decode(np.frombuffer(b"".join(payloads), "<u4"), SIMPLE9 if name == "simple9" else SIMPLE16)
+    if name == "vbyte":
+        return K.vbyte_decode(b"".join(payloads))
+    if name in ("raw32", "raw64"):
+        return np.frombuffer(b"".join(payloads), "<u4" if name == "raw32" else "<i8").astype(np.int64)
+    if name in PREFIX:
+        return K.code_decode_many(sizes, payloads, *PREFIX[name])
+    found = [_decode(name, c, *r) for r in rows]
+    return np.concatenate(found) if found else np.zeros(0, dtype=np.int64)
+
+
+def _decoded(batch, opts: dict) -> tuple[np.ndarray, np.ndarray]:
+    """The gaps of all rows of a batch in their order, and how many each row has."""
+    rows = list(zip(*(_numbers(batch, x) for x in ("codec", "n", "header", "payload", "residual", "m1_width", "parameter", "prev_id"))))
+    sizes, names = np.array([r[1] for r in rows], dtype=np.int64), [r[0] for r in rows]
+    if len(set(names)) <= 1:
+        return _decode_many(names[0], Codec(names[0], **opts), [r[1:] for r in rows]) if rows else np.zeros(0, dtype=np.int64), sizes
+    out = np.empty(int(sizes.sum()), dtype=np.int64)
+    of = np.repeat(np.array(names), sizes)
+    for name in sorted(set(names)):
+        out[of == name] = _decode_many(name, Codec(name, **opts), [r[1:] for r in rows if r[0] == name])
+    return out, sizes
+
+
 def lists_of(column) -> list[np.ndarray]:
     """An Arrow list column as views of its values."""
     flat, at = column.values.to_numpy(zero_copy_only=False), column.offsets.to_numpy()
@@ -108,21 +177,39 @@ def encode(segs: DataFrame, codec: str | Codec, universe: int | None = None, **o
     """(key, seg_no, n, first_id, last_id, prev_id, codec, m1_width, parameter, header, payload, residual, bits). Ids of a segment lie in prev_id + 1 .. universe, or
     .. last_id if no universe is given (only the midpoint coder looks)."""
     c = codec if isinstance(codec, Codec) else Codec(codec, **opts)
-    wanted = segs.select("key", "seg_no", "n", "first_id", "last_id", "prev_id", "gaps")
+    if c.m1_scope == "list":
+        segs = topped(segs)
+
+    def rows(batch) -> list[tuple]:
+        values = lists_of(batch.column("gaps"))
+        ends, prevs = _numbers(batch, "last_id"), _numbers(batch, "prev_id")
+        tops = _numbers(batch, "top") if c.m1_scope == "list" else None
+        return _encode(values, [np.cumsum(v) for v in values], [(universe or e) - p for e, p in zip(ends, prevs)], c, tops)
+
+    return _encoded(segs, c, rows, ["top"] if c.m1_scope == "list" else [])
+
+
+def encode_given(segs: DataFrame, parts: DataFrame, m1: str = "gamma", m2: str = "unary", **opts) -> DataFrame:
+    """What encode() gives, for blocks that are given: parts has (key, seg_no, blocks), the block lengths of each segment. Any coders of widths (m1) and lengths (m2)."""
+    c = Codec("obp", m1=m1, m2=m2, **opts)
+    both = segs.join(parts.select("key", "seg_no", "blocks"), ["key", "seg_no"])
+    return _encoded(both, c, lambda batch: [_given(v, np.asarray(b, dtype=np.int64), c) for v, b in zip(lists_of(batch.column("gaps")), lists_of(batch.column("blocks")))], ["blocks"])
+
+
+def _encoded(segs: DataFrame, c: Codec, rows, more: list[str]) -> DataFrame:
+    wanted = segs.select("key", "seg_no", "n", "first_id", "last_id", "prev_id", "gaps", *more)
     bits = T.StructType([T.StructField(p, T.LongType()) for p in PARTS])
     tail = [("codec", T.StringType()), ("m1_width", T.IntegerType()), ("parameter", T.LongType()), ("header", T.BinaryType()), ("payload", T.BinaryType()), ("residual", T.BinaryType()), ("bits", bits)]
-    schema = T.StructType([*wanted.schema.fields[:-1], *(T.StructField(n, t) for n, t in tail)])
+    schema = T.StructType([*wanted.schema.fields[:6], *(T.StructField(n, t) for n, t in tail)])
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         for batch in batches:
-            values = lists_of(batch.column("gaps"))
-            ends, prevs = _numbers(batch, "last_id"), _numbers(batch, "prev_id")
-            rows = _encode(values, [np.cumsum(v) for v in values], [(universe or e) - p for e, p in zip(ends, prevs)], c)
-            col = lambda i, t: pa.array([r[i] for r in rows], t)
+            found = rows(batch)
+            col = lambda i, t: pa.array([r[i] for r in found], t)
             parts = pa.StructArray.from_arrays([col(i, pa.int64()) for i in range(5, 11)], names=list(PARTS))
-            arrays = [*(batch.column(i) for i in range(6)), pa.array([c.name] * len(rows), pa.string()), col(3, pa.int32()), col(4, pa.int64()), col(0, pa.binary()), col(1, pa.binary()), col(2, pa.binary()), parts]
+            arrays = [*(batch.column(i) for i in range(6)), pa.array([c.name] * len(found), pa.string()), col(3, pa.int32()), col(4, pa.int64()), col(0, pa.binary()), col(1, pa.binary()), col(2, pa.binary()), parts]
             yield pa.RecordBatch.from_arrays(arrays, names=schema.names)
 
     return wanted.mapInArrow(run, schema)
@@ -137,15 +224,22 @@ def decode(encoded: DataFrame, **opts) -> DataFrame:
         import pyarrow as pa
 
         for batch in batches:
-            rows = zip(*(_numbers(batch, x) for x in ("codec", "n", "header", "payload", "residual", "m1_width", "parameter", "prev_id")))
-            gaps = [_decode(name, Codec(name, **opts), *rest) for name, *rest in rows]
-            ends = np.cumsum([0, *map(len, gaps)]).astype(np.int32)
-            flat = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(gaps) if gaps else np.zeros(0, dtype=np.int64)))
+            gaps, sizes = _decoded(batch, opts)
+            flat = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)), pa.array(gaps))
             yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in range(6)), flat], names=schema.names)
 
     return wanted.mapInArrow(run, schema)
 
 
+def rows_of(batch, opts: dict) -> tuple:
+    """Keys and ids, one row an id, of a batch of encoded segments."""
+    import pyarrow as pa
+
+    gaps, sizes = _decoded(batch, opts)
+    keys = batch.column("key").take(pa.array(np.repeat(np.arange(len(sizes)), sizes)))
+    return keys, pa.array(K.within(gaps, sizes) + gaps + np.repeat(np.array(_numbers(batch, "prev_id"), dtype=np.int64), sizes))
+
+
 def decode_ids(encoded: DataFrame, **opts) -> DataFrame:
     """(key, id), long form; sums run inside the task that decodes."""
     wanted = encoded.select("key", "seg_no", "n", "first_id", "last_id", "prev_id", "codec", "m1_width", "parameter", "header", "payload", "residual")
@@ -155,18 +249,37 @@ def decode_ids(encoded: DataFrame, **opts) -> DataFrame:
         import pyarrow as pa
 
         for batch in batches:
-            rows = zip(*(_numbers(batch, x) for x in ("codec", "n", "header", "payload", "residual", "m1_width", "parameter", "prev_id")))
-            ids = [np.cumsum(_decode(name, Codec(name, **opts), *rest)) + rest[-1] for name, *rest in rows]
-            sizes = np.array([len(i) for i in ids], dtype=np.int64)
-            keys = batch.column("key").take(pa.array(np.repeat(np.arange(len(ids)), sizes)))
-            yield pa.RecordBatch.from_arrays([keys, pa.array(np.concatenate(ids) if ids else np.zeros(0, dtype=np.int64))], names=schema.names)
+            yield pa.RecordBatch.from_arrays(list(rows_of(batch, opts)), names=schema.names)
 
     return wanted.mapInArrow(run, schema)
 
 
+def decode_seconds(encoded: DataFrame, runs: int = 3, **opts) -> DataFrame:
+    """(codec, run, n, seconds): decoding alone, timed inside the tasks for each batch of encoded segments; the sums give integers a second and core."""
+    wanted = encoded.select("codec", "n", "header", "payload", "residual", "m1_width", "parameter", "prev_id")
+
+    def run(batches: Iterator) -> Iterator:
+        import time
+
+        import pyarrow as pa
+
+        for batch in batches:
+            rows, out = list(zip(*(batch.column(i).to_pylist() for i in range(8)))), []
+            for codec in sorted({r[0] for r in rows}):
+                own, c = [r for r in rows if r[0] == codec], Codec(codec, **opts)
+                for turn in range(-1, runs):  # the first turn fills tables and counts for nothing
+                    t = time.perf_counter()
+                    _decode_many(codec, c, [r[1:] for r in own])
+                    if turn >= 0:
+                        out.append((codec, turn, sum(r[1] for r in own), time.perf_counter() - t))
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in zip(*out)] if out else [pa.array([], t) for t in (pa.string(), pa.int64(), pa.int64(), pa.float64())], names=["codec", "run", "n", "seconds"])
+
+    return wanted.mapInArrow(run, "codec string, run long, n long, seconds double")
+
+
 def _with(segs: DataFrame, fields: list[tuple[str, T.DataType]], work) -> DataFrame:
     """key, seg_no, n and what `work(values, batch)` gives for each segment as lists of columns."""
-    wanted = segs.select("key", "seg_no", "n", "last_id", "prev_id", "gaps")
+    wanted = segs.select("key", "seg_no", "n", "last_id", "prev_id", "gaps", *(c for c in segs.columns if c == "top"))
     schema = T.StructType([*wanted.schema.fields[:3], *(T.StructField(n, t) for n, t in fields)])
 
     def run(batches: Iterator) -> Iterator:
@@ -184,11 +297,15 @@ def _with(segs: DataFrame, fields: list[tuple[str, T.DataType]], work) -> DataFr
 def price(segs: DataFrame, codec: str | Codec, universe: int | None = None, **opts) -> DataFrame:
     """(key, seg_no, n, bits): the bits of each segment, without writing them where that is cheaper."""
     c = codec if isinstance(codec, Codec) else Codec(codec, **opts)
+    if c.m1_scope == "list":
+        segs = topped(segs)
 
     def work(values, batch):
+        if c.name == "obp":
+            return [[r[5] + r[6] + r[7] for r in _encode(values, values, [], c)]]
         if c.name in ("obp_plain", "obp_resid"):
             coded = [K.blen(v) for v in values] if c.name == "obp_resid" else values
-            head = np.array([K.field_width(int(v.max(initial=1))) + 3 for v in coded])
+            head = np.array(K.fields_of(coded, c.name == "obp_resid", _numbers(batch, "top") if c.m1_scope == "list" else None)) + 3
             total, _ = K.dp_set([K.clog(v) for v in coded], c.lens or (RESID_LENS if c.name == "obp_resid" else PLAIN_LENS), head)
             extra = [int((v - 1).sum()) for v in coded] if c.name == "obp_resid" else [0] * len(values)
             return [[int(t) + e for t, e in zip(total, extra)]]
@@ -212,11 +329,12 @@ def price(segs: DataFrame, codec: str | Codec, universe: int | None = None, **op
 
 
 def _tables(code: str, top: int) -> np.ndarray:
-    """Code lengths of 0..top by an M1 or M2 coder; fixedW is W bits for any value."""
-    if code.startswith("fixed"):
-        return np.full(top + 1, int(code[5:]))
+    """Code lengths of 0..top by a coder of widths or lengths; a fixed one has its width for any value."""
+    kind, arg = coder(code)
+    if kind == "fixed":
+        return np.full(top + 1, arg)
     out = np.zeros(top + 1, dtype=np.int64)
-    out[1:] = K.code_bits(np.arange(1, top + 1), *PREFIX[code])
+    out[1:] = K.code_bits(np.arange(1, top + 1), kind, arg)
     return out
 
 
@@ -232,8 +350,8 @@ def partition(segs: DataFrame, m1: str = "gamma", m2: str = "unary", max_k: int
         if method == "scan":
             total, blocks = K.dp_free(widths, a, b, k)
             return [[int(t) for t in total], blocks]
-        one = (lambda w: K.dp_layered(w, a, b, k)) if method == "layered" else (lambda w: K.dp_approx(w, a, b, k, eps))
-        return [[one(w) for w in widths], [None] * len(widths)]
+        bits = [K.dp_layered(w, a, b, k) for w in widths] if method == "layered" else K.dp_approx(widths, a, b, k, eps).tolist()
+        return [bits, [None] * len(widths)]
 
     return _with(segs, [("bits", T.LongType()), ("blocks", T.ArrayType(T.LongType()))], work)
 
@@ -273,17 +391,22 @@ def spliced(segs: DataFrame, piece: int = 1024, lens=PLAIN_LENS) -> DataFrame:
     return _with(segs, [("bits", T.LongType())], work)
 
 
+#: Matrices of neighbouring segments that one task joins into one.
+FOLD = 32
+
+
 def exact_bits(segs: DataFrame, codec: str = "obp_plain", lens=None) -> DataFrame:
-    """(key, n, bits): the optimum over whole lists, however long. Each segment becomes a small matrix in its own task, from its gaps and the few before them;
-    the matrices of a list, a few kilobytes a segment, are chained. Segments but the last have to be at least as long as the longest block."""
+    """(key, n, bits): the optimum over whole lists, however long. Each segment becomes a small matrix in its own task, from its gaps and the few before them, which a narrow
+    table (key, seg_no, halo) brings; neighbouring matrices are joined, FOLD at a time, until a list has one, so no task holds a list. Segments but the last have to be at
+    least as long as the longest block."""
     import pandas as pd
 
     lens = tuple(lens or (RESID_LENS if codec == "obp_resid" else PLAIN_LENS))
     reach = max(lens)
-    order = Window.partitionBy("key").orderBy("seg_no")
     tail = F.slice("gaps", F.greatest(F.lit(1), F.size("gaps") - reach + 2), F.lit(reach - 1))
-    wide = segs.select("key", "seg_no", "n", "gaps", F.lag(tail).over(order).alias("halo"), F.max(F.array_max("gaps")).over(Window.partitionBy("key")).alias("top"))
-    schema = T.StructType([wide.schema["key"], wide.schema["seg_no"], wide.schema["n"], T.StructField("extra", T.LongType()), T.StructField("matrix", T.BinaryType())])
+    halos = segs.select("key", (F.col("seg_no") + 1).alias("seg_no"), tail.alias("halo"))
+    wide = topped(segs.select("key", "seg_no", "n", "gaps").join(halos, ["key", "seg_no"], "left"))
+    schema = T.StructType([wide.schema["key"], T.StructField("seg_no", T.LongType()), T.StructField("n", T.LongType()), T.StructField("extra", T.LongType()), T.StructField("matrix", T.BinaryType())])
 
     def build(batches: Iterator) -> Iterator:
         import pyarrow as pa
@@ -296,15 +419,22 @@ def exact_bits(segs: DataFrame, codec: str = "obp_plain", lens=None) -> DataFram
                 head = K.field_width(int(coded(np.array([top]))[0])) + 3
                 out.append(K.piece_matrix(K.clog(coded(h)), K.clog(coded(v)), lens, head).tobytes())
                 extra.append(int((K.blen(v) - 1).sum()) if codec == "obp_resid" else 0)
-            yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in range(3)), pa.array(extra, pa.int64()), pa.array(out, pa.binary())], names=schema.names)
+            yield pa.RecordBatch.from_arrays([batch.column("key"), batch.column("seg_no").cast(pa.int64()), batch.column("n").cast(pa.int64()), pa.array(extra, pa.int64()), pa.array(out, pa.binary())], names=schema.names)
 
-    def join(rows: pd.DataFrame) -> pd.DataFrame:
+    def fold(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("seg_no")
-        bits = K.chain([np.frombuffer(m, np.int64).reshape(reach, reach) for m in rows["matrix"]])
-        return pd.DataFrame({"key": rows["key"].iloc[:1], "n": [int(rows["n"].sum())], "bits": [bits + int(rows["extra"].sum())]})
-
-    key = T.StructType([wide.schema["key"], T.StructField("n", T.LongType()), T.StructField("bits", T.LongType())])
-    return wide.mapInArrow(build, schema).groupBy("key").applyInPandas(join, key)
+        whole = K.join_matrices([np.frombuffer(m, np.int64).reshape(reach, reach) for m in rows["matrix"]])
+        return pd.DataFrame({"key": rows["key"].iloc[:1].to_numpy(), "seg_no": [int(rows["seg_no"].iloc[0]) // FOLD], "n": [int(rows["n"].sum())], "extra": [int(rows["extra"].sum())], "matrix": [whole.tobytes()]})
+
+    def total(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for rows in parts:
+            bits = [K.chain([np.frombuffer(m, np.int64).reshape(reach, reach)]) for m in rows["matrix"]]
+            yield pd.DataFrame({"key": rows["key"], "n": rows["n"], "bits": rows["extra"] + pd.Series(bits, index=rows.index, dtype="int64")})
+
+    pieces, most = stored(wide.mapInArrow(build, schema), "matrices"), segs.agg(F.max("seg_no")).first()[0] or 0
+    while most:
+        pieces, most = stored(pieces.groupBy("key", F.floor(F.col("seg_no") / FOLD)).applyInPandas(fold, schema), "matrices"), most // FOLD
+    return pieces.mapInPandas(total, T.StructType([schema["key"], T.StructField("n", T.LongType()), T.StructField("bits", T.LongType())]))
 
 
 def split_bits(gaps: str, splits: str, m1, m2) -> F.Column:

@@ -140,10 +140,10 @@ def tradeoff(points: DataFrame) -> DataFrame:
     return points.select("collection", "codec", scaled("bpi").alias("size"), scaled("speed").alias("speed"))
 
 
-def pareto(points: DataFrame, size: str = "bits", cost: str = "cost") -> DataFrame:
-    """The codecs that no other beats in one measure without losing in the other. points: a row for each codec."""
+def pareto(points: DataFrame, size: str = "bits", speed: str = "speed") -> DataFrame:
+    """The codecs that no other beats in size or speed without losing in the other: small and fast is good. points: a row for each codec."""
     a, b = points.alias("a"), points.alias("b")
-    better = (F.col(f"b.{size}") <= F.col(f"a.{size}")) & (F.col(f"b.{cost}") <= F.col(f"a.{cost}")) & ((F.col(f"b.{size}") < F.col(f"a.{size}")) | (F.col(f"b.{cost}") < F.col(f"a.{cost}")))
+    better = (F.col(f"b.{size}") <= F.col(f"a.{size}")) & (F.col(f"b.{speed}") >= F.col(f"a.{speed}")) & ((F.col(f"b.{size}") < F.col(f"a.{size}")) | (F.col(f"b.{speed}") > F.col(f"a.{speed}")))
     return a.join(b, (F.col("a.collection") == F.col("b.collection")) & better, "left_anti")
 
 

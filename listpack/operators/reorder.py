@@ -8,12 +8,17 @@ from pyspark.sql import functions as F
 from ..sources.tables import stored
 
 
-def ranked(df: DataFrame, *order: str, name: str = "rank") -> DataFrame:
-    """df with `name`, 1 for the first row in the order given. A range sort deals rows out, each task numbers its own, and the counts
+def dealt(df: DataFrame, *order: str, keep: list[str] | None = None) -> DataFrame:
+    """df, or some of its columns, in a table with __task and __at: a range sort deals rows out over tasks, so that a key with many rows is split, and each task numbers its own."""
+    rows = df.repartitionByRange(*order).sortWithinPartitions(*order)
+    own = rows.withColumn("__task", F.spark_partition_id()).withColumn("__at", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1))
+    return stored(own.select(*(keep or df.columns), "__task", "__at"), "ranked")
+
+
+def ranked(df: DataFrame, *order: str, name: str = "rank", keep: list[str] | None = None) -> DataFrame:
+    """df, or some of its columns, with `name`, 1 for the first row in the order given. A range sort deals rows out, each task numbers its own, and the counts
     of the tasks (one number each) are the offsets."""
-    dealt = df.repartitionByRange(*order).sortWithinPartitions(*order)
-    own = dealt.withColumn("__task", F.spark_partition_id()).withColumn("__at", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1))
-    rows = stored(own, "ranked")
+    rows = dealt(df, *order, keep=keep)
     sizes, offsets, total = {r["__task"]: r["n"] for r in rows.groupBy("__task").agg(F.count("*").alias("n")).collect()}, [], 0
     for task in sorted(sizes):
         offsets.append((task, total))
@@ -25,7 +30,7 @@ def ranked(df: DataFrame, *order: str, name: str = "rank") -> DataFrame:
 def by_key(df: DataFrame, id_column: str, *order: str) -> DataFrame:
     """(id, new_id): ids given anew in the order of some columns, such as a URI; ties by the old id."""
     wanted = df.select(F.col(id_column).alias("id"), *(F.col(c).alias(f"o{i}") for i, c in enumerate(order)))
-    return ranked(wanted, *(f"o{i}" for i in range(len(order))), "id", name="new_id").select("id", "new_id")
+    return ranked(wanted, *(f"o{i}" for i in range(len(order))), "id", name="new_id", keep=["id"]).select("id", "new_id")
 
 
 def inverse(mapping: DataFrame) -> DataFrame:

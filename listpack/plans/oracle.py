@@ -61,21 +61,53 @@ def _step(lens) -> str:
     return f"list_min(list_transform(list_filter({list(lens)}, lambda k: k <= i + 1), lambda k: (es[k] + field + 3 + k * list_max(ws[i + 2 - k : i + 1])) * 128 + k))"
 
 
-def dp(coll: str, codec: str) -> str:
+def dp(coll: str, codec: str, more_than: int = 0) -> str:
     """(key, n, bits) of an optimal partition, position by position with the last costs at hand."""
     resid = codec == "obp_resid"
     lens = RESID_LENS if resid else PLAIN_LENS
-    return f"""WITH RECURSIVE {gaps(coll)}, {_head(lens, 'lengths' if resid else 'values')},
+    return f"""WITH RECURSIVE {gaps(coll, more_than)}, {_head(lens, 'lengths' if resid else 'values')},
 dp AS (SELECT key, CAST(0 AS BIGINT) AS i, [CAST(0 AS BIGINT)] AS es FROM h
   UNION ALL SELECT dp.key, i + 1, list_prepend({_step(lens)} // 128, es)[1:{max(lens)}] FROM dp JOIN h ON dp.key = h.key WHERE i < n)
 SELECT h.key, n, CAST(es[1] + {'rest' if resid else '0'} AS BIGINT) AS bits FROM dp JOIN h ON dp.key = h.key WHERE i = n"""
 
 
-def dp_blocks(coll: str, codec: str, select: str) -> str:
+def dp_pieces(coll: str, size: int) -> str:
+    """(key, n, bits) of lists cut at every `size` gaps, each piece an optimal partition whose width fields allow for the largest gap of the list."""
+    return f"""WITH RECURSIVE {gaps(coll)}, a AS MATERIALIZED (SELECT key, (pos - 1) // {size} AS seg, count(*) AS n, list({clog('gap')} ORDER BY pos) AS ws FROM g GROUP BY 1, 2),
+t AS (SELECT key, max(gap) AS m FROM g GROUP BY key), h AS MATERIALIZED (SELECT a.*, CASE WHEN m = 1 THEN 0 ELSE {blen(clog('m'))} END AS field FROM a JOIN t ON a.key = t.key),
+dp AS (SELECT key, seg, CAST(0 AS BIGINT) AS i, [CAST(0 AS BIGINT)] AS es FROM h
+  UNION ALL SELECT dp.key, dp.seg, i + 1, list_prepend({_step(PLAIN_LENS)} // 128, es)[1:{max(PLAIN_LENS)}] FROM dp JOIN h ON dp.key = h.key AND dp.seg = h.seg WHERE i < n)
+SELECT h.key, CAST(sum(n) AS BIGINT) AS n, CAST(sum(es[1]) AS BIGINT) AS bits FROM dp JOIN h ON dp.key = h.key AND dp.seg = h.seg WHERE i = n GROUP BY h.key"""
+
+
+def size(coll: str, codec: str, more_than: int = 0) -> str:
+    """(key, n, bits) under any codec of the reports."""
+    if codec.startswith("obp_"):
+        return dp(coll, codec, more_than)
+    if codec == "opt_p4d":
+        return patched(coll, more_than=more_than)
+    if codec in WORDS:
+        return words(coll, WORDS[codec], more_than)
+    return midpoint(coll, more_than=more_than) if codec == "midpoint" else bits_by_list(coll, code(codec), more_than)
+
+
+def sizes(coll: str, codecs, more_than: int = 0) -> str:
+    """(codec, ints, bits, bpi) of a collection."""
+    one = lambda c: f"SELECT '{c}' AS codec, CAST(sum(n) AS BIGINT) AS ints, CAST(sum(bits) AS BIGINT) AS bits, round(sum(bits) / sum(n), 6) AS bpi FROM ({size(coll, c, more_than)})"
+    return " UNION ALL ".join(one(c) for c in codecs)
+
+
+def report(coll: str, codecs, more_than: int = 16) -> str:
+    """The compression report of a collection, with its entropy and the loss against the best codec."""
+    h = f"SELECT 'entropy' AS codec, CAST(sum(c) AS BIGINT) AS ints, CAST(NULL AS BIGINT) AS bits, round(log2(sum(c)) - sum(c * log2(c)) / sum(c), 6) AS bpi FROM (WITH {gaps(coll, more_than)} SELECT gap, count(*) AS c FROM g GROUP BY gap)"
+    return f"SELECT '{coll}' AS collection, *, round((bpi / min(bpi) FILTER (WHERE codec <> 'entropy') OVER () - 1) * 100, 3) AS loss_pct FROM ({sizes(coll, codecs, more_than)} UNION ALL {h})"
+
+
+def dp_blocks(coll: str, codec: str, select: str, more_than: int = 0) -> str:
     """CTE blocks(key, k, b) of the optimal partition whose last blocks are shortest, then a SELECT over it."""
     resid = codec == "obp_resid"
     lens = RESID_LENS if resid else PLAIN_LENS
-    return f"""WITH RECURSIVE {gaps(coll)}, {_head(lens, 'lengths' if resid else 'values')},
+    return f"""WITH RECURSIVE {gaps(coll, more_than)}, {_head(lens, 'lengths' if resid else 'values')},
 dp AS (SELECT key, CAST(0 AS BIGINT) AS i, [CAST(0 AS BIGINT)] AS es, CAST([] AS BIGINT[]) AS ks FROM h
   UNION ALL SELECT key, i + 1, list_prepend(best // 128, es)[1:{max(lens)}], list_append(ks, best % 128)
   FROM (SELECT dp.key, i, es, ks, {_step(lens)} AS best FROM dp JOIN h ON dp.key = h.key WHERE i < n)),
@@ -113,7 +145,7 @@ c AS (SELECT key, j, n, {pick.replace('bits', f'({size})')} AS bits FROM o GROUP
 SELECT key, CAST(sum(n) AS BIGINT) AS n, CAST(sum(bits) AS BIGINT) AS bits FROM c GROUP BY key"""
 
 
-def words(coll: str, table) -> str:
+def words(coll: str, table, more_than: int = 0) -> str:
     """Words of a greedy 28-bit layout; (key, n, bits)."""
     whens = []
     for layout in table:
@@ -122,16 +154,16 @@ def words(coll: str, table) -> str:
             tests.append(f"list_max(ws[i + {1 + at} : i + {at + c}]) <= {b}")
             at += c
         whens.append(f"WHEN n - i >= {count} AND {' AND '.join(tests)} THEN {count}")
-    return f"""WITH RECURSIVE {gaps(coll)}, h AS MATERIALIZED (SELECT key, count(*) AS n, list({clog('gap')} ORDER BY pos) AS ws FROM g GROUP BY key),
+    return f"""WITH RECURSIVE {gaps(coll, more_than)}, h AS MATERIALIZED (SELECT key, count(*) AS n, list({clog('gap')} ORDER BY pos) AS ws FROM g GROUP BY key),
 t AS (SELECT key, CAST(0 AS BIGINT) AS i, CAST(0 AS BIGINT) AS words FROM h
   UNION ALL SELECT t.key, i + CASE {' '.join(whens)} END, words + 1 FROM t JOIN h ON t.key = h.key WHERE i < n)
 SELECT h.key, n, 32 * words AS bits FROM t JOIN h ON t.key = h.key WHERE i = n"""
 
 
-def midpoint(coll: str, binary: str = "minimal") -> str:
+def midpoint(coll: str, binary: str = "minimal", more_than: int = 0) -> str:
     v, r = "(ids[m] - lo - (m - a))", "(hi - (b - m) - lo - (m - a) + 1)"
     bits = minbin(v, r) if binary == "minimal" else clog(r)
-    return f"""WITH RECURSIVE {gaps(coll)}, arr AS MATERIALIZED (SELECT key, count(*) AS n, list(id ORDER BY id) AS ids, max(id) AS u FROM p GROUP BY key),
+    return f"""WITH RECURSIVE {gaps(coll, more_than)}, arr AS MATERIALIZED (SELECT key, count(*) AS n, list(id ORDER BY id) AS ids, max(id) AS u FROM p GROUP BY key),
 t AS (SELECT key, CAST(1 AS BIGINT) AS a, n AS b, CAST(1 AS BIGINT) AS lo, u AS hi FROM arr
   UNION ALL SELECT x.key, CASE WHEN side = 0 THEN a ELSE m + 1 END, CASE WHEN side = 0 THEN m - 1 ELSE b END, CASE WHEN side = 0 THEN lo ELSE ids[m] + 1 END, CASE WHEN side = 0 THEN ids[m] - 1 ELSE hi END
   FROM (SELECT t.*, a + (b - a + 1) // 2 AS m, ids FROM t JOIN arr ON t.key = arr.key) AS x, (VALUES (0), (1)) AS s(side)

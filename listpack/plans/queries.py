@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import bits as B
@@ -15,6 +15,7 @@ from ..operators import reorder as R
 from ..sources.collections import COLLECTIONS, URL_KEY, canonical_url
 from ..sources.tables import stored, synthetic, table
 from . import oracle as O
+from .speeds import SPEEDS
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -33,7 +34,7 @@ def add(name: str, run, sql: str | None = None) -> None:
 
 
 def lists(spark: SparkSession, d: str, name: str, more_than: int = 0) -> DataFrame:
-    p = COLLECTIONS[name].build(spark, d)
+    p = COLLECTIONS[name].postings(spark, d)
     return L.min_len(p, more_than) if more_than else p
 
 
@@ -42,7 +43,7 @@ def gaps(spark, d, name, more_than=0):
 
 
 def segs(spark, d, name, more_than=0, size=L.SEGMENT):
-    return L.segments(lists(spark, d, name, more_than), size)
+    return L.segments(lists(spark, d, name), size, more_than)
 
 
 def per_list(priced: DataFrame) -> DataFrame:
@@ -92,12 +93,29 @@ for codec in ("obp_plain", "obp_resid"):
         add(f"{'a10' if what == 'length' else 'a11'}_block_{what}s_{codec}", lambda s, d, codec=codec, column=column: M.histogram(M.blocks_of(C.partition_set(segs(s, d, MAIN), codec)), column),
             O.dp_blocks(MAIN, codec, f"SELECT {column}, count(*) AS blocks, round(100 * count(*) / (SELECT count(*) FROM blocks), 6) AS pct FROM blocks GROUP BY {column}"))
     add(f"a12_block_shares_{codec}", lambda s, d, codec=codec: M.block_shares(M.blocks_of(C.partition_set(segs(s, d, MAIN), codec))), O.dp_blocks(MAIN, codec, "SELECT count(*) AS blocks, count(*) FILTER (WHERE b = 0) AS zero_bit, count(*) FILTER (WHERE b > 8) AS wide, count(*) FILTER (WHERE k IN (8, 16)) AS k8_16 FROM blocks"))
+    # Block shapes of text lists with clustered ids, over 16 ids.
+    for c, name in (("docs_lang_text_doc_id", "w08_docs" if codec == "obp_plain" else "w09_docs"), ("pages_canonical", "w08_pages" if codec == "obp_plain" else "w09_pages")):
+        add(f"{name}_block_shape_{codec}", lambda s, d, c=c, codec=codec: M.blocks_of(C.partition_set(segs(s, d, c, 16), codec)).groupBy("k", "b").agg(F.count("*").alias("blocks")), O.dp_blocks(c, codec, "SELECT k, b, count(*) AS blocks FROM blocks GROUP BY k, b", 16))
+        add(f"{name}_block_shares_{codec}", lambda s, d, c=c, codec=codec: M.block_shares(M.blocks_of(C.partition_set(segs(s, d, c, 16), codec))), O.dp_blocks(c, codec, "SELECT count(*) AS blocks, count(*) FILTER (WHERE b = 0) AS zero_bit, count(*) FILTER (WHERE b > 8) AS wide, count(*) FILTER (WHERE k IN (8, 16)) AS k8_16 FROM blocks", 16))
+add("m13b_list_wide_fields", lambda s, d: per_list(C.price(segs(s, d, "type_event", size=256), "obp_plain", m1_scope="list")), O.dp_pieces("type_event", 256))
+add("m13b_list_wide_round_trip", lambda s, d: C.decode_ids(C.encode(segs(s, d, "type_event", size=256), "obp_resid", m1_scope="list")), f"WITH {O.gaps('type_event')} SELECT key, id FROM p")
+for m1, m2, k in (("gamma", "unary", 16), ("gamma", "gamma", 64), ("delta", "gamma", 32), ("unary", "delta", 16), ("fixed6", "fixed6", 64)):
+    for layout in ("grouped", "interleaved"):
+        add(f"m15_round_trip_{m1}_{m2}_{layout}", lambda s, d, m1=m1, m2=m2, k=k, lay=layout: C.decode_ids(C.encode(segs(s, d, MAIN), "obp", m1=m1, m2=m2, max_k=k, layout=lay), m1=m1, m2=m2, layout=lay), f"WITH {O.gaps(MAIN)} SELECT key, id FROM p")
+    add(f"m15_encoded_bits_{m1}_{m2}", lambda s, d, m1=m1, m2=m2, k=k: (lambda x: _differ(per_list(C.encode(x, "obp", m1=m1, m2=m2, max_k=k).select("key", "n", (F.col("bits.m1") + F.col("bits.m2") + F.col("bits.body")).alias("bits"))), per_list(C.partition(x, m1, m2, k))))(stored(segs(s, d, MAIN), "segments")), f"WITH {O.gaps(MAIN)} SELECT count(DISTINCT key) AS lists, CAST(0 AS BIGINT) AS violations FROM p")
+for m1, m2 in (("gamma", "unary"), ("delta", "zeta3")):
+    add(f"m07_given_blocks_{m1}_{m2}", lambda s, d, m1=m1, m2=m2: (lambda x: C.decode_ids(C.encode_given(x, C.partition_set(x, how="8"), m1, m2), m1=m1, m2=m2))(stored(segs(s, d, MAIN), "segments")), f"WITH {O.gaps(MAIN)} SELECT key, id FROM p")
+add("b05_simple16_exceptions_round_trip", lambda s, d: C.decode_ids(C.encode(segs(s, d, MAIN), "opt_p4d", exceptions="simple16"), exceptions="simple16"), f"WITH {O.gaps(MAIN)} SELECT key, id FROM p")
 for m1, m2, k in (("gamma", "unary", 16), ("gamma", "gamma", 64), ("delta", "gamma", 32), ("unary", "delta", 16)):
     add(f"m15_obp_{m1}_{m2}_{k}", lambda s, d, m1=m1, m2=m2, k=k: per_list(C.partition(segs(s, d, SMALL), m1, m2, k)), O.dp_free(SMALL, m1, m2, k))
 add("m09_unbounded_length", lambda s, d: per_list(C.partition(segs(s, d, SMALL), "gamma", "gamma", None)), O.dp_free(SMALL, "gamma", "gamma", 80))
 _ALIKE = f"WITH {O.gaps(SMALL)} SELECT count(DISTINCT key) AS lists, CAST(0 AS BIGINT) AS violations FROM p"
 
 
+def _differ(a: DataFrame, b: DataFrame) -> DataFrame:
+    return _violations(a, b, F.col("x") != F.col("y"))
+
+
 def _violations(a: DataFrame, b: DataFrame, wrong) -> DataFrame:
     """Lists, and how many break a rule between bits x of one method and y of another."""
     joined = per_list(a).select("key", F.col("bits").alias("x")).join(per_list(b).select("key", F.col("bits").alias("y")), "key")
@@ -160,7 +178,7 @@ add("m02_docs_round_trip", lambda s, d: C.decode_ids(C.encode(segs(s, d, "docs_l
 add("m02_native_unsegmented", lambda s, d: L.unsegmented(segs(s, d, "flag_row", size=4096)), f"WITH {O.gaps('flag_row')} SELECT key, id FROM p")
 add("a01_encoded_equals_price", lambda s, d: _violations(C.encode(segs(s, d, MAIN), "obp_resid").select("key", "n", (F.col("bits.m1") + F.col("bits.m2") + F.col("bits.body") + F.col("bits.resid")).alias("bits")), C.price(segs(s, d, MAIN), "obp_resid"), F.col("x") != F.col("y")), _ALIKE.replace(COLLECTIONS[SMALL].sql, COLLECTIONS[MAIN].sql))
 add("a18_overhead", lambda s, d: M.overhead(C.encode(segs(s, d, MAIN), "obp_plain")).select("m1", "m2", "body", "resid"), O.dp_blocks(MAIN, "obp_plain", "SELECT CAST(sum(field) AS BIGINT) AS m1, CAST(3 * count(*) AS BIGINT) AS m2, CAST(sum(k * b) AS BIGINT) AS body, CAST(0 AS BIGINT) AS resid FROM blocks JOIN h ON blocks.key = h.key"))
-add("w18_layouts", lambda s, d: reduce(DataFrame.unionByName, (M.overhead(C.encode(segs(s, d, MAIN), c, layout=lay, word=w)).withColumns({"codec": F.lit(c), "layout": F.lit(lay), "word": F.lit(w)}) for c in ("obp_plain", "obp_resid") for lay, w in (("grouped", 32), ("grouped", 64), ("interleaved", 32)))))
+add("w18_layout_sizes", lambda s, d: reduce(DataFrame.unionByName, (M.overhead(C.encode(segs(s, d, MAIN), c, layout=lay, word=w)).withColumns({"codec": F.lit(c), "layout": F.lit(lay), "word": F.lit(w)}) for c in ("obp_plain", "obp_resid") for lay, w in (("grouped", 32), ("grouped", 64), ("interleaved", 32)))))
 
 # --- baselines -------------------------------------------------------------------------------------------------------
 
@@ -192,19 +210,35 @@ def _priced(s, d, coll: str, codec: str, more_than: int = 16) -> DataFrame:
     return M.bpi(p).withColumns({"collection": F.lit(coll), "codec": F.lit(codec)})
 
 
-_ORDERS = ("docs_doc_id", "docs_lang_source_doc_id", "docs_lang_text_doc_id", "pages_page_id", "pages_uri", "pages_canonical")
+_ORDERS = {"docs_doc_id": "original", "docs_lang_source_doc_id": "source", "docs_lang_text_doc_id": "text", "pages_page_id": "original", "pages_uri": "uri", "pages_canonical": "canonical"}
 
 
-def _reorder(s, d) -> DataFrame:
-    rows = [M.bpi(M.code_bits(gaps(s, d, c, 16), "delta")).withColumns({"collection": F.lit(c.split("_")[0]), "ordering": F.lit(c.split("_", 1)[1].replace("page_id", "original").replace("lang_source_doc_id", "source").replace("lang_text_doc_id", "text").replace("doc_id", "original")), "codec": F.lit("delta")}) for c in _ORDERS]
-    rows += [_priced(s, d, c, "midpoint").withColumns({"collection": F.lit(c.split("_")[0]), "ordering": F.lit(c.split("_", 1)[1].replace("page_id", "original").replace("lang_source_doc_id", "source").replace("lang_text_doc_id", "text").replace("doc_id", "original"))}) for c in _ORDERS]
+def _reorder(s, d, codecs=("delta", "midpoint"), orders=_ORDERS) -> DataFrame:
+    rows = []
+    for c in orders:
+        own = stored(segs(s, d, c, 16), "segments")
+        rows += [M.bpi(C.price(own, x)).withColumns({"collection": F.lit(c.split("_")[0]), "ordering": F.lit(orders[c]), "codec": F.lit(x)}) for x in codecs]
     return M.gain(reduce(DataFrame.unionByName, rows), "original")
 
 
-add("w03_reorder_gain", _reorder)
+_RE = " UNION ALL ".join(f"SELECT '{c.split('_')[0]}' AS collection, '{o}' AS ordering, * FROM ({O.sizes(c, ('delta', 'midpoint'), 16)})" for c, o in _ORDERS.items())
+add("w03_reorder_gain", _reorder, f"WITH r AS ({_RE}) SELECT r.*, round((SELECT bpi FROM r AS z WHERE z.ordering = 'original' AND z.collection = r.collection AND z.codec = r.codec) / bpi, 4) AS gain FROM r")
 _GAIN = " UNION ALL ".join(f"SELECT '{c}' AS name, * FROM (WITH {O.gaps(c, 16)} SELECT count(*) AS ints, CAST(sum({O.code('delta')}) AS BIGINT) AS bits FROM g)" for c in _ORDERS)
 add("w03_delta_by_order", lambda s, d: reduce(DataFrame.unionByName, (per_list(M.code_bits(gaps(s, d, c, 16), "delta")).agg(F.sum("n").alias("ints"), F.sum("bits").alias("bits")).select(F.lit(c).alias("name"), "ints", "bits") for c in _ORDERS)), _GAIN)
-add("w20_inverse_map_cost", lambda s, d: table(s, d, "documents").agg(F.count("*").alias("docs")).select("docs", (F.col("docs") * 8).alias("plain_bytes"), F.ceil(F.col("docs") * B.clog(F.col("docs")) / 8).alias("packed_bytes")), f"SELECT count(*) AS docs, count(*) * 8 AS plain_bytes, CAST(ceil(count(*) * {O.clog('count(*)')} / 8) AS BIGINT) AS packed_bytes FROM documents")
+
+
+def _map_cost(s, d) -> DataFrame:
+    """What the stored inverse map of documents costs, what sorted ids save in the delta code, and what is left."""
+    size = lambda c: M.code_bits(gaps(s, d, c, 16), "delta").agg(F.sum("bits"))
+    saved = F.floor((F.lit(size("docs_doc_id").first()[0]) - F.lit(size("docs_lang_text_doc_id").first()[0])) / 8).cast("long")
+    docs = table(s, d, "documents").agg(F.count("*").alias("docs"))
+    packed = F.ceil(F.col("docs") * B.clog(F.col("docs")) / 8)
+    return docs.select("docs", (F.col("docs") * 8).alias("plain_bytes"), packed.alias("packed_bytes"), saved.alias("saved_bytes"), (saved - packed).alias("net_bytes"))
+
+
+_SAVED = "CAST(floor(((SELECT bits FROM s WHERE name = 'docs_doc_id') - (SELECT bits FROM s WHERE name = 'docs_lang_text_doc_id')) / 8) AS BIGINT)"
+_PACKED = f"CAST(ceil(count(*) * {O.clog('count(*)')} / 8) AS BIGINT)"
+add("w20_inverse_map_cost", _map_cost, f"WITH s AS ({_GAIN}) SELECT count(*) AS docs, count(*) * 8 AS plain_bytes, {_PACKED} AS packed_bytes, {_SAVED} AS saved_bytes, {_SAVED} - {_PACKED} AS net_bytes FROM documents")
 
 # --- reports ---------------------------------------------------------------------------------------------------------
 
@@ -224,8 +258,23 @@ def _report(s, d, collections=REPORT, codecs=REPORT_CODECS, more_than: int = 16)
 
 
 add("w04_compression_report", _report)
-add("w19_other_lists", lambda s, d: _report(s, d, ("part_order", "cust_part", "supp_part", "user_event"), ("obp_resid", "obp_plain", "opt_p4d", "delta", "vbyte")))
-add("w14_length_filter", lambda s, d: reduce(DataFrame.unionByName, (_priced(s, d, "docs_doc_id", c, n).withColumn("more_than", F.lit(n)) for n in (0, 16) for c in ("obp_plain", "obp_resid", "vbyte"))))
+for c in ("docs_lang_text_doc_id", "pages_canonical", "supp_order", "part_order"):
+    add(f"w04_report_{c}", lambda s, d, c=c: _report(s, d, (c,)), O.report(c, REPORT_CODECS))
+for c in ("cust_part", "supp_part", "user_event"):
+    add(f"w19_report_{c}", lambda s, d, c=c: _report(s, d, (c,)), O.report(c, REPORT_CODECS))
+
+
+def _filtered(s, d, c: str) -> DataFrame:
+    """Sizes and ranks of all codecs on sorted ids, with short lists and without."""
+    rows = []
+    for n in (0, 16):
+        own = stored(segs(s, d, c, n), "segments")
+        rows += [M.bpi(C.price(own, x)).withColumns({"codec": F.lit(x), "more_than": F.lit(n)}) for x in REPORT_CODECS]
+    return reduce(DataFrame.unionByName, rows).withColumn("place", F.rank().over(Window.partitionBy("more_than").orderBy("bpi")))  # a row a codec
+
+
+for c in ("docs_lang_text_doc_id", "pages_canonical"):
+    add(f"w14_length_filter_{c}", lambda s, d, c=c: _filtered(s, d, c), "SELECT *, CAST(rank() OVER (PARTITION BY more_than ORDER BY bpi) AS INTEGER) AS place FROM (" + " UNION ALL ".join(f"SELECT CAST({n} AS INTEGER) AS more_than, * FROM ({O.sizes(c, REPORT_CODECS, n)})" for n in (0, 16)) + ")")
 _DELTA = f"SELECT 'supp_order' AS collection, 'gamma' AS codec, CAST(sum({O.code('gamma')}) AS BIGINT) AS bits, count(*) AS ints FROM g UNION ALL SELECT 'supp_order', 'delta', CAST(sum({O.code('delta')}) AS BIGINT), count(*) FROM g UNION ALL SELECT 'supp_order', 'zeta3', CAST(sum({O.code('zeta3')}) AS BIGINT), count(*) FROM g UNION ALL SELECT 'supp_order', 'vbyte', CAST(sum({O.code('vbyte')}) AS BIGINT), count(*) FROM g"
 
 
@@ -247,9 +296,12 @@ def _runs(s: SparkSession) -> DataFrame:
     return L.from_gaps(g).select("key", "id")
 
 
-for code, width in (("gamma", 16), ("delta", 16), ("zeta3", 16), ("gamma", 8)):
-    add(f"a17_table_hits_{code}_{width}", lambda s, d, c=code, w=width: M.table_hits(gaps(s, d, "part_order"), c, w), f"WITH {O.gaps('part_order')} SELECT count(*) AS ints, count(*) FILTER (WHERE {O.code(code)} <= {width}) AS hits, round(count(*) FILTER (WHERE {O.code(code)} <= {width}) / count(*), 6) AS share FROM g")
-add("a20_segment_gap", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.price(segs(s, d, "flag_run", size=n), "obp_plain")).withColumn("segment", F.lit(n)) for n in (256, 1024, 4096, 65536))))
+for code, width, coll in (("gamma", 16, "part_order"), ("delta", 16, "part_order"), ("zeta3", 16, "part_order"), ("gamma", 8, "part_order"), *((x, 16, y) for x in ("gamma", "delta", "zeta3") for y in ("docs_lang_text_doc_id", "pages_canonical"))):
+    over = 0 if coll == "part_order" else 16
+    add(f"a17_table_hits_{code}_{width}" + ("" if not over else f"_{coll}"), lambda s, d, c=code, w=width, coll=coll, over=over: M.table_hits(gaps(s, d, coll, over), c, w), f"WITH {O.gaps(coll, over)} SELECT count(*) AS ints, count(*) FILTER (WHERE {O.code(code)} <= {width}) AS hits, round(count(*) FILTER (WHERE {O.code(code)} <= {width}) / count(*), 6) AS share FROM g")
+add("a20_segment_gap", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.price(segs(s, d, "flag_run", size=n), "obp_plain", m1_scope="list")).withColumn("segment", F.lit(n)) for n in (256, 1024, 4096, 65536))))
+for n in (64, 256, 1024):
+    add(f"a20_segments_of_{n}", lambda s, d, n=n: per_list(C.price(segs(s, d, "type_event", size=n), "obp_plain", m1_scope="list")), O.dp_pieces("type_event", n))
 
 
 def _sweep(s, d, settings) -> DataFrame:
@@ -266,15 +318,62 @@ add("w15_coder_grid", lambda s, d: _sweep(s, d, [((a, b, 64), {"m1": a, "m2": b}
 add("w11_patched_sweep", lambda s, d: reduce(DataFrame.unionByName, (M.bpi(C.price(segs(s, d, "flag_row"), "opt_p4d", block=k)).withColumn("block", F.lit(k)) for k in (32, 64, 128, 256))), " UNION ALL ".join(f"SELECT {k} AS block, CAST(sum(n) AS BIGINT) AS ints, CAST(sum(bits) AS BIGINT) AS bits, round(sum(bits) / sum(n), 6) AS bpi FROM ({O.patched('flag_row', k)})" for k in (32, 64, 128, 256)))
 add("w13_waste_power_law", lambda s, d: (lambda g: M.waste(g, C.partition_set(g, "obp_plain")).agg(F.sum("n").alias("n"), F.sum("plain").alias("plain"), F.sum("plain_ceil").alias("plain_ceil"), F.sum("resid").alias("resid")))(L.segments(L.from_gaps(synthetic(s, "power", 2000, 4)).select("key", "id"))))
 add("w17_segment_and_approximation", lambda s, d: _sweep(s, d, [(("gamma", "gamma", 64, m, e), {"method": m, "eps": e}) for m, e in (("scan", 0.0), ("approx", 0.05), ("approx", 0.5))]))
-add("a07_pareto", lambda s, d: M.pareto(_codes(s, d).withColumn("cost", F.expr("element_at(map('gamma', 12, 'delta', 13, 'zeta3', 14, 'vbyte', 26), codec)"))).select("codec"), f"WITH {O.gaps(MAIN)}, r AS ({_DELTA}), x AS (SELECT *, CASE codec WHEN 'gamma' THEN 12 WHEN 'delta' THEN 13 WHEN 'zeta3' THEN 14 ELSE 26 END AS cost FROM r) SELECT codec FROM x AS a WHERE NOT EXISTS (SELECT 1 FROM x AS b WHERE b.bits <= a.bits AND b.cost <= a.cost AND (b.bits < a.bits OR b.cost < a.cost))")
-add("a06_tradeoff", lambda s, d: M.tradeoff(_codes(s, d).withColumn("speed", F.expr("element_at(map('gamma', 12, 'delta', 13, 'zeta3', 14, 'vbyte', 26), codec)"))), f"WITH {O.gaps(MAIN)}, r AS ({_DELTA}), x AS (SELECT *, round(bits / ints, 6) AS bpi, CASE codec WHEN 'gamma' THEN 12 WHEN 'delta' THEN 13 WHEN 'zeta3' THEN 14 ELSE 26 END AS v FROM r) SELECT collection, codec, round(2 * (bpi - min(bpi) OVER ()) / (max(bpi) OVER () - min(bpi) OVER ()) - 1, 6) AS size, round(2 * (v - min(v) OVER ()) / (max(v) OVER () - min(v) OVER ()) - 1, 6) AS speed FROM x")
+
+
+# --- speeds ----------------------------------------------------------------------------------------------------------
+
+
+def _speeds(encoded: DataFrame, *by: str, **opts) -> DataFrame:
+    """Million integers a second and core, the mean of the runs and their spread, timed inside the tasks."""
+    runs = C.decode_seconds(encoded, **opts).groupBy("codec", "run").agg(F.sum("n").alias("n"), F.sum("seconds").alias("s"))
+    speed = F.col("n") / F.col("s") / 1e6
+    return runs.groupBy("codec").agg(F.max("n").alias("ints"), F.round(F.avg(speed), 3).alias("mis"), F.round(F.stddev_pop(speed), 3).alias("spread"))
+
+
+def _decode_speed(s, d, c: str, codecs=REPORT_CODECS) -> DataFrame:
+    own = stored(segs(s, d, c, 16), "segments")
+    return _speeds(stored(reduce(DataFrame.unionByName, (C.encode(own, x) for x in codecs)), "encoded")).withColumn("collection", F.lit(c))
+
+
+def _variants(s, d, c: str, settings) -> DataFrame:
+    """Size and speed of one collection under options of a codec: (codec, options) for each row."""
+    own, rows = stored(segs(s, d, c, 16), "segments"), []
+    for codec, opts in settings:
+        e = stored(C.encode(own, codec, **opts), "encoded")
+        size = M.bpi(e.select("n", sum((F.col(f"bits.{p}") for p in ("m1", "m2", "body", "resid", "pad")), F.lit(0)).alias("bits")))
+        rows.append(_speeds(e, **opts).crossJoin(F.broadcast(size.select("bpi"))).withColumns({"collection": F.lit(c), "options": F.lit(" ".join(f"{k}={v}" for k, v in opts.items()))}))  # one row each
+    return reduce(DataFrame.unionByName, rows)
+
+
+for c in ("docs_lang_text_doc_id", "pages_canonical", "supp_order"):
+    add(f"w06_decode_speed_{c}", lambda s, d, c=c: _decode_speed(s, d, c))
+    add(f"w11_patched_blocks_{c}", lambda s, d, c=c: _variants(s, d, c, [("opt_p4d", {"block": k}) for k in (32, 64, 128, 256)]))
+    add(f"w18_layouts_{c}", lambda s, d, c=c: _variants(s, d, c, [(x, {"layout": lay, "word": w}) for x in ("obp_plain", "obp_resid") for lay, w in (("grouped", 32), ("grouped", 64), ("interleaved", 32))]))
+
+
+def _measured(s: SparkSession) -> DataFrame:
+    return s.createDataFrame(sorted(SPEEDS.items()), "codec string, speed double")
+
+
+def _points(s, d) -> DataFrame:
+    """Measured sizes of this collection beside the table of measured speeds."""
+    own = stored(segs(s, d, MAIN, 16), "segments")
+    sizes = reduce(DataFrame.unionByName, (M.bpi(C.price(own, c)).withColumn("codec", F.lit(c)) for c in REPORT_CODECS))
+    return sizes.join(F.broadcast(_measured(s)), "codec").withColumn("collection", F.lit(MAIN))  # a row a codec
+
+
+_POINTS = f"x AS (SELECT '{MAIN}' AS collection, z.codec, z.ints, z.bits, z.bpi, v.speed FROM ({O.sizes(MAIN, REPORT_CODECS, 16)}) AS z JOIN (VALUES {', '.join(f"('{c}', CAST({v} AS DOUBLE))" for c, v in sorted(SPEEDS.items()))}) AS v(codec, speed) ON z.codec = v.codec)"
+add("a07_pareto", lambda s, d: M.pareto(_points(s, d)).select("codec"), f"WITH {_POINTS} SELECT codec FROM x AS a WHERE NOT EXISTS (SELECT 1 FROM x AS b WHERE b.bits <= a.bits AND b.speed >= a.speed AND (b.bits < a.bits OR b.speed > a.speed))")
+add("a06_tradeoff", lambda s, d: M.tradeoff(_points(s, d)), f"WITH {_POINTS} SELECT collection, codec, round(2 * (bpi - min(bpi) OVER ()) / (max(bpi) OVER () - min(bpi) OVER ()) - 1, 6) AS size, round(2 * (speed - min(speed) OVER ()) / (max(speed) OVER () - min(speed) OVER ()) - 1, 6) AS speed FROM x")
 
 
 def _chosen(s, d) -> DataFrame:
-    g = gaps(s, d, MAIN)
-    priced = reduce(DataFrame.unionByName, (M.code_bits(g, c).withColumn("codec", F.lit(c)) for c in ("gamma", "delta", "vbyte")))
+    """For each list the codec with the least bits plus, for each read, the nanoseconds of decoding it."""
+    own = stored(segs(s, d, MAIN, 16), "segments")
+    priced = reduce(DataFrame.unionByName, (per_list(C.price(own, c)).withColumn("codec", F.lit(c)) for c in REPORT_CODECS))
     reads = table(s, d, "lineitem").groupBy(F.col("l_suppkey").alias("key")).agg(F.count_if(F.col("l_linenumber") == 1).alias("reads"))
-    return M.choose(priced, reads, 1.0, {"gamma": 0.02, "delta": 0.02, "vbyte": 0.01})
+    return M.choose(priced, reads, 0.01, {c: 1000 / v for c, v in SPEEDS.items()})
 
 
-add("m31_choose_by_access", _chosen, f"WITH {O.gaps(MAIN)}, q AS (SELECT key, count(*) AS n, sum({O.code('gamma')}) AS a, sum({O.code('delta')}) AS b, sum({O.code('vbyte')}) AS c FROM g GROUP BY key), f AS (SELECT l_suppkey AS key, count(*) FILTER (WHERE l_linenumber = 1) AS reads FROM lineitem GROUP BY 1), x AS (SELECT q.key, 'gamma' AS codec, a + CAST(1.0 AS DOUBLE) * coalesce(reads, 0) * n * CAST(0.02 AS DOUBLE) AS t FROM q LEFT JOIN f ON q.key = f.key UNION ALL SELECT q.key, 'delta', b + CAST(1.0 AS DOUBLE) * coalesce(reads, 0) * n * CAST(0.02 AS DOUBLE) FROM q LEFT JOIN f ON q.key = f.key UNION ALL SELECT q.key, 'vbyte', c + CAST(1.0 AS DOUBLE) * coalesce(reads, 0) * n * CAST(0.01 AS DOUBLE) FROM q LEFT JOIN f ON q.key = f.key) SELECT key, arg_min(codec, (t, codec)) AS codec FROM x GROUP BY key")
+_EACH = " UNION ALL ".join(f"SELECT key, n, bits, '{c}' AS codec, CAST({1000 / v!r} AS DOUBLE) AS cost FROM ({O.size(MAIN, c, 16)})" for c, v in SPEEDS.items())
+add("m31_choose_by_access", _chosen, f"WITH x AS ({_EACH}), f AS (SELECT l_suppkey AS key, count(*) FILTER (WHERE l_linenumber = 1) AS reads FROM lineitem GROUP BY 1) SELECT x.key, arg_min(codec, (bits + CAST(0.01 AS DOUBLE) * coalesce(reads, 0) * n * cost, codec)) AS codec FROM x LEFT JOIN f ON x.key = f.key GROUP BY x.key")

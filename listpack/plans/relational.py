@@ -15,6 +15,7 @@ from ..operators import lists as L
 from ..operators import measures as M
 from ..operators import posting as P
 from ..operators import reorder as R
+from ..sources import datasource
 from ..sources import tables as T
 from ..sources.tables import shared_dir, table
 from ..streaming import events as S
@@ -25,11 +26,17 @@ _P = f"WITH {O.gaps(MAIN)}"
 _E = f"WITH {O.gaps('type_event')}"
 
 
+_MADE: dict[tuple, str] = {}
+
+
 def _encoded(s, d, coll=MAIN, codec="obp_plain", size=256) -> str:
-    """A folder of encoded segments."""
-    path = f"{shared_dir(s)}/listpack-encoded-{uuid.uuid4().hex}"
-    T.write_encoded(C.encode(segs(s, d, coll, size=size), codec), path)
-    return path
+    """A folder of encoded segments, written once for each application; queries read it."""
+    place = (s.sparkContext.applicationId, shared_dir(s), d, coll, codec, size)
+    if place not in _MADE:
+        path = f"{shared_dir(s)}/listpack-encoded-{uuid.uuid4().hex}"
+        T.write_encoded(C.encode(segs(s, d, coll, size=size), codec), path)
+        _MADE[place] = path
+    return _MADE[place]
 
 
 # --- projections and filters ------------------------------------------------------------------------------------------
@@ -80,6 +87,21 @@ def _sql_round_trip(s: SparkSession, d: str) -> DataFrame:
     return s.sql("SELECT key, size(gaps) AS n, lp_decode(lp_encode(gaps, 'obp_resid'), 'obp_resid') = gaps AS same, lp_bits(gaps, 'obp_plain') AS bits FROM listpack_segments")
 
 
+def _recursive_reference(s: SparkSession, d: str) -> DataFrame:
+    """The optimal partition of short lists by Spark's recursive SQL, position by position with the last costs at hand: a reference that shares no code with the kernels."""
+    g = segs(s, d, SMALL).where("n <= 90")
+    widths = F.transform("gaps", lambda x: B.clog(x))
+    top = F.array_max("gaps")
+    g.select("key", "n", widths.alias("ws"), B.field_bits(top).alias("field")).createOrReplaceTempView("listpack_short")
+    lens = f"array({', '.join(map(str, B.PLAIN_LENS))})"
+    best = f"array_min(transform(filter({lens}, k -> k <= i + 1), k -> element_at(es, k) + field + 3 + k * array_max(slice(ws, i + 2 - k, k))))"
+    return s.sql(f"""WITH RECURSIVE dp (key, i, n, field, ws, es) AS (
+      SELECT key, 0, n, field, ws, array(0L) FROM listpack_short
+      UNION ALL SELECT key, i + 1, n, field, ws, slice(array_prepend(es, CAST({best} AS BIGINT)), 1, {max(B.PLAIN_LENS)}) FROM dp WHERE i < n)
+    SELECT key, CAST(n AS BIGINT) AS n, es[0] AS bits FROM dp WHERE i = n""")
+
+
+add("u08_recursive_reference", _recursive_reference, f"SELECT * FROM ({O.dp(SMALL, 'obp_plain')}) WHERE n <= 90")
 add("j12_lateral_unpack", _unpacked, f"WITH {O.gaps(SMALL)} SELECT key, CAST(pos AS INTEGER) AS pos, id FROM g")
 add("u07_blocks_function", _blocks_udtf, O.dp_blocks(SMALL, "obp_plain", "SELECT key, k, b, count(*) AS blocks FROM blocks GROUP BY key, k, b"))
 add("u02_sql_encode_decode", _sql_round_trip, O.dp(SMALL, "obp_plain").replace("SELECT h.key, n, CAST(es[1] + 0 AS BIGINT) AS bits", "SELECT h.key, CAST(n AS INTEGER) AS n, true AS same, CAST(es[1] AS BIGINT) AS bits"))
@@ -169,6 +191,17 @@ def _through(fmt: str):
 for fmt in ("parquet", "orc", "json", "csv", "text"):
     add(f"s02_{fmt}", _through(fmt), f"WITH {O.gaps('brand_part')} SELECT key, id FROM p")
 add("s03_encoded_files", lambda s, d: C.decode_ids(T.read_encoded(s, _encoded(s, d, "part_order", "obp_resid"))), f"WITH {O.gaps('part_order')} SELECT key, id FROM p")
+def _by_format(s: SparkSession, d: str) -> DataFrame:
+    datasource.register(s)
+    return s.read.format("listpack").option("path", _encoded(s, d, "brand_part", "obp_resid")).load()
+
+
+def _through_arrow(s: SparkSession, d: str) -> DataFrame:
+    return T.from_arrow(s, T.to_arrow(lists(s, d, "brand_part")))
+
+
+add("s07_data_source", _by_format, f"WITH {O.gaps('brand_part')} SELECT key, id FROM p")
+add("s09_arrow_hand_off", _through_arrow, f"WITH {O.gaps('brand_part')} SELECT key, id FROM p")
 add("s10_synthetic", lambda s, d: T.synthetic(s, "runs", 500, 3).groupBy("key").agg(F.count("*").alias("n"), (F.min("gap") >= 1).alias("positive")), "SELECT k AS key, CAST(500 AS BIGINT) AS n, true AS positive FROM range(0, 3) AS t(k)")
 
 # --- streams ----------------------------------------------------------------------------------------------------------------
@@ -184,6 +217,7 @@ add("r05_stream_session", S.sessions, f"WITH a AS (SELECT event_type, ts, CASE W
 add("r06_stream_dedup", S.unique, "SELECT DISTINCT event_id, event_type FROM events")
 add("r07_stream_segments", lambda s, d: L.unsegmented(S.sealed_segments(s, d, 32)), "WITH a AS (SELECT user_id AS key, event_id + 1 AS id, row_number() OVER (PARTITION BY user_id ORDER BY event_id) AS pos, count(*) OVER (PARTITION BY user_id) AS n FROM events) SELECT key, id FROM a WHERE pos <= n // 32 * 32")
 add("r07_stream_encoded", lambda s, d: C.decode_ids(C.encode(S.sealed_segments(s, d, 32), "obp_plain")), "WITH a AS (SELECT user_id AS key, event_id + 1 AS id, row_number() OVER (PARTITION BY user_id ORDER BY event_id) AS pos, count(*) OVER (PARTITION BY user_id) AS n FROM events) SELECT key, id FROM a WHERE pos <= n // 32 * 32")
+add("r09_stream_overflow", lambda s, d: L.unsegmented(S.compacted(S.sealed_segments(s, d, 1, stream=S.shuffled_events(s, d)))), "SELECT DISTINCT user_id AS key, event_id + 1 AS id FROM events")
 add("r11_stream_static", S.with_customers, "SELECT event_id, user_id, c_mktsegment AS segment FROM events JOIN customer ON user_id = c_custkey")
 add("r12_stream_pairs", lambda s, d: S.pairs_within(s, d, "click", "purchase", 60), "SELECT a.event_id AS a, b.event_id AS b FROM events AS a JOIN events AS b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 60 MINUTE WHERE a.event_type = 'click' AND b.event_type = 'purchase'")
 add("r13_stream_bits", S.running_bits, f"SELECT event_type, count(*) AS n, CAST(sum({O.code('gamma', '(event_id + 1)')}) AS BIGINT) AS bits FROM events GROUP BY event_type")

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.reorder import apply, by_key, canonical_url, ranked
-from .tables import table
+from .tables import shared_dir, stored, table
 
 NOT_WORD = r"[^\p{L}\p{N}]+"
 LINE_COLUMNS = ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate")
@@ -21,11 +21,22 @@ class Collection:
     build: Callable[[SparkSession, str], DataFrame]
     sql: str
 
+    def postings(self, spark: SparkSession, d: str) -> DataFrame:
+        """The lists as a table in the shared folder, made once for each application and folder of tables: text is tokenised once, whatever reads it."""
+        place = (spark.sparkContext.applicationId, shared_dir(spark), d, self.name)
+        if place not in _MADE:
+            _MADE[place] = stored(self.build(spark, d), f"postings-{self.name}")
+        return _MADE[place]
 
-def terms(df: DataFrame, id_column: str, text: str) -> DataFrame:
-    """(key, id): distinct terms of each document."""
+
+_MADE: dict[tuple, DataFrame] = {}
+
+
+def terms(df: DataFrame, id_column: str, text: str, unique: bool = False) -> DataFrame:
+    """(key, id): distinct terms of each document. unique: no two rows of df share an id, so terms have to be told apart within a row only."""
     parts = F.array_distinct(F.split(F.lower(F.col(text)), NOT_WORD))
-    return df.select(F.explode(parts).alias("key"), F.col(id_column).alias("id")).where("key <> ''").distinct()
+    found = df.select(F.explode(parts).alias("key"), F.col(id_column).alias("id")).where("key <> ''")
+    return found if unique else found.distinct()
 
 
 def _sql_terms(name: str, id_column: str, text: str) -> str:
@@ -35,7 +46,7 @@ def _sql_terms(name: str, id_column: str, text: str) -> str:
 def docs_by(*order: str) -> Collection:
     def build(spark: SparkSession, d: str) -> DataFrame:
         docs = table(spark, d, "documents")
-        return apply(terms(docs, "doc_id", "text"), by_key(docs, "doc_id", *order))
+        return apply(terms(docs, "doc_id", "text", unique=True), by_key(docs, "doc_id", *order))
 
     ranks = f"SELECT doc_id AS old, row_number() OVER (ORDER BY {', '.join(order)}) AS id FROM documents"
     return Collection("docs_" + "_".join(order), build, f"SELECT t.key, r.id FROM ({_sql_terms('documents', 'doc_id', 'text')}) AS t JOIN ({ranks}) AS r ON t.id = r.old")
@@ -50,7 +61,7 @@ def pages_by(order: str) -> Collection:
 
     def build(spark: SparkSession, d: str) -> DataFrame:
         pages = table(spark, d, "pages").withColumn("text", F.regexp_replace("html", "<[^>]*>", " ")).withColumn("canon", canonical_url())
-        return apply(terms(pages, "page_id", "text"), by_key(pages, "page_id", *{"page_id": ["page_id"], "uri": ["url", "page_id"], "canonical": ["canon", "page_id"]}[order]))
+        return apply(terms(pages, "page_id", "text", unique=True), by_key(pages, "page_id", *{"page_id": ["page_id"], "uri": ["url", "page_id"], "canonical": ["canon", "page_id"]}[order]))
 
     ranks = f"SELECT page_id AS old, row_number() OVER (ORDER BY {keys[order]}) AS id FROM pages"
     return Collection(f"pages_{order}", build, f"SELECT t.key, r.id FROM ({_sql_terms('pages', 'page_id', "regexp_replace(html, '<[^>]*>', ' ', 'g')")}) AS t JOIN ({ranks}) AS r ON t.id = r.old")

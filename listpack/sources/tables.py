@@ -57,6 +57,19 @@ def read_encoded(spark: SparkSession, path: str, key=None, lo: int | None = None
     return df if hi is None else df.where(F.col("first_id") <= hi)
 
 
+def to_arrow(df: DataFrame, most: int = 1_000_000):
+    """A small result as an Arrow table; raises for more than `most` rows, which are counted first."""
+    n = df.count()
+    if n > most:
+        raise ValueError(f"{n} rows are more than {most}")
+    return df.toArrow()
+
+
+def from_arrow(spark: SparkSession, rows) -> DataFrame:
+    """A DataFrame of an Arrow table."""
+    return spark.createDataFrame(rows)
+
+
 def drain(df: DataFrame) -> None:
     """Computes df and keeps nothing."""
     df.write.format("noop").mode("overwrite").save()

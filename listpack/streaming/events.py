@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.bits import gamma_bits
+from ..operators.lists import segments, unsegmented
 from ..sources.tables import shared_dir, table
 
 LATE = "10 minutes"
@@ -65,34 +66,50 @@ def unique(spark: SparkSession, sf_dir: str) -> DataFrame:
     return appended(events(spark, sf_dir).dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "event_type"))
 
 
-def sealed_segments(spark: SparkSession, sf_dir: str, size: int = 64, idle_minutes: int | None = None) -> DataFrame:
+def sealed_segments(spark: SparkSession, sf_dir: str, size: int = 64, idle_minutes: int | None = None, stream: DataFrame | None = None) -> DataFrame:
     """(key, seg_no, n, first_id, last_id, prev_id, gaps): a user's segment is emitted when it is full; the open tail is state. A tail is sealed short when the watermark has passed
-    the user's last event by idle_minutes. Ids that come late, below what is sealed, go to a segment of their own with seg_no -1, for a later merge."""
+    the user's last event by idle_minutes. Ids that come late, below what is sealed, go to overflow segments of their own, numbered -1, -2, ..., which compacted() merges; an
+    id that is sealed already may come again in one."""
     out = "key long, seg_no long, n int, first_id long, last_id long, prev_id long, gaps array<long>"
 
     def row(key: int, no: int, own: list[int], prev: int) -> tuple:
         return (key, no, len(own), own[0], own[-1], prev, [b - a for a, b in zip([prev, *own], own)])
 
     def step(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        count, last, tail = state.get if state.exists else (0, 0, [])
+        count, last, late_no, tail = state.get if state.exists else (0, 0, 0, [])
         frames = [] if state.hasTimedOut else list(parts)
         ids = sorted({*tail, *(int(i) for p in frames for i in p["id"])})
         late, ids = [i for i in ids if i <= last], [i for i in ids if i > last]
-        rows = [row(key[0], -1, late, 0)] if late else []
+        late_no -= bool(late)
+        rows = [row(key[0], late_no, late, 0)] if late else []
         while len(ids) >= size or state.hasTimedOut and ids:
             own, ids = ids[:size], ids[size:]
             rows.append(row(key[0], count, own, last))
             count, last = count + 1, own[-1]
-        state.update((count, last, ids))
+        state.update((count, last, late_no, ids))
         if idle_minutes is not None and frames:
             newest = max(p["ts"].max() for p in frames)
             state.setTimeoutTimestamp(max(int(newest.timestamp() * 1000) + idle_minutes * 60_000, state.getCurrentWatermarkMs() + 1))
         if rows:
             yield pd.DataFrame(rows, columns=["key", "seg_no", "n", "first_id", "last_id", "prev_id", "gaps"])
 
-    keyed = events(spark, sf_dir).select(F.col("user_id").alias("key"), (F.col("event_id") + 1).alias("id"), "ts").groupBy("key")
+    keyed = (stream or events(spark, sf_dir)).select(F.col("user_id").alias("key"), (F.col("event_id") + 1).alias("id"), "ts").groupBy("key")
     timeout = GroupStateTimeout.NoTimeout if idle_minutes is None else GroupStateTimeout.EventTimeTimeout
-    return appended(keyed.applyInPandasWithState(step, out, "count long, last long, tail array<long>", "append", timeout))
+    return appended(keyed.applyInPandasWithState(step, out, "count long, last long, late_no long, tail array<long>", "append", timeout))
+
+
+def compacted(segs: DataFrame, size: int = 65_536) -> DataFrame:
+    """Segments without overflow: all ids are decoded, once each, sorted and cut anew."""
+    return segments(unsegmented(segs).distinct(), size)
+
+
+def shuffled_events(spark: SparkSession, sf_dir: str, files: int = 4) -> DataFrame:
+    """The event table as a stream of several batches whose ids are out of order: every batch holds ids below those of earlier ones."""
+    path = f"{shared_dir(spark)}/listpack-late-{uuid.uuid4().hex}"
+    e = table(spark, sf_dir, "events")
+    for i in range(files):  # one after the other, so that their times tell them apart
+        e.where(F.pmod(F.xxhash64("event_id"), F.lit(files)) == i).coalesce(1).write.mode("append").parquet(path)
+    return spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def with_customers(spark: SparkSession, sf_dir: str) -> DataFrame:

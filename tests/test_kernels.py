@@ -12,6 +12,7 @@ from listpack.functions.bits import PLAIN_LENS, RESID_LENS, SIMPLE9, SIMPLE16
 
 GAMMA = np.array([0] + [2 * i.bit_length() - 1 for i in range(1, 300)])
 UNARY = np.arange(300)
+GAMMA_LONG = np.array([0] + [2 * i.bit_length() - 1 for i in range(1, 1000)])
 SIZES = (0, 1, 16, 17, 31, 32, 33, 63, 64, 65, 127, 128, 129)
 
 
@@ -129,13 +130,92 @@ def test_partitions_equal_brute_force():
         best = brute(w, GAMMA, UNARY, max_k=top)
         assert K.dp_free([w], GAMMA, UNARY, top)[0][0] == best == K.dp_layered(w, GAMMA, UNARY, top)
         assert K.dp_layered(w, GAMMA, GAMMA, top) == brute(w, GAMMA, GAMMA, max_k=top)
-        assert best <= K.dp_approx(w, GAMMA, UNARY, top, 0.05) <= 1.05 * best
+        for eps in (0.05, 0.5):
+            assert best <= K.dp_approx([w], GAMMA, UNARY, top, eps)[0] <= (1 + eps) * best
         for lens in (PLAIN_LENS, RESID_LENS):
             whole = K.dp_set([w], lens, np.array([7]))[0][0]
             assert whole == brute(w, np.full(300, 4), np.full(300, 3), lens)
             assert all(K.dp_spliced(w, lens, 7, size) == whole for size in (1, 3, 8))
 
 
+def test_approximation_in_step():
+    rng = np.random.default_rng(21)
+    lists = [rng.integers(0, 14, n) for n in (300, 1, 0, 77, 640)]
+    for top in (1, 16, 64, 640):
+        exact, near = K.dp_free(lists, np.arange(1000), GAMMA_LONG, top)[0], K.dp_approx(lists, np.arange(1000), GAMMA_LONG, top, 0.1)
+        assert (exact <= near).all() and (near <= 1.1 * exact + 1e-9).all()
+
+
+def test_matrices_of_pieces_join_in_any_grouping():
+    rng = np.random.default_rng(4)
+    w = rng.integers(0, 9, 150)
+    pieces = [K.piece_matrix(w[max(0, lo - 31) : lo], w[lo : lo + 40], PLAIN_LENS, 7) for lo in range(0, 150, 40)]
+    want = K.dp_set([w], PLAIN_LENS, np.array([7]))[0][0]
+    assert K.chain(pieces) == want == K.chain([K.join_matrices(pieces[:2]), K.join_matrices(pieces[2:])]) == K.chain([K.join_matrices(pieces)])
+
+
+@pytest.mark.parametrize("m1,m2", [(("gamma", 0), ("unary", 0)), (("delta", 0), ("gamma", 0)), (("fixed", 6), ("zeta", 3)), (("unary", 0), ("fixed", 6)), (("golomb", 3), ("delta", 0))])
+@pytest.mark.parametrize("layout", ["grouped", "interleaved"])
+def test_any_blocks_with_any_coders_come_back(m1, m2, layout):
+    rng = np.random.default_rng(17)
+    for x in samples():
+        cuts, left = [], len(x)
+        while left:
+            cuts.append(min(left, int(rng.integers(1, 41))))
+            left -= cuts[-1]
+        e = K.encode_given(x, np.array(cuts, dtype=np.int64), m1, m2, layout)
+        assert (K.decode_given(len(x), e["blocks"], e["header"], e["payload"], m1, m2, layout) == x).all()
+        b = K.block_widths(K.clog(x), np.array(cuts, dtype=np.int64))
+        assert len(x) == 0 or e["m1"] == K.code_bits(b + 1, *m1).sum() and e["m2"] == K.code_bits(np.array(cuts), *m2).sum()
+    with pytest.raises(ValueError):
+        K.code_encode(np.array([65]), "fixed", 6)
+
+
+def test_fields_may_allow_for_a_longer_list():
+    x = np.array([1, 2, 3, 9, 1])
+    for codec in ("obp_plain", "obp_resid"):
+        e = K.obp_encode([x], codec, tops=[1 << 20])[0]
+        assert e["field"] == K.field_width((1 << 20) if codec == "obp_plain" else 21) > K.obp_encode([x], codec)[0]["field"]
+        assert (K.obp_decode(5, codec, e["field"], e["header"], e["payload"], e["residual"]) == x).all()
+
+
+def test_exceptions_in_words():
+    for x in samples():
+        for block, best in ((32, True), (128, True), (128, False)):
+            data, bits = K.patched_encode(x, block, best, exceptions="simple16")
+            assert (K.patched_decode(data, len(x), block, "simple16") == x).all()
+            assert bits == sum(b[3] for b in K.patched_blocks(x, block, best, exceptions="simple16"))
+
+
+def test_many_lists_at_once():
+    lists = [x for x in samples() if x.max(initial=1) <= 1 << 27]
+    lists += [np.array([1 << 50, 1, 3]), np.array([1]), np.array([], dtype=np.int64)]
+    n, flat = np.array([len(x) for x in lists]), np.concatenate(lists)
+    for codec in ("obp_plain", "obp_resid"):
+        for word in (32, 64):
+            e = K.obp_encode(lists, codec, word=word)
+            got = K.obp_decode_many(n, codec, np.array([x["field"] for x in e]), [x["header"] for x in e], [x["payload"] for x in e], [x["residual"] for x in e], word)
+            assert (got == flat).all()
+    for code, arg in (("gamma", 0), ("delta", 0), ("zeta", 2), ("zeta", 3), ("golomb", 4000)):
+        own = [x for x in lists if code != "golomb" or x.max(initial=1) < 1 << 20]
+        assert (K.code_decode_many(np.array([len(x) for x in own]), [K.code_encode(x, code, arg)[0] for x in own], code, arg) == np.concatenate(own)).all()
+    for block in (32, 128):
+        assert (K.patched_decode_many(n, [K.patched_encode(x, block)[0] for x in lists], block) == flat).all()
+    ids = [np.cumsum(x) for x in lists]
+    top = np.array([int(i[-1]) + 5 if len(i) else 5 for i in ids])
+    for binary in ("minimal", "ceil"):
+        assert (K.midpoint_decode_many(n, [K.midpoint_encode(i, int(u), binary)[0] for i, u in zip(ids, top)], top, binary) == np.concatenate(ids)).all()
+    none = np.zeros(0, dtype=np.int64)
+    assert len(K.obp_decode_many(none, "obp_plain", none, [], [], [])) == len(K.midpoint_decode_many(none, [], none)) == len(K.patched_decode_many(none, [])) == len(K.code_decode_many(none, [], "gamma")) == 0
+
+
+def test_long_codewords_among_short_ones():
+    rng = np.random.default_rng(8)
+    x = np.where(rng.random(5000) < 0.9, rng.integers(1, 40, 5000), 1 << rng.integers(0, 61, 5000)).astype(np.int64)
+    for code, arg in (("gamma", 0), ("delta", 0), ("zeta", 2), ("zeta", 3)):
+        assert (K.code_decode(K.code_encode(x, code, arg)[0], len(x), code, arg) == x).all()
+
+
 def test_heuristics_never_win_and_longer_blocks_never_hurt():
     rng = np.random.default_rng(9)
     for _ in range(20):

@@ -49,6 +49,40 @@ def test_long_lists_are_cut_and_come_back(spark, size):
         assert rows(C.decode_ids(C.encode(s, name))) == rows(p)
 
 
+def test_lists_split_over_tasks_equal_whole_ones(spark):
+    p = spark.range(1, 400).select(F.when(F.col("id") % 7 == 0, "a").otherwise("b").alias("key"), (F.col("id") * F.col("id")).alias("id")).repartition(5)
+    g = L.to_gaps(p)
+    assert rows(L.to_gaps(p, 40)) == rows(g) and rows(L.to_gaps(p, 100)) == rows(g)
+    assert rows(L.from_gaps(g, 40)) == rows(L.from_gaps(g)) == rows(g.select("key", "pos", "id"))
+
+
+def test_no_window_carries_arrays_and_no_task_a_list(spark):
+    p = COLLECTIONS["flag_row"].build(spark, SF)
+    for df in (L.segments(p, 256), C.exact_bits(L.segments(p, 1024)), C.price(L.segments(p, 256), "obp_plain", m1_scope="list")):
+        plan = df._jdf.queryExecution().optimizedPlan().toString()
+        assert "Window" not in plan
+    whole = {r["key"]: r["bits"] for r in C.price(L.segments(p), "obp_plain").collect()}
+    for size in (64, 100):  # two rounds of joined matrices
+        assert {r["key"]: r["bits"] for r in C.exact_bits(L.segments(p, size)).collect()} == whole
+
+
+def test_short_lists_are_left_out_of_segments(spark):
+    p = COLLECTIONS["docs_doc_id"].build(spark, SF)
+    assert rows(L.unsegmented(L.segments(p, 20, 16))) == rows(L.min_len(p, 16))
+    with pytest.raises(ValueError):
+        L.segments(p, 16, 16)
+
+
+def test_sort_keys_are_not_stored(spark):
+    d = R.dealt(spark.range(50).select("id", F.lit("long text").alias("text")), "text", "id", keep=["id"])
+    assert set(d.columns) == {"id", "__task", "__at"}
+
+
+def test_pareto_prefers_fast_codecs(spark):
+    t = spark.createDataFrame([("c", "small", 1.0, 1.0), ("c", "fast", 2.0, 9.0), ("c", "bad", 2.5, 0.5)], "collection string, codec string, bits double, speed double")
+    assert {r["codec"] for r in M.pareto(t).collect()} == {"small", "fast"}
+
+
 def test_bad_codec():
     with pytest.raises(ValueError):
         C.Codec("nothing")

@@ -5,8 +5,6 @@ import pytest
 from listpack.plans import relational  # noqa: F401
 from listpack.plans.queries import QUERIES, SQL
 
-SLOW = {"m02_docs_round_trip", "w16_heuristics_never_win"}
-
 
 @pytest.mark.parametrize("name", sorted(SQL))
 def test_query_equals_sql(name, same):
@@ -17,6 +15,4 @@ def test_query_equals_sql(name, same):
 def test_query_without_sql_runs(name, spark):
     from .conftest import SF
 
-    if name in ("w03_reorder_gain", "w04_compression_report", "w14_length_filter"):
-        pytest.skip("covered by the tests of the report")
     assert QUERIES[name](spark, SF).count() > 0
