@@ -44,8 +44,8 @@ def _matrix(column, width: int) -> np.ndarray:
 class Shard:
     """Some vectors, by dimension, with their bounds."""
 
-    def __init__(self, ids: np.ndarray, rows: np.ndarray):
-        self.ids, self.posts = ids, np.ascontiguousarray(rows.T)
+    def __init__(self, ids: np.ndarray, own: np.ndarray, rows: np.ndarray):
+        self.ids, self.own, self.posts = ids, own, np.ascontiguousarray(rows.T)
         self.lo, self.hi = self.posts.min(1), self.posts.max(1)
         self.squares = self.posts**2
         self.norm2 = self.squares.sum(0)
@@ -76,7 +76,7 @@ class Shard:
             score = score + q[part] @ self.posts[np.ix_(part, live)]
             seen2 = seen2 + self.squares[np.ix_(part, live)].sum(0)
             e = min(d, e + PROBE)
-        other = self.ids[live] != own
+        other = self.own[live] != own
         return top(self.ids[live][other], score[other], k)
 
 
@@ -85,33 +85,48 @@ def top(ids: np.ndarray, scores: np.ndarray, k: int) -> tuple[np.ndarray, np.nda
     return ids[order], scores[order]
 
 
+def _shard(batch, width: int = 0) -> Shard:
+    return Shard(batch.column("vec_id").to_numpy(), batch.column("own").to_numpy(), _matrix(batch.column("v"), width))
+
+
 def search(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
-    """query_id, rank, vec_id, score: for each row of queries (vec_id, v) its k best among vectors (vec_id, v), without those that bear its id.
+    """query_id, rank, vec_id, score: for each row of queries (vec_id, v) its k best among vectors (vec_id, v), without itself.
 
-    Vectors of unequal lengths count as padded with zeros; repeated candidates all count, repeated queries once. Scores are exact while every partial sum stays below 2^53. No queries or no candidates give no rows.
+    Itself is the row with its number where both tables have a column `row`, else every vector that bears its id. Vectors of unequal lengths count as padded with
+    zeros; repeated candidates all count, queries alike in all of these columns once. Scores are exact while every partial sum stays below 2^53. No queries or no candidates give no rows.
     """
     spark = vectors.sparkSession
+    own = F.col("row" if "row" in vectors.columns and "row" in queries.columns else "vec_id").alias("own")
+    vectors = vectors.select("vec_id", own, "v")
     vectors = stored(vectors.repartition(max(1, -(-vectors.count() // (SHARD_ROWS * 4)))), "vectors")
     pilot = vectors.orderBy(F.xxhash64("vec_id"), "vec_id").limit(PILOT).toArrow().combine_chunks()
+    few = spark.sparkContext.broadcast(pilot)  # PILOT vectors at most
+
+    def bars(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        found = few.value.to_batches()
+        first = _shard(found[0]) if found else None
+        for batch in batches:
+            out = np.full(batch.num_rows, -np.inf)
+            for i, (me, v) in enumerate(zip(batch.column("own").to_numpy(), batch.column("v"))):
+                best = first.best(me, np.array(v.as_py()), k, -np.inf)[1] if first else ()
+                out[i] = best[-1] if len(best) == k else -np.inf
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out)], names=[*batch.schema.names, "bar"])
+
     out, block = None, []
 
     def answer(block: list) -> DataFrame:
-        width = max(len(v) for _, v in block)
-        own, q = np.array([i for i, _ in block], dtype=np.int64), np.zeros((len(block), width))
-        for i, (_, v) in enumerate(block):
+        width = max(len(v) for *_, v, _ in block)
+        ids, own, q = np.array([r[0] for r in block], dtype=np.int64), np.array([r[1] for r in block], dtype=np.int64), np.zeros((len(block), width))
+        for i, (*_, v, _) in enumerate(block):
             q[i, : len(v)] = v
-        bars = np.full(len(block), -np.inf)
-        if pilot.num_rows:
-            first = Shard(pilot["vec_id"].to_numpy(), _matrix(pilot["v"].combine_chunks() if pilot["v"].num_chunks != 1 else pilot["v"].chunk(0), width))
-            for i in range(len(block)):
-                s = first.best(own[i], q[i], k, -np.inf)[1]
-                bars[i] = s[-1] if len(s) == k else -np.inf
-        sent = spark.sparkContext.broadcast((own, q, bars))  # QUERY_BLOCK rows at most
+        sent = spark.sparkContext.broadcast((ids, own, q, np.array([r[3] for r in block])))  # QUERY_BLOCK rows at most
 
         def run(batches: Iterator) -> Iterator:
             import pyarrow as pa
 
-            own, q, bars = sent.value
+            asked, own, q, bars = sent.value
             found = [(np.empty(0, dtype=np.int64), np.empty(0)) for _ in own]
             bars = bars.copy()
 
@@ -119,7 +134,7 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
                 whole = pa.Table.from_batches(parts).combine_chunks()
                 for at in range(0, whole.num_rows, SHARD_ROWS):
                     piece = pa.RecordBatch.from_arrays([c.chunk(0) for c in whole.slice(at, SHARD_ROWS).combine_chunks().columns], names=whole.column_names)
-                    shard = Shard(piece.column("vec_id").to_numpy(), _matrix(piece.column("v"), q.shape[1]))
+                    shard = _shard(piece, q.shape[1])
                     for i in range(len(own)):
                         ids, scores = shard.best(own[i], q[i], k, bars[i])
                         if len(ids):
@@ -137,14 +152,16 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
             if rows:
                 scan(parts)
             n = [len(ids) for ids, _ in found]
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.arange(len(own)), n)), pa.array(np.repeat(own, n)), pa.array(np.concatenate([f[0] for f in found])), pa.array(np.concatenate([f[1] for f in found]).astype(np.int64))], names=["q", "query_id", "vec_id", "score"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.arange(len(own)), n)), pa.array(np.repeat(asked, n)), pa.array(np.concatenate([f[0] for f in found])), pa.array(np.concatenate([f[1] for f in found]).astype(np.int64))], names=["q", "query_id", "vec_id", "score"])
 
         return vectors.mapInArrow(run, "q long, query_id long, vec_id long, score long")
 
-    distinct = stored(queries.select("vec_id", "v").distinct().sort("vec_id"), "queries")
+    # The first thresholds come from the pilot, query by query in tasks.
+    wanted = queries.select("vec_id", own, "v").distinct()
+    distinct = stored(wanted.mapInArrow(bars, wanted.withColumn("bar", F.lit(0.0)).schema).sort("vec_id", "own"), "queries")
     blocks = 0
     for r in distinct.toLocalIterator(prefetchPartitions=False):
-        block.append((r["vec_id"], np.array(r["v"])))
+        block.append((r["vec_id"], r["own"], np.array(r["v"]), r["bar"]))
         if len(block) == QUERY_BLOCK:
             part = stored(answer(block).withColumn("block", F.lit(blocks)), "answers")
             out, block, blocks = part if out is None else out.unionByName(part), [], blocks + 1
@@ -157,15 +174,15 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
 
 
 def op3_maxscore_topk(spark, sf_dir: str) -> DataFrame:
-    vectors = whole_numbers(table(spark, sf_dir, "embeddings"))
+    vectors = stored(whole_numbers(table(spark, sf_dir, "embeddings")).withColumn("row", F.monotonically_increasing_id()), "numbers")
     return search(vectors, vectors.where(F.col("vec_id") % EVERY == 0))
 
 
 OP3_SQL = """
-WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS v FROM embeddings
+WITH v AS MATERIALIZED (SELECT row_number() OVER () AS r, vec_id, list_transform(embedding, lambda x: CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS v FROM embeddings
   WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
-s AS (SELECT a.vec_id AS query_id, b.vec_id, CAST(list_sum(list_transform(list_zip(a.v, b.v), lambda p: p[1] * p[2])) AS BIGINT) AS score
-  FROM v AS a JOIN v AS b ON a.vec_id <> b.vec_id WHERE a.vec_id % 50 = 0),
-r AS (SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score FROM s)
-SELECT * FROM r WHERE rank <= 5
+s AS (SELECT a.r, a.vec_id AS query_id, b.vec_id, CAST(list_sum(list_transform(list_zip(a.v, b.v), lambda p: p[1] * p[2])) AS BIGINT) AS score
+  FROM v AS a JOIN v AS b ON a.r <> b.r WHERE a.vec_id % 50 = 0),
+k AS (SELECT query_id, CAST(row_number() OVER (PARTITION BY r ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score FROM s)
+SELECT * FROM k WHERE rank <= 5
 """

@@ -216,6 +216,9 @@ def test_search_equals_all_products(spark):
     assert set(got) == {i for i in whole if i % 50 == 0}
     assert topk.search(vectors.where("false"), vectors).count() == 0 and topk.search(vectors, vectors.where("false")).count() == 0
     assert topk.search(vectors.where("vec_id < 3"), vectors.where("vec_id = 0")).count() == 2
+    twice = spark.createDataFrame([(0, [1.0], 1), (0, [2.0], 2), (0, [2.0], 3), (1, [3.0], 4)], "vec_id long, v array<double>, row long")
+    got = sorted(tuple(r) for r in topk.search(twice, twice.where("vec_id = 0")).collect())
+    assert got == sorted([(0, 1, 1, 3), (0, 2, 0, 2), (0, 3, 0, 2), (0, 1, 1, 6), (0, 2, 0, 4), (0, 3, 0, 2), (0, 1, 1, 6), (0, 2, 0, 4), (0, 3, 0, 2)])
 
 
 # --- 4 ---------------------------------------------------------------------------------------------------------------
