@@ -554,6 +554,49 @@ def test_query_equals_sql(name, same):
     same(queries()[name], oracle_sql()[name])
 
 
+def _place(i, n, seed):
+    """Where row i of n goes: the Feistel network on Python integers, its cycle walked until the place is below n."""
+    half = max(1, ((max(n, 2) - 1).bit_length() + 1) // 2)
+    while True:
+        left, right = divmod(i, 2**half)
+        for r in range(sharding.ROUNDS):
+            x = (right + seed * sharding.GOLDEN + (r + 1) * sharding.MIX_1) % 2**64
+            x = (x ^ x >> 30) * sharding.MIX_1 % 2**64
+            x = (x ^ x >> 27) * sharding.MIX_2 % 2**64
+            left, right = right, left ^ (x ^ x >> 31) % 2**half
+        i = left * 2**half + right
+        if i < n:
+            return i
+
+
+def _dealt(ids):
+    """(doc_id, shard, slot) for doc_ids, copies repeated."""
+    ids = sorted(ids)
+    return sorted((d, _place(i, len(ids), 7) % 8, _place(i, len(ids), 7) // 8) for i, d in enumerate(ids))
+
+
+def test_shards_equal_places_one_by_one(spark):
+    got = sorted((r["doc_id"], r["shard"], r["slot"]) for r in sharding.op10_feistel_shards(spark, SF).collect())
+    assert got == _dealt([r["doc_id"] for r in spark.read.parquet(f"{SF}/documents.parquet").collect()])
+
+
+def test_pipeline_equals_plain_stages(spark):
+    """The rows of run() are those of plain versions of the stages, one after the other: scores of single texts, all pairs, all windows, ranks one by one, places one by one."""
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    rows = {r["doc_id"]: r for r in docs.collect()}
+    bench = [(r["item_id"], r["text"]) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()]
+    model = toxicity.fit(docs, spark.read.parquet(f"{SF}/labels.parquet"))
+    civil = [(i, r["text"]) for i, r in rows.items() if model.score_text(r["text"]) < 0.5]
+    single = _kept_of_similar(civil)
+    clean = [x[0] for x in _contaminated([(i, t) for i, t in civil if i in single], bench) if not x[5]]
+    assert 0 < len(clean) < len(single) <= len(civil) <= len(rows)
+    mixed = _mixed(mixing.Mix(docs.where(F.col("doc_id").isin(clean))).rows.collect())
+    want = _dealt([i for (i, _), copies in mixed.items() for _ in range(copies)])
+    got = corpus_pipeline.run(spark, SF).collect()
+    assert sorted((r["doc_id"], r["shard"], r["slot"]) for r in got) == want
+    assert all(r[c] == rows[r["doc_id"]][c] for r in got for c in docs.columns)
+
+
 def test_pipeline_end_to_end(spark):
     kept = {r["doc_id"] for r in corpus_pipeline.run(spark, SF).collect()}
     docs = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{SF}/documents.parquet").collect()}
