@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from .bytehash import mix
 from .common import discard, few_or_shuffled, row_key, small_or_shuffled, stored
-from .lines import DENOMINATOR, NUMERATOR, prefix_length, words
+from .lines import DENOMINATOR, NUMERATOR, close_enough, few_apart, prefix_length, words
 from .simhash import BITS, components
 from .simhash import links as near_fingerprints
 
@@ -127,16 +127,13 @@ def nodes(docs: DataFrame, sent) -> DataFrame:
     return wanted.mapInArrow(run, schema)
 
 
-def _need(nx, ny):
-    """The least number of common members of similar sets."""
-    return F.floor((NUMERATOR * (nx + ny) + NUMERATOR + DENOMINATOR - 1) / (NUMERATOR + DENOMINATOR))
+def _size(x):
+    return F.shiftright(x, 32)
 
 
 def _close(p, q):
     """Bounds that every similar pair keeps at its first common prefix shingle; p and q hold a size and a place."""
-    size, place = lambda x: F.shiftright(x, 32), lambda x: x.bitwiseAND(0xFFFFFFFF)
-    nx, ny = size(p), size(q)
-    return (F.least(nx, ny) * DENOMINATOR >= F.greatest(nx, ny) * NUMERATOR) & (F.least(nx - place(p), ny - place(q)) >= _need(nx, ny))
+    return close_enough(_size(p), _size(q), p.bitwiseAND(0xFFFFFFFF), q.bitwiseAND(0xFFFFFFFF))
 
 
 def _apart(p: str, q: str, r: str, t: str):
@@ -150,7 +147,7 @@ def verified(pairs: DataFrame, brief: DataFrame, docs: DataFrame, sent) -> DataF
 
     c = F.col
     side = lambda x: brief.select(c("sid").alias(x), c("__key").alias(f"k{x}"), c("n").alias(f"n{x}"), *(c(b).alias(f"{b}{x}") for b in _LANES))
-    likely = pairs.join(side("a"), "a").join(side("b"), "b").where(_apart("", "a", "", "b") <= c("na") + c("nb") - 2 * _need(c("na"), c("nb")))
+    likely = pairs.join(side("a"), "a").join(side("b"), "b").where(few_apart(_apart("", "a", "", "b"), c("na"), c("nb")))
     likely = stored(likely.select("a", "b", "ka", "kb"), "likely")
     asked = stored(likely.select(c("ka").alias("__key"), c("a").alias("sid")).unionByName(likely.select(c("kb").alias("__key"), c("b").alias("sid"))).groupBy("__key").agg(F.collect_set("sid").alias("ask")), "asked")
 
@@ -207,8 +204,8 @@ def links(rows: DataFrame, brief: DataFrame, docs: DataFrame, sent) -> DataFrame
     rest = stored(rest.join(open_, "word", "left_semi").join(brief.select("sid", *_LANES), "sid"), "rest")
     x, y = rest.alias("x"), rest.alias("y")
     meet = (c("x.word") == c("y.word")) & (c("x.sid") < c("y.sid")) & (c("x.root") != c("y.root"))
-    nx, ny = F.shiftright(c("x.np"), 32), F.shiftright(c("y.np"), 32)
-    late = x.join(y, meet & _close(c("x.np"), c("y.np")) & (_apart("x.", "", "y.", "") <= nx + ny - 2 * _need(nx, ny))).select(c("x.sid").alias("a"), c("y.sid").alias("b")).distinct()
+    few = few_apart(_apart("x.", "", "y.", ""), _size(c("x.np")), _size(c("y.np")))
+    late = x.join(y, meet & few & _close(c("x.np"), c("y.np"))).select(c("x.sid").alias("a"), c("y.sid").alias("b")).distinct()
     more = verified(late, brief, docs, sent)
     discard(met, rest)
     return near.unionByName(more)

@@ -2,8 +2,8 @@
 
 A line's set is its distinct words. Words are ordered by rarity: counts over all documents, by hash bucket, so the table of counts has a fixed
 size and any tie is broken by the hash. Two sets of Jaccard similarity 0.8 share a word among the first |s| - ceil(0.8 |s|) + 1 of each
-(prefix filter); length and position bounds and a 64-bit signature of each set discard pairs before the words themselves
-are fetched and compared. A line goes if an earlier line, in the order of (doc_id, line), is as similar, whether that one stays or not.
+(prefix filter); 64 parities of each set (sets that differ in d words differ in at most d parities), length and position bounds discard pairs
+before the words themselves are fetched and compared. A line goes if an earlier line, in the order of (doc_id, line), is as similar, whether that one stays or not.
 
 Equal sets are one row. Each set first meets only the earliest set of each of its prefix words' lists, which settles groups of
 near copies without their pairs; what is left meets the rest.
@@ -107,7 +107,7 @@ def line_sets(docs: DataFrame, ranks: np.ndarray) -> DataFrame:
             for row, line, h, head in tokens(batch.column("text"), sent.value):
                 n = np.diff(np.append(head, len(h)))
                 s1, s2 = (np.add.reduceat(mix(h + np.uint64(salt)), head) for salt in (1, 2))
-                sig = np.bitwise_or.reduceat(np.uint64(1) << (h & np.uint64(63)), head)
+                sig = np.bitwise_xor.reduceat(np.uint64(1) << (h & np.uint64(63)), head)
                 sized = prefix_length(n)
                 taken = np.arange(len(h)) - np.repeat(head, n) < np.repeat(sized, n)
                 prefix = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sized)]).astype(np.int32)), pa.array(h[taken].view(np.int64)))
@@ -118,12 +118,15 @@ def line_sets(docs: DataFrame, ranks: np.ndarray) -> DataFrame:
     return docs.select("doc_id", "__key", "text").mapInArrow(run, schema)
 
 
-def _alike(nx, ny, px, py, sx, sy):
-    """Bounds that every similar pair keeps at its first common prefix word."""
-    need = F.floor((NUMERATOR * (nx + ny) + NUMERATOR + DENOMINATOR - 1) / (NUMERATOR + DENOMINATOR))
-    extra = lambda a, b: F.bit_count(a.bitwiseAND(F.bitwise_not(b)))
+def few_apart(apart, nx, ny):
+    """What similar sets of nx and ny members keep that differ in `apart` members, or in a lower bound of them."""
+    return apart * (NUMERATOR + DENOMINATOR) <= (nx + ny) * (DENOMINATOR - NUMERATOR)
+
+
+def close_enough(nx, ny, px, py):
+    """Bounds that every similar pair keeps at its first common prefix word, whole numbers only, as this runs for every pair of a word's list."""
     room = F.least(nx - px, ny - py)
-    return (F.least(nx, ny) * DENOMINATOR >= F.greatest(nx, ny) * NUMERATOR) & (room >= need) & (extra(sx, sy) <= nx - need) & (extra(sy, sx) <= ny - need)
+    return (room * (NUMERATOR + DENOMINATOR) >= (nx + ny) * NUMERATOR) & (F.least(nx, ny) * DENOMINATOR >= F.greatest(nx, ny) * NUMERATOR)
 
 
 def verified(pairs: DataFrame, sets: DataFrame, docs: DataFrame) -> DataFrame:
@@ -141,7 +144,7 @@ def verified(pairs: DataFrame, sets: DataFrame, docs: DataFrame) -> DataFrame:
                 ends = np.append(head[1:], len(h))
                 place = h >> np.uint64(8) & np.uint64(255)
                 bit = np.uint64(1) << (place & np.uint64(63))
-                lanes = [np.bitwise_or.reduceat(np.where(place >> np.uint64(6) == lane, bit, 0).astype(np.uint64), head).view(np.int64) for lane in range(4)]
+                lanes = [np.bitwise_xor.reduceat(np.where(place >> np.uint64(6) == lane, bit, 0).astype(np.uint64), head).view(np.int64) for lane in range(4)]
                 found = [(asks[r].get(i), j, a, b) for j, (r, i, a, b) in enumerate(zip(row[head].tolist(), line[head].tolist(), head.tolist(), ends.tolist())) if i in asks[r]]
                 if found:
                     at = [f[1] for f in found]
@@ -150,12 +153,11 @@ def verified(pairs: DataFrame, sets: DataFrame, docs: DataFrame) -> DataFrame:
 
     found = stored(texts.join(small_or_shuffled(asked, "ask"), "__key").mapInArrow(read, "sid long, b0 long, b1 long, b2 long, b3 long, words array<long>"), "words")
     c, bits = F.col, ("b0", "b1", "b2", "b3")
-    # 256 bits of each set first: most pairs that are not similar end here, and only the others fetch words.
+    # 256 parities of each set first: most pairs that are not similar end here, and only the others fetch words.
     brief = found.select("sid", F.size("words").alias("n"), *bits).dropDuplicates(["sid"])
     side = lambda name: brief.select(c("sid").alias(name), c("n").alias(f"n{name}"), *(c(b).alias(f"{b}{name}") for b in bits))
-    need = F.floor((NUMERATOR * (c("nx") + c("ny")) + NUMERATOR + DENOMINATOR - 1) / (NUMERATOR + DENOMINATOR))
-    extra = lambda p, q: sum((F.bit_count(c(f"{b}{p}").bitwiseAND(F.bitwise_not(c(f"{b}{q}")))) for b in bits), F.lit(0))
-    likely = pairs.join(side("x"), "x").join(side("y"), "y").where((extra("x", "y") <= c("nx") - need) & (extra("y", "x") <= c("ny") - need)).select("x", "y")
+    apart = sum((F.bit_count(c(f"{b}x").bitwiseXOR(c(f"{b}y"))) for b in bits), F.lit(0))
+    likely = pairs.join(side("x"), "x").join(side("y"), "y").where(few_apart(apart, c("nx"), c("ny"))).select("x", "y")
     words = found.select("sid", "words").dropDuplicates(["sid"])
     both = likely.join(words.select(c("sid").alias("x"), c("words").alias("wx")), "x").join(words.select(c("sid").alias("y"), c("words").alias("wy")), "y")
     common = F.size(F.array_intersect("wx", "wy"))
@@ -183,7 +185,8 @@ def later_lines(docs: DataFrame) -> DataFrame:
     discard(wide)
     c = F.col
     n, pos = lambda x: F.shiftright(x, 32), lambda x: x.bitwiseAND(0xFFFFFFFF)
-    close = lambda p, q, s, t: _alike(n(p), n(q), pos(p), pos(q), s, t)
+    # The parities come first: they refute nearly all pairs of a list.
+    close = lambda p, q, s, t: few_apart(F.bit_count(s.bitwiseXOR(t)), n(p), n(q)) & close_enough(n(p), n(q), pos(p), pos(q))
     early = met.where(c("sid") > c("first.sid")).where(close(c("np"), c("first.np"), c("sig"), c("first.sig")))
     settled = verified(stored(early.select(c("sid").alias("x"), c("first.sid").alias("y")).distinct(), "pairs"), sets, docs)
     done = settled.select(c("x").alias("sid"), F.lit(1).alias("settled"))
