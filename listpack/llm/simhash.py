@@ -19,7 +19,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored, table
+from .common import few_or_shuffled, shuffled, stored, table
 
 SEED, BITS, NEAR, WIDTH, CROWD = 42, 64, 2, 3, 48
 _CHUNK = 1 << 16
@@ -67,14 +67,14 @@ def links(fps: DataFrame) -> DataFrame:
     pair outside crowds, and inside them each centre's members to its smallest."""
     halves = F.array(*(F.struct(F.lit(s).alias("seg"), (F.shiftrightunsigned("fp", 32 * s).bitwiseAND(0xFFFFFFFF)).alias("v")) for s in (0, 1)))
     filed = fps.select("fp", F.explode(halves).alias("x")).select("fp", "x.seg", "x.v")
-    crowds = stored(filed.groupBy("seg", "v").count().where(F.col("count") > CROWD).select("seg", "v"), "crowds")
+    crowds = few_or_shuffled(stored(filed.groupBy("seg", "v").count().where(F.col("count") > CROWD).select("seg", "v"), "crowds"))
     bits = F.array(*(F.lit(1 << i).cast("long") for i in range(32)))
     ball = F.concat(F.array(F.col("v")), F.transform(F.filter(bits, lambda m: F.col("v").bitwiseAND(m) != 0), lambda m: F.col("v") - m))
     probes = filed.select("fp", "seg", F.posexplode(ball).alias("turn", "v"))
     # The few crowded keys drop out of the filed side; a key with no filed fingerprint then matches nothing.
     quiet = filed.join(crowds, ["seg", "v"], "left_anti")
     far = F.bit_count(F.col("l.fp").bitwiseXOR(F.col("r.fp")))
-    met = quiet.alias("l").join(probes.alias("r"), ["seg", "v"]).where((far <= NEAR) & ((F.col("r.turn") > 0) | (F.col("l.fp") < F.col("r.fp"))))
+    met = shuffled(quiet.alias("l")).join(probes.alias("r"), ["seg", "v"]).where((far <= NEAR) & ((F.col("r.turn") > 0) | (F.col("l.fp") < F.col("r.fp"))))
     pairs = met.select(F.least("l.fp", "r.fp").alias("a"), F.greatest("l.fp", "r.fp").alias("b"))
     inside = probes.join(crowds, ["seg", "v"], "left_semi").select("fp").distinct()
     flips = F.array(F.lit(0).cast("long"), *(F.lit(_bit(i)).cast("long") for i in range(BITS)))
@@ -91,10 +91,10 @@ def components(edges: DataFrame) -> DataFrame:
     labels = stored(e.groupBy(F.col("a").alias("node")).agg(F.least(F.first("a"), F.min("b")).alias("root"), F.lit(True).alias("moved")), "labels")
     while labels.where("moved").limit(1).count():
         seen = labels.select(F.col("node").alias("b"), "root")
-        heard = e.join(seen, "b").groupBy(F.col("a").alias("node")).agg(F.min("root").alias("heard"))
-        fell = labels.join(heard, "node").select("node", F.col("root").alias("was"), F.least("root", "heard").alias("root"))
+        heard = e.join(shuffled(seen), "b").groupBy(F.col("a").alias("node")).agg(F.min("root").alias("heard"))
+        fell = labels.join(shuffled(heard), "node").select("node", F.col("root").alias("was"), F.least("root", "heard").alias("root"))
         above = labels.select(F.col("node").alias("root"), F.col("root").alias("above"))
-        jumped = fell.join(above, "root").select("node", F.least("root", "above").alias("root"), (F.least("root", "above") < F.col("was")).alias("moved"))
+        jumped = fell.join(shuffled(above), "root").select("node", F.least("root", "above").alias("root"), (F.least("root", "above") < F.col("was")).alias("moved"))
         labels = stored(jumped, "labels")
     return labels.select("node", "root")
 
@@ -103,9 +103,9 @@ def groups(rows: DataFrame) -> DataFrame:
     """(fp, root, component_id) for the fingerprints of rows (doc_id, fp): the least fingerprint and the least doc_id of the component."""
     nodes = stored(rows.groupBy("fp").agg(F.min("doc_id").alias("low")), "nodes")
     roots = components(links(nodes.select("fp")))
-    named = nodes.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", F.coalesce("root", "fp").alias("root"), "low")
+    named = nodes.join(shuffled(roots.withColumnRenamed("node", "fp")), "fp", "left").select("fp", F.coalesce("root", "fp").alias("root"), "low")
     least = named.groupBy("root").agg(F.min("low").alias("component_id"))
-    return stored(named.join(least, "root").select("fp", "root", "component_id"), "groups")
+    return stored(named.join(shuffled(least), "root").select("fp", "root", "component_id"), "groups")
 
 
 def near_duplicates(docs: DataFrame, keep: list[str], width: int = WIDTH) -> DataFrame:
@@ -117,7 +117,7 @@ def near_duplicates(docs: DataFrame, keep: list[str], width: int = WIDTH) -> Dat
     """
     keep = list(dict.fromkeys(["doc_id", *keep]))
     rows = stored(fingerprints(docs, keep, width), "fingerprints")
-    return rows.join(groups(rows).select("fp", "component_id"), "fp").select(*keep, "fp", "component_id")
+    return rows.join(shuffled(groups(rows).select("fp", "component_id")), "fp").select(*keep, "fp", "component_id")
 
 
 def op2_simhash_components(spark, sf_dir: str) -> DataFrame:

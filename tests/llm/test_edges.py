@@ -10,7 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from listpack.llm import alike, decontaminate, html, lines, mixing, repeats, sharding, simhash, topk, toxicity, warc
+from listpack.llm import alike, common, decontaminate, html, lines, mixing, repeats, sharding, simhash, topk, toxicity, warc
 from listpack.llm.queries import oracle_sql, queries
 
 from ..conftest import SF
@@ -142,6 +142,20 @@ def test_near_duplicates_of_odd_rows(spark, odd, none):
     assert simhash.near_duplicates(none, []).count() == 0
 
 
+def _broadcasts(df):
+    df.collect()
+    return df._jdf.queryExecution().executedPlan().toString().count("BroadcastExchange")
+
+
+def test_links_and_components_leave_no_table_to_the_driver(spark, monkeypatch):
+    """Tables that grow with the documents are shuffled, however few bytes Spark sees in their files."""
+    monkeypatch.setattr(common, "BROADCAST_ROWS", -1)
+    fps = common.stored(spark.range(1, 400).select((F.col("id") * F.col("id")).alias("fp")), "test-fps")
+    assert _broadcasts(simhash.links(fps)) == 0
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    assert _broadcasts(simhash.near_duplicates(docs, [])) == 0
+
+
 def _kept_of_similar(docs):
     """The doc_ids that stay: the least of each group that similarities of 0.8 or more connect, five words a shingle; texts without words are alike."""
     sets = {}
