@@ -6,6 +6,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -154,6 +155,25 @@ def test_links_and_components_leave_no_table_to_the_driver(spark, monkeypatch):
     assert _broadcasts(simhash.links(fps)) == 0
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     assert _broadcasts(simhash.near_duplicates(docs, [])) == 0
+    rows = common.stored(spark.range(1, 400).select((F.col("id") % 90).alias("fp"), F.col("id").alias("sid"), F.lit(3).alias("n")), "test-sets")
+    made, keep = [], common.stored
+    monkeypatch.setattr(alike, "stored", lambda df, what: made.append(_broadcasts(df)) or keep(df, what))
+    assert alike.by_fingerprint(rows).count() > 0
+    assert sum(made) == 0
+
+
+def test_rarity_tells_few_from_many_in_a_large_corpus(spark):
+    """Shingles of 40 documents come after those of one, though 60,000 others fill the buckets; a byte for each bucket."""
+    often = " ".join(f"often{i}" for i in range(30))
+    rows = [(" ".join([often, *(f"w{d}x{i}" for i in range(1500))]),) for d in range(40)]
+    docs = spark.createDataFrame(rows, "text string")
+    ranks = alike.shingle_ranks(docs)
+    assert ranks.dtype == np.uint8 and len(ranks) == 1 << alike.BUCKET_BITS
+    (column,) = pa.table({"text": [often]}).column("text").chunks
+    common_ones = np.concatenate([ranks[alike._bucket(h)] for _, h in alike.shingles(column)])
+    (column,) = pa.table({"text": [rows[7][0].split(" ", 35)[-1]]}).column("text").chunks
+    rare = np.concatenate([ranks[alike._bucket(h)] for _, h in alike.shingles(column)])
+    assert len(common_ones) == 26 and common_ones.min() >= 40 and np.quantile(rare, 0.99) <= 2
 
 
 def _kept_of_similar(docs):
