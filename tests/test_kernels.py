@@ -270,3 +270,37 @@ def test_published_losses_follow_from_published_sizes():
     for codec, s in sizes.items():
         for i in range(3):
             assert abs((s[i] / best[i] - 1) * 100 - losses[codec][i]) < 0.06
+
+
+def test_one_long_list_does_not_widen_the_others():
+    """A list of 4,000 among 4,000 short ones: a matrix of all of them would have 16 million cells."""
+    import tracemalloc
+
+    rng = np.random.default_rng(2)
+    widths = [rng.integers(0, 9, n) for n in (4000, *(1 + i % 5 for i in range(4000)))]
+    head, m1, m2 = np.full(len(widths), 7), GAMMA_LONG[:67], GAMMA_LONG[:66]
+    tracemalloc.start()
+    total, blocks = K.dp_set(widths, PLAIN_LENS, head)
+    free, free_blocks = K.dp_free(widths, m1, m2, 64)
+    near = K.dp_approx(widths, m1, m2, 64)
+    assert tracemalloc.get_traced_memory()[1] < 100e6
+    tracemalloc.stop()
+    for i in (0, 1, 2, 3, 777, 3999):
+        (alone,), (own,) = K.dp_set([widths[i]], PLAIN_LENS, head[:1])
+        assert total[i] == alone and blocks[i].tolist() == own.tolist()
+        (alone,), (own,) = K.dp_free([widths[i]], m1, m2, 64)
+        assert free[i] == alone and free_blocks[i].tolist() == own.tolist() and alone <= near[i] <= 1.05 * alone
+
+
+def test_batches_are_cut_between_rows(monkeypatch):
+    import pyarrow as pa
+
+    from listpack.operators import codec as C
+
+    monkeypatch.setattr(C, "INTS", 10)
+    rows = [[1] * n for n in (3, 4, 0, 5, 25, 1, 9, 1)]
+    batch = pa.RecordBatch.from_arrays([pa.array(rows), pa.array([len(r) for r in rows])], names=["gaps", "n"])
+    cut = list(C.pieces(iter([batch, batch.slice(2, 3), batch.slice(0, 0)]), C._lengths))
+    assert [p.num_rows for p in cut] == [3, 1, 1, 2, 1, 2, 1]
+    assert [v.tolist() for p in cut for v in C.lists_of(p.column("gaps"))] == rows + rows[2:5]
+    assert [p.num_rows for p in C.pieces(iter([batch]), C._counts)] == [3, 1, 1, 2, 1]
