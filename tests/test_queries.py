@@ -16,3 +16,13 @@ def test_query_without_sql_runs(name, spark):
     from .conftest import SF
 
     assert QUERIES[name](spark, SF).count() > 0
+
+
+#: Queries that once made up their own rows.
+READERS = ("m16_worked_examples",)
+
+
+@pytest.mark.parametrize("name", READERS)
+def test_query_reads_a_given_table(name, spark, tmp_path):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        QUERIES[name](spark, str(tmp_path)).collect()
