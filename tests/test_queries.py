@@ -19,7 +19,7 @@ def test_query_without_sql_runs(name, spark):
 
 
 #: Queries that once made up their own rows.
-READERS = ("m16_worked_examples",)
+READERS = ("m16_worked_examples", "a08_improvement",)
 
 
 @pytest.mark.parametrize("name", READERS)
