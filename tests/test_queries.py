@@ -19,7 +19,7 @@ def test_query_without_sql_runs(name, spark):
 
 
 #: Queries that once made up their own rows.
-READERS = ("m16_worked_examples", "a08_improvement", "a16_beats_entropy", "c02_fixed_set_bits", "c11_minimal_binary", "m07_field_widths", "s10_synthetic",)
+READERS = ("m16_worked_examples", "a08_improvement", "a16_beats_entropy", "c02_fixed_set_bits", "c11_minimal_binary", "m07_field_widths", "s10_synthetic", "w13_waste_power_law",)
 
 
 @pytest.mark.parametrize("name", READERS)
