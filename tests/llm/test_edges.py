@@ -226,6 +226,33 @@ def test_similar_documents_of_the_given_tables_and_odd_rows(spark, odd, none):
     assert kept.columns == odd.columns and sorted((r["doc_id"] is None, r["doc_id"] or 0) for r in kept.collect()) == [(False, -3), (False, 1), (False, 3), (False, 6), (False, 7), (False, 9), (True, 0)]
 
 
+def test_a_group_of_copies_is_not_compared_pair_by_pair(spark, monkeypatch):
+    """Copies with two edits are similar to those with four, which are not to one another: once all are connected, nothing of them is left to compare."""
+    rng = np.random.default_rng(5)
+    base, rows = [f"t{x}" for x in rng.integers(0, 10**9, 300)], []
+    for k in range(150):
+        copy = list(base)
+        for at in rng.choice(np.arange(5, 295), 2 if k % 50 == 0 else 4, replace=False):
+            copy[at] = f"u{rng.integers(0, 10**9)}"
+        rows.append((k + 1, " ".join(copy)))
+    keep, asked = alike.verified, []
+    monkeypatch.setattr(alike, "verified", lambda pairs, *more: asked.append(pairs.count()) or keep(pairs, *more))
+    monkeypatch.setattr(alike, "DEALT", 2, raising=False)
+    got = {r["doc_id"] for r in alike.one_of_each(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == _kept_of_similar(rows)
+    assert sum(asked[2:]) < 150 * 149 / 4
+
+
+def test_long_lists_meet_in_whole_at_last(spark, monkeypatch):
+    rng = np.random.default_rng(6)
+    chain = [f"t{x}" for x in rng.integers(0, 10**9, 500)]
+    rows = [(k + 1, " ".join(chain[3 * k : 3 * k + 120])) for k in range(100)] + [(101 + k, " ".join(chain[30 * k : 30 * k + 100] + [f"v{k}"] * 3)) for k in range(12)]
+    monkeypatch.setattr(alike, "DEALT", 2)
+    monkeypatch.setattr(alike, "TURNS", 1)
+    got = {r["doc_id"] for r in alike.one_of_each(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == _kept_of_similar(rows)
+
+
 # --- 3 ---------------------------------------------------------------------------------------------------------------
 
 
