@@ -413,6 +413,24 @@ def test_chain_rejects_what_is_not_reached():
 # --- 7 ---------------------------------------------------------------------------------------------------------------
 
 
+def test_tokens_of_a_large_batch_take_little_memory():
+    """Two Python workers share with the JVM what an executor has left: pieces of a batch are tokenised at a time, and give what the whole would."""
+    import tracemalloc
+
+    import pyarrow as pa
+
+    rng = np.random.default_rng(3)
+    column = pa.array([" ".join(f"w{x}" + "\n" * int(x % 11 == 0) for x in rng.integers(0, 9999, 400)) for _ in range(1500)])
+    ranks, n = np.arange(lines.BUCKETS), 0
+    tracemalloc.start()
+    for row, line, h, head in lines.tokens(column, ranks):
+        n += len(head)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert n == sum(bool(part.split()) for text in column.to_pylist() for part in text.split("\n"))
+    assert most < 40e6
+
+
 def test_lines_equal_brute_force(spark, odd, none):
     rng = np.random.default_rng(12)
     vocabulary = [f"v{i}" for i in range(60)]
