@@ -304,3 +304,28 @@ def test_batches_are_cut_between_rows(monkeypatch):
     assert [p.num_rows for p in cut] == [3, 1, 1, 2, 1, 2, 1]
     assert [v.tolist() for p in cut for v in C.lists_of(p.column("gaps"))] == rows + rows[2:5]
     assert [p.num_rows for p in C.pieces(iter([batch]), C._counts)] == [3, 1, 1, 2, 1]
+
+
+def test_layered_goes_in_step():
+    """64 lists of 3,000 values: value by value in Python they took over ten seconds."""
+    import time
+
+    rng = np.random.default_rng(31)
+    lists = [np.maximum(rng.integers(0, 18, n) - 6, 0) for n in (*([3000] * 64), *rng.integers(0, 40, 500))]
+    flat, sizes = np.concatenate(lists).astype(np.uint8), np.array([len(w) for w in lists])
+    m1, m2 = GAMMA_LONG[:67], GAMMA_LONG[:66]
+    begun = time.perf_counter()
+    got = K.dp_layered_flat(flat, sizes, m1, m2, 64)
+    assert time.perf_counter() - begun < 5
+    assert got.tolist() == K.dp_free(lists, m1, m2, 64)[0].tolist()
+    assert got[0] == K.dp_layered(lists[0], m1, m2, 64)
+
+
+def test_layered_with_any_coders():
+    rng = np.random.default_rng(32)
+    lists = [rng.integers(0, top, n) for n in (0, 1, 2, 5, 9, 10, 10) for top in (1, 3, 9, 62)]
+    flat, sizes = K._flat(lists)
+    step = np.array([0, 1, 1, 4, 4, 4, 4, 4, 6, 6, 6, 7])
+    for m2 in (GAMMA_LONG, UNARY, step, np.full(70, 6)):
+        for top in (1, 2, 3, 7, 8, 11):
+            assert K.dp_layered_flat(flat, sizes, GAMMA_LONG, m2, top).tolist() == [brute(w, GAMMA_LONG, m2, max_k=top) if len(w) else 0 for w in lists]
