@@ -329,3 +329,41 @@ def test_layered_with_any_coders():
     for m2 in (GAMMA_LONG, UNARY, step, np.full(70, 6)):
         for top in (1, 2, 3, 7, 8, 11):
             assert K.dp_layered_flat(flat, sizes, GAMMA_LONG, m2, top).tolist() == [brute(w, GAMMA_LONG, m2, max_k=top) if len(w) else 0 for w in lists]
+
+
+def test_lists_of_any_length_take_the_steps_of_the_longest(monkeypatch):
+    """A million integers of 32 long lists and 3,000 short ones: cut into matrices, the long lists alone took their steps three times."""
+    rng = np.random.default_rng(33)
+    sizes = np.array([*([40_000 - i for i in range(32)]), *rng.integers(0, 9, 3000)])
+    flat, m1, m2 = rng.integers(0, 9, int(sizes.sum())).astype(np.uint8), GAMMA_LONG[:67], GAMMA_LONG[:130]
+    steps, real = [], K._dp_free
+    monkeypatch.setattr(K, "_dp_free", lambda w, live, *rest: steps.append(len(live)) or real(w, live, *rest))
+    total, blocks, counts = K.dp_free_flat(flat, sizes, m1, m2, 128)
+    assert sum(steps) < 40_000 + 200
+    ends, at = np.cumsum(counts), np.cumsum(sizes)
+    for i in (0, 31, *rng.integers(32, 3032, 20)):
+        w, own = flat[at[i] - sizes[i] : at[i]].astype(np.int64), blocks[ends[i] - counts[i] : ends[i]]
+        assert own.sum() == sizes[i] and own.max(initial=1) <= 128
+        assert total[i] == int((m1[K.block_widths(w, own) + 1] + m2[own] + own * K.block_widths(w, own)).sum()) if sizes[i] else total[i] == 0
+    assert total[0] == K.dp_layered_flat(flat[: sizes[0]], sizes[:1], m1, m2, 128)[0]
+
+
+def test_free_partitions_with_any_tables():
+    rng = np.random.default_rng(34)
+    for _ in range(30):
+        lists = [rng.integers(0, 12, n) for n in (0, 1, 3, 9, 10)]
+        m1, m2, top = rng.integers(0, 9, 20), rng.integers(0, 9, 20), int(rng.integers(1, 12))
+        total, blocks = K.dp_free(lists, m1, m2, top)
+        for w, t, ks in zip(lists, total, blocks):
+            assert ks.sum() == len(w)
+            assert t == (brute(w, m1, m2, max_k=top) if len(w) else 0) == sum(int(m1[b + 1] + m2[k] + k * b) for b, k in zip(K.block_widths(w, ks), ks))
+    wide = [rng.integers(0, 63, 50)]
+    dear = np.full(70, 1 << 40)  # totals beyond 32 bits
+    assert K.dp_free(wide, dear, GAMMA_LONG, 8)[0][0] == K.dp_free(wide, np.zeros(70, dtype=np.int64), GAMMA_LONG + (1 << 40), 8)[0][0]
+
+
+def test_widths_in_bytes():
+    x = np.array([1, 2, 3, *(2**h + d for h in range(2, 62) for d in (-1, 0, 1))], dtype=np.int64)
+    assert K.clog_bytes(x).tolist() == K.clog_bytes(x[::-1])[::-1].tolist() == K.clog(x).tolist()
+    small = x[x < 1 << 40]
+    assert K.clog_bytes(small).tolist() == K.clog(small).tolist() and len(K.clog_bytes(x[:0])) == 0

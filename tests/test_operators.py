@@ -151,3 +151,27 @@ def test_experiments_run_on_real_collections(spark):
     for c in real:
         for name in ("m15_obp_gamma_unary_16", "m09_unbounded_length", "m12_layered_equals_scan", "m11_approximation_bound", "m08_spliced_equals_optimum", "b05_p4d_simple16_exceptions"):
             assert f"{name}_{c}" in QUERIES
+
+
+def test_batches_are_partitioned_together(spark, monkeypatch):
+    import numpy as np
+    import pyarrow as pa
+
+    gaps = [[1 + (7 * i * j) % 11 for j in range(1 + i % 9)] for i in range(40)]
+    batches = [pa.RecordBatch.from_arrays([pa.array([str(i)]), pa.array([0]), pa.array([len(g)]), pa.array([g])], names=["key", "seg_no", "n", "gaps"]) for i, g in enumerate(gaps)]
+    widths = lambda b: b.column("gaps").values.to_numpy().astype(np.uint8)
+    assert len(list(C.together(iter(batches), widths))) == 1 and not list(C.together(iter([]), widths))
+    monkeypatch.setattr(C, "WIDTHS", 25)
+    cut = list(C.together(iter(batches), widths))
+    assert [k for heads, _, _ in cut for k in heads[0].to_pylist()] == [str(i) for i in range(40)]
+    assert [x for _, w, _ in cut for x in w.tolist()] == sum(gaps, []) and all(25 <= s.sum() < 34 for _, _, s in cut[:-1])
+    segs = spark.createDataFrame([(str(i), 0, len(g), g) for i, g in enumerate(gaps)], "key string, seg_no long, n int, gaps array<long>").coalesce(1)
+    whole = rows(C.partition(segs, "gamma", "gamma", 4).select("key", "bits", "blocks"))
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "3")
+    try:
+        assert rows(C.partition(segs, "gamma", "gamma", 4).select("key", "bits", "blocks")) == whole
+        assert rows(C.partition(segs, "gamma", "gamma", 4, "layered").select("key", "bits")) == [(k, b) for k, b, _ in whole]
+        assert all(x is None for (x,) in C.partition(segs, "gamma", "gamma", 4, "layered").select("blocks").collect())
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert all(sum(b) == len(gaps[int(k)]) for k, _, b in whole)
